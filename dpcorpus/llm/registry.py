@@ -8,8 +8,8 @@ from dpcorpus import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dpcorpus.llm import decontaminate, host_rules, licenses, lines, ngram_join, packing, sql, token_files
-from dpcorpus.llm.common import table
+from dpcorpus.llm import decontaminate, host_rules, licenses, lines, ngram_join, packing, quality_pu, sql, suffix_dedup, token_files
+from dpcorpus.llm.common import crc_of_id, table
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -37,6 +37,18 @@ def op5_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"), end_id=0, capacity=2048)
 
 
+def op7_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    model = quality_pu.fit(docs, table(spark, sf_dir, "labels"), folds=5, held_out=0)
+    held_out = (crc_of_id(F.col("doc_id")) % 5) == 0
+    return quality_pu.score(docs, model, threshold=0.3).select("doc_id", held_out.alias("held_out"), "score", "predicted")
+
+
+def op8_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = suffix_dedup.remove_repeats(table(spark, sf_dir, "documents"), length=400, keep_first=False)
+    return out.select("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256")
+
+
 def op9_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = decontaminate.contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
     ids = F.sha2(F.array_join("items", ",").cast("binary"), 256)
@@ -49,7 +61,7 @@ def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Query]:
-    return {f.__name__: f for f in (op1_license_scan, op2_ngram_jaccard_join, op3_line_dedup, op4_token_files, op5_best_fit_packing, op9_benchmark_decontamination, op10_quality_rules)}
+    return {f.__name__: f for f in (op1_license_scan, op2_ngram_jaccard_join, op3_line_dedup, op4_token_files, op5_best_fit_packing, op7_quality_classifier, op8_suffix_array_dedup, op9_benchmark_decontamination, op10_quality_rules)}
 
 
 def oracle_sql() -> dict[str, str]:
