@@ -8,7 +8,7 @@ from dpcorpus import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dpcorpus.llm import decontaminate, host_rules, licenses, lines, ngram_join, packing, quality_pu, sql, suffix_dedup, token_files
+from dpcorpus.llm import decontaminate, host_rules, licenses, lines, lm_scores, ngram_join, packing, quality_pu, sql, suffix_dedup, token_files
 from dpcorpus.llm.common import crc_of_id, table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -37,6 +37,12 @@ def op5_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"), end_id=0, capacity=2048)
 
 
+def op6_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    train = (crc_of_id(F.col("doc_id")) % 7) != 2
+    out = lm_scores.score(table(spark, sf_dir, "documents"), train, order=3)
+    return out.select("doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score")
+
+
 def op7_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     model = quality_pu.fit(docs, table(spark, sf_dir, "labels"), folds=5, held_out=0)
@@ -61,7 +67,7 @@ def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Query]:
-    return {f.__name__: f for f in (op1_license_scan, op2_ngram_jaccard_join, op3_line_dedup, op4_token_files, op5_best_fit_packing, op7_quality_classifier, op8_suffix_array_dedup, op9_benchmark_decontamination, op10_quality_rules)}
+    return {f.__name__: f for f in (op1_license_scan, op2_ngram_jaccard_join, op3_line_dedup, op4_token_files, op5_best_fit_packing, op6_lm_scoring, op7_quality_classifier, op8_suffix_array_dedup, op9_benchmark_decontamination, op10_quality_rules)}
 
 
 def oracle_sql() -> dict[str, str]:
