@@ -37,7 +37,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from dpcorpus.llm import graph
-from dpcorpus.llm.common import Scratch, only, pieces
+from dpcorpus.llm.common import Scratch, only, pieces, row_hashes
 from dpcorpus.llm.textkernels import STEP, U64, combine, mix, pack_counts, pack_sorted, text_blocks, unique_counts, unpack_counts, unpack_sorted, word_hashes
 
 #: Bits of a fingerprint that counts are kept for, and of the filter of those seen twice.
@@ -80,9 +80,9 @@ def needed_prefix(n: int, percent: int) -> int:
 
 
 def _measure(words: int, parts: int):
-    schema = "kind int, doc_id bigint, sig bigint, n bigint, part int, m bigint, prints binary, counts binary"
+    schema = "kind int, doc_id bigint, t1 bigint, sig bigint, n bigint, part int, m bigint, prints binary, counts binary"
     arrow = pa.schema(
-        [("kind", pa.int32()), ("doc_id", pa.int64()), ("sig", pa.int64()), ("n", pa.int64()), ("part", pa.int32()), ("m", pa.int64()), ("prints", pa.binary()), ("counts", pa.binary())]
+        [("kind", pa.int32()), ("doc_id", pa.int64()), ("t1", pa.int64()), ("sig", pa.int64()), ("n", pa.int64()), ("part", pa.int32()), ("m", pa.int64()), ("prints", pa.binary()), ("counts", pa.binary())]
     )
 
     def flush(held: list[np.ndarray]) -> pa.RecordBatch:
@@ -92,7 +92,7 @@ def _measure(words: int, parts: int):
         k = len(rows)
         cols = list(zip(*rows, strict=True)) if rows else [[], [], [], []]
         none = pa.nulls(k, pa.int64())
-        return pa.RecordBatch.from_arrays([pa.array([1] * k, pa.int32()), none, none, none, pa.array(cols[0], pa.int32()), pa.array(cols[1], pa.int64()), pa.array(cols[2], pa.binary()), pa.array(cols[3], pa.binary())], schema=arrow)
+        return pa.RecordBatch.from_arrays([pa.array([1] * k, pa.int32()), none, none, none, none, pa.array(cols[0], pa.int32()), pa.array(cols[1], pa.int64()), pa.array(cols[2], pa.binary()), pa.array(cols[3], pa.binary())], schema=arrow)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, size = [], 0
@@ -106,7 +106,7 @@ def _measure(words: int, parts: int):
                     yield flush(held)
                     held, size = [], 0
             k = len(batch)
-            yield pa.RecordBatch.from_arrays([pa.array([0] * k, pa.int32()), batch.column("doc_id"), pa.array(sigs), pa.array(sizes), pa.nulls(k, pa.int32()), pa.nulls(k, pa.int64()), pa.nulls(k, pa.binary()), pa.nulls(k, pa.binary())], schema=arrow)
+            yield pa.RecordBatch.from_arrays([pa.array([0] * k, pa.int32()), batch.column("doc_id"), batch.column("t1"), pa.array(sigs), pa.array(sizes), pa.nulls(k, pa.int32()), pa.nulls(k, pa.int64()), pa.nulls(k, pa.binary()), pa.nulls(k, pa.binary())], schema=arrow)
         if held:
             yield flush(held)
 
@@ -312,22 +312,23 @@ def _links_of(pairs: DataFrame, docs: DataFrame, shared, words: int, percent: in
 
 
 def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataFrame:
-    """One row for each document: doc_id, n_shingles, component_id, sig.
+    """One row for each document: doc_id, n_shingles, component_id, t1, root.
 
-    component_id is the least doc_id that links lead to, the own one included; sig is
-    the set's signature (0 for no set), which equal sets share.
+    component_id is the least doc_id that links lead to, the own one included; t1 is the hash of
+    the row's doc_id and text; root names the component (null for a text without a set).
     """
     spark = docs.sparkSession
     work = Scratch(spark, "ngram-join")
     docs = only(docs, doc_id="bigint", text="string")
+    docs = docs.withColumn("t1", row_hashes(F.col("doc_id"), F.col("text"))["t1"])
     run, schema = _measure(words, pieces(spark))
     scanned = work.save(docs.mapInArrow(run, schema), "scanned", ["kind"])
-    members = scanned.where("kind = 0").select("doc_id", "sig", "n")
+    members = scanned.where("kind = 0").select("doc_id", "t1", "sig", "n")
     shared = spark.sparkContext.broadcast(rarity(scanned.where("kind = 1").select("part", "m", "prints", "counts"), work))
 
     run, schema = _postings(words, percent, shared)
     postings = work.save(docs.select("text").mapInArrow(run, schema).distinct(), "postings")
-    leaders = postings.groupBy("token").agg(F.min(F.struct("sig", "n")).alias("lead"), F.count("*").alias("k")).where("k > 1")
+    leaders = postings.groupBy("token").agg(F.min(F.struct("pos", "sig", "n")).alias("lead"), F.count("*").alias("k")).where("k > 1")
     met = postings.join(leaders, "token")
     similar = lambda x, y: 100 * F.least(x, y) >= percent * F.greatest(x, y)
     stars = met.where((F.col("sig") != F.col("lead.sig")) & similar(F.col("n"), F.col("lead.n")))
@@ -357,7 +358,7 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
     rows = members.join(roots.withColumnRenamed("node", "sig"), "sig", "left")
     rows = rows.withColumn("root", F.coalesce("root", "sig"))
     least = rows.where("sig <> 0").groupBy("root").agg(F.min("doc_id").alias("least"))
-    out = rows.join(least, "root", "left").select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("sig") == 0, F.col("doc_id")).otherwise(F.col("least")).alias("component_id"), "sig")
+    out = rows.join(least, "root", "left").select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("sig") == 0, F.col("doc_id")).otherwise(F.col("least")).alias("component_id"), "t1", F.when(F.col("sig") != 0, F.col("root")).alias("root"))
     out = work.save(out, "result")
     work.drop("scanned", "postings", "placed", "first-roots")
     return out
@@ -367,3 +368,16 @@ def stars_of(work: Scratch, name: str) -> DataFrame:
     """Pairs that a verification has tried already, in both directions."""
     tried = work.spark.read.schema("a bigint, b bigint").parquet(work.path(f"{name}-pairs"))
     return tried.unionAll(tried.select(F.col("b").alias("a"), F.col("a").alias("b")))
+
+
+def one_of_each(docs: DataFrame, words: int = 5, percent: int = 80) -> DataFrame:
+    """The input's rows, but of each component only one: of the least doc_id, then the least hash.
+
+    Texts without a set are no component and all stay; rows equal in doc_id and text count once.
+    """
+    found = near_duplicates(docs, words, percent)
+    first = F.struct(F.col("doc_id").isNull(), "doc_id", "t1")
+    keep = found.where("root IS NOT NULL").groupBy("root").agg(F.min(first).alias("one")).select(F.col("one.t1").alias("__t1"))
+    keep = keep.unionAll(found.where("root IS NULL").select(F.col("t1").alias("__t1")).distinct())
+    keyed = docs.withColumn("__t1", row_hashes(F.col("doc_id").cast("bigint"), F.col("text").cast("string"))["t1"])
+    return keyed.join(keep, "__t1", "left_semi").dropDuplicates(["__t1"]).drop("__t1")
