@@ -52,7 +52,7 @@ def _cut(tokenizer: str, end_id: int | None, capacity: int):
         uid = TaskContext.get().partitionId() << 40
         for batch in batches:
             doc_ids, rows = batch.column("doc_id").to_pylist(), []
-            for a, ids, sizes in encoded_blocks(tokenizer, batch.column("text").to_pylist()):
+            for a, ids, sizes in encoded_blocks(tokenizer, batch.column("text")):
                 to = np.cumsum(sizes)
                 for i, (x, y) in enumerate(zip(to - sizes, to, strict=True)):
                     whole = np.concatenate([ids[x:y], end]).astype("<u4")

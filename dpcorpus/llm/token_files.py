@@ -163,7 +163,7 @@ def _write_part(path: str, tokenizer: str, end_id: int | None, bits: int):
             out = TokenWriter(stream, bits)
             for batch in batches:
                 doc_ids = batch.column("doc_id").to_pylist()
-                for a, ids, sizes in encoded_blocks(tokenizer, batch.column("text").to_pylist()):
+                for a, ids, sizes in encoded_blocks(tokenizer, batch.column("text")):
                     to = np.cumsum(sizes)
                     for i, (x, y) in enumerate(zip(to - sizes, to, strict=True)):
                         out.add(doc_ids[a + i], np.concatenate([ids[x:y], end]))

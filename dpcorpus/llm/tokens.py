@@ -2,42 +2,84 @@
 
 Both tokenizers cut a text at white space before anything else, so the ids of a text
 are the ids of its units (words with the white space that belongs to them) in a row.
-Units repeat; each is encoded once by the library and then looked up. Which units
-a tokenizer allows is read from its own description; one that allows none is called
-on whole texts.
+Units repeat: a worker finds a block's units in its bytes, names them by a 64-bit hash, and
+the library encodes each unit once; the rest is array lookups. Which units a tokenizer
+allows is read from its own description; one that allows none is called on whole texts.
 """
 
 from __future__ import annotations
 
 import json
 import os
-import re
 from collections.abc import Iterator
-from itertools import repeat
 
 import numpy as np
+import pyarrow as pa
 
-#: Units whose ids a worker keeps; further ones are encoded block by block.
-CACHED_UNITS = 500_000
-#: Control characters that Python counts as white space and the tokenizers don't.
-ODD_BLANKS = re.compile(r"[\x1c-\x1f]")
+from dpcorpus.llm.textkernels import BLANK, BYTE_VALUES, U64, mix, powers, text_blocks, word_spans
+
+#: Units whose ids a worker keeps, about 32 bytes each; further ones are encoded when met.
+CACHED_UNITS = 2_000_000
+#: New units that are looked up apart before they join the sorted main table.
+RECENT_UNITS = 150_000
+#: White space beyond ASCII: where it occurs, a text is encoded whole.
+WIDE_BLANKS = [0x85, 0xA0, 0x1680, *range(0x2000, 0x200B), 0x2028, 0x2029, 0x202F, 0x205F, 0x3000]
 _encoders: dict[str, Encoder] = {}
 
 
-def _units(description: dict) -> re.Pattern | None:
+def _kind(description: dict) -> str | None:
+    """'word': white space is dropped; 'byte': a blank belongs to the word behind it."""
     before = description.get("pre_tokenizer") or {}
-    normal = json.dumps(description.get("normalizer"))
-    if before.get("type") == "ByteLevel" and before.get("use_regex") and not before.get("add_prefix_space") and normal == "null":
-        # a blank belongs to the word behind it; of several, all but the last stand alone
-        return re.compile(r" ?\S+|\s+(?!\S)|\s")
-    parts = before.get("pretokenizers") or [{}]
-    if parts[0].get("type") == "Split" and parts[0].get("behavior") == "Removed" and r"[^\s\p{L}\p{N}]+" in json.dumps(parts[0]).replace("\\\\", "\\"):
-        return re.compile(r"\S+")
+    if before.get("type") == "ByteLevel" and before.get("use_regex") and not before.get("add_prefix_space") and not description.get("normalizer"):
+        return "byte"
+    first = (before.get("pretokenizers") or [{}])[0]
+    if first.get("type") == "Split" and first.get("behavior") == "Removed" and first.get("invert") and r"[^\s\p{L}\p{N}]+" in first["pattern"].get("Regex", ""):
+        return "word"
     return None
 
 
+def byte_units(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Starts and ends of units that cover all bytes.
+
+    White space before a word is cut before its last character; that one joins the word
+    if it is a blank and else stands alone.
+    """
+    n = len(data)
+    if not n:
+        return np.zeros(0, np.int64), np.zeros(0, np.int64)
+    inside = ~BLANK[data]
+    edge = np.zeros(n + 1, bool)
+    edge[offsets] = True
+    start = edge[:n].copy()
+    turn = np.flatnonzero((inside[1:] != inside[:-1]) & ~edge[1:n]) + 1
+    words, gaps = turn[inside[turn]], turn[~inside[turn]]
+    start[gaps] = True
+    start[words - 1] = True
+    start[words[data[words - 1] != 0x20]] = True
+    starts = np.flatnonzero(start)
+    return starts, np.append(starts[1:], n)
+
+
+class Units:
+    """Sorted hashes with the place and number of each unit's ids."""
+
+    def __init__(self):
+        self.hashes, self.start, self.length = np.zeros(0, U64), np.zeros(0, np.int64), np.zeros(0, np.int64)
+
+    def find(self, hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        if not len(self.hashes):
+            return np.zeros(len(hashes), np.int64), np.zeros(len(hashes), bool)
+        at = np.minimum(np.searchsorted(self.hashes, hashes), len(self.hashes) - 1)
+        return at, self.hashes[at] == hashes
+
+    def add(self, hashes: np.ndarray, start: np.ndarray, length: np.ndarray) -> None:
+        hashes = np.concatenate([self.hashes, hashes])
+        order = np.argsort(hashes)
+        self.hashes, self.start, self.length = hashes[order], np.concatenate([self.start, start])[order], np.concatenate([self.length, length])[order]
+
+
 class Encoder:
-    """Encodes lists of texts to one array of ids and the number of ids of each text."""
+    """Encodes blocks of texts to one array of ids and the number of ids of each text."""
 
     def __init__(self, path: str):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
@@ -45,54 +87,58 @@ class Encoder:
 
         self.library = Tokenizer.from_file(path)
         with open(path, encoding="utf-8") as f:
-            self.units = _units(json.load(f))
+            description = json.load(f)
+        self.kind = _kind(description)
+        # strings at which units would not stand apart
+        self.whole = [chr(x).encode() for x in WIDE_BLANKS] + [x["content"].encode() for x in description["added_tokens"]]
         self.vocabulary = self.library.get_vocab_size()
-        self.known: dict[str, int] = {}
         self.flat, self.size = np.zeros(1 << 16, np.uint32), 0
-        self.start, self.length = np.zeros(CACHED_UNITS, np.int64), np.zeros(CACHED_UNITS, np.int64)
-
-    def direct(self, texts: list[str]) -> list[list[int]]:
-        return [x.ids for x in self.library.encode_batch_fast(texts, add_special_tokens=False)]
-
-    def _keep(self, units: list[str], ids: list[list[int]]) -> None:
-        need = self.size + sum(map(len, ids))
-        if need > len(self.flat):
-            self.flat = np.concatenate([self.flat, np.zeros(max(need, len(self.flat)), np.uint32)])
-        for unit, x in zip(units, ids, strict=True):
-            k = len(self.known)
-            self.known[unit] = k
-            self.start[k], self.length[k] = self.size, len(x)
-            self.flat[self.size : self.size + len(x)] = x
-            self.size += len(x)
-
-    def encode(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        if self.units is None or any(ODD_BLANKS.search(x) for x in texts):
-            found = self.direct(texts)
-            return np.fromiter((i for x in found for i in x), np.uint32), np.array([len(x) for x in found], np.int64)
-        units, ends = [], np.zeros(len(texts) + 1, np.int64)
-        for i, text in enumerate(texts):
-            units += self.units.findall(text)
-            ends[i + 1] = len(units)
-        at = np.fromiter(map(self.known.get, units, repeat(-1)), np.int64, len(units))
-        flat, start, length = self.flat, self.start, self.length
-        if (missing := np.flatnonzero(at < 0)).size:
-            fresh = list(dict.fromkeys(units[i] for i in missing))
-            room = CACHED_UNITS - len(self.known)
-            self._keep(fresh[:room], self.direct(fresh[:room])) if room else None
-            local = dict.fromkeys(fresh[room:]) if room < len(fresh) else {}
-            flat = self.flat
-            if local:
-                ids = self.direct(list(local))
-                sizes = np.array([len(x) for x in ids], np.int64)
-                flat = np.concatenate([self.flat[: self.size], np.fromiter((i for x in ids for i in x), np.uint32)])
-                start = np.concatenate([self.start, self.size + np.cumsum(sizes) - sizes])
-                length = np.concatenate([self.length, sizes])
-                local = {x: CACHED_UNITS + i for i, x in enumerate(local)}
-            at[missing] = [self.known[u] if u in self.known else local[u] for u in map(units.__getitem__, missing)]
-        sizes = length[at]
+        self.main, self.recent = Units(), Units()
+
+    def direct(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        found = [x.ids for x in self.library.encode_batch_fast(texts, add_special_tokens=False)]
+        sizes = np.fromiter(map(len, found), np.int64, len(found))
+        return np.fromiter((i for x in found for i in x), np.uint32, int(sizes.sum())), sizes
+
+    def _keep(self, hashes: np.ndarray, ids: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+        """Ids' places in ``flat``; remembered while there is room."""
+        full = len(self.main.hashes) + len(self.recent.hashes) + len(hashes) > CACHED_UNITS
+        if self.size + len(ids) > len(self.flat):
+            self.flat = np.concatenate([self.flat, np.zeros(max(len(ids), len(self.flat) // 2), np.uint32)])
+        self.flat[self.size : self.size + len(ids)] = ids
+        start = self.size + np.cumsum(sizes) - sizes
+        if not full:
+            self.size += len(ids)
+            self.recent.add(hashes, start, sizes)
+            if len(self.recent.hashes) > RECENT_UNITS:
+                self.main.add(self.recent.hashes, self.recent.start, self.recent.length)
+                self.recent = Units()
+        return start
+
+    def encode(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        raw = data.tobytes()
+        if self.kind is None or (self.kind == "byte" and any(x in raw for x in self.whole)):
+            return self.direct([raw[a:b].decode() for a, b in zip(offsets[:-1].tolist(), offsets[1:].tolist(), strict=True)])
+        starts, ends = byte_units(data, offsets) if self.kind == "byte" else word_spans(data, offsets)[:2]
+        up, down = powers(len(data))
+        sums = np.zeros(len(data) + 1, U64)
+        np.cumsum(BYTE_VALUES[data] * up[: len(data)], out=sums[1:])
+        hashes = mix((sums[ends] - sums[starts]) * down[starts] + (ends - starts).astype(U64))
+        names, first, unit = np.unique(hashes, return_index=True, return_inverse=True)
+        at, known = self.main.find(names)
+        place, length = np.zeros(len(names), np.int64), np.zeros(len(names), np.int64)
+        place[known], length[known] = self.main.start[at[known]], self.main.length[at[known]]
+        if (rest := np.flatnonzero(~known)).size:
+            at, again = self.recent.find(names[rest])
+            place[rest[again]], length[rest[again]] = self.recent.start[at[again]], self.recent.length[at[again]]
+            new = rest[~again]
+            if len(new):
+                ids, sizes = self.direct([raw[a:b].decode() for a, b in zip(starts[first[new]].tolist(), ends[first[new]].tolist(), strict=True)])
+                place[new], length[new] = self._keep(names[new], ids, sizes), sizes
+        sizes = length[unit]
         total = np.concatenate(([0], np.cumsum(sizes)))
-        ids = flat[np.repeat(start[at] - total[:-1], sizes) + np.arange(total[-1])]
-        return ids, np.diff(total[ends])
+        ids = self.flat[np.repeat(place[unit] - total[:-1], sizes) + np.arange(total[-1])]
+        return ids, np.diff(total[np.searchsorted(starts, offsets)])
 
 
 def encoder(path: str) -> Encoder:
@@ -102,11 +148,8 @@ def encoder(path: str) -> Encoder:
     return _encoders[path]
 
 
-def encoded_blocks(path: str, texts: list[str | None], limit: int = 1 << 20) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
-    """(first row, ids, ids of each row) for blocks of about ``limit`` characters."""
-    tool, a, size = encoder(path), 0, 0
-    for i, x in enumerate(texts):
-        size += len(x or "")
-        if size >= limit or i == len(texts) - 1:
-            yield a, *tool.encode([t or "" for t in texts[a : i + 1]])
-            a, size = i + 1, 0
+def encoded_blocks(path: str, column: pa.Array, limit: int = 1 << 20) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+    """(first row, ids, ids of each row) for blocks of about ``limit`` bytes."""
+    tool = encoder(path)
+    for a, _, data, offsets in text_blocks(column, limit):
+        yield a, *tool.encode(data, offsets)
