@@ -41,20 +41,29 @@ def contribution(kind: str = "presence", tuple_words: int = 256, l2_bound: float
     raise ValueError(f"unknown contribution {kind!r}")
 
 
-def vote_map(words: Column, how: Contribution) -> Column:
-    """Array of (word, weight) of one tuple, within the bounds; the support lies inside the tuple."""
-    distinct = F.array_distinct(words)
+def weighted(examples: DataFrame, how: Contribution) -> DataFrame:
+    """example_id, word, weight: each tuple's vote vector, within the bounds.
+
+    What a tuple needs once (its distinct words, its scale) is a column, and the scale is
+    applied after the words are rows, so no lambda computes it again.
+    """
+    df = examples.select("example_id", "words", F.array_distinct("words").alias("d"))
     if how.kind == "presence":
-        return F.transform(distinct, lambda w: F.struct(w.alias("word"), F.lit(1.0).alias("weight")))
+        return df.select("example_id", F.explode("d").alias("word"), F.lit(1.0).alias("weight"))
     if how.kind == "unit_l2":
-        return F.transform(distinct, lambda w: F.struct(w.alias("word"), (1 / F.sqrt(F.size(distinct))).alias("weight")))
-    counted = F.transform(distinct, lambda w: F.struct(w.alias("word"), F.size(F.filter(words, lambda x: x == w)).cast("double").alias("weight")))
-    if how.kind == "count":
-        return counted
-    shaped = (lambda x: F.log1p(x)) if how.kind == "log_count" else (lambda x: x)
-    capped = F.transform(counted, lambda x: F.struct(x["word"].alias("word"), F.least(shaped(x["weight"]), F.lit(how.linf_bound)).alias("weight")))
-    norm = F.sqrt(F.aggregate(capped, F.lit(0.0), lambda s, x: s + x["weight"] * x["weight"]))
-    return F.transform(capped, lambda x: F.struct(x["word"].alias("word"), (x["weight"] * F.least(F.lit(1.0), how.l2_bound / norm)).alias("weight")))
+        return df.select("example_id", (1 / F.sqrt(F.size("d"))).alias("weight"), F.explode("d").alias("word")).select("example_id", "word", "weight")
+    counts = F.transform("d", lambda w: F.size(F.filter("words", lambda x: x == w)).cast("double"))
+    if how.kind == "log_count":
+        counts = F.transform(counts, lambda c: F.log1p(c))
+    if how.kind != "count":
+        counts = F.transform(counts, lambda c: F.least(c, F.lit(how.linf_bound)))
+    df = df.select("example_id", "d", counts.alias("c"))
+    scale = F.lit(1.0)
+    if how.kind != "count":
+        norm = F.sqrt(F.aggregate("c", F.lit(0.0), lambda s, x: s + x * x))
+        scale = F.least(F.lit(1.0), how.l2_bound / norm)
+    rows = df.select("example_id", scale.alias("scale"), F.inline(F.arrays_zip(F.col("d").alias("word"), F.col("c").alias("weight"))))
+    return rows.select("example_id", "word", (F.col("weight") * F.col("scale")).alias("weight"))
 
 
 def sum_votes(examples: DataFrame, how: Contribution | str = "presence") -> DataFrame:
@@ -63,16 +72,17 @@ def sum_votes(examples: DataFrame, how: Contribution | str = "presence") -> Data
     if how.kind in ("presence", "count"):
         words = F.array_distinct("words") if how.kind == "presence" else F.col("words")
         return examples.select(F.explode(words).alias("word")).groupBy("word").agg(F.count("*").alias("votes"))
-    votes = examples.select(F.inline(vote_map(F.col("words"), how)))
-    return votes.groupBy("word").agg(F.sum("weight").alias("votes"))
+    return weighted(examples, how).groupBy("word").agg(F.sum("weight").alias("votes"))
 
 
-def validate_contribution(examples: DataFrame, how: Contribution, slack: float = 1e-9) -> DataFrame:
-    """Tuples whose votes leave the tuple's words or the stated bounds; none should come back."""
-    v = examples.withColumn("v", vote_map(F.col("words"), how))
-    norm = F.aggregate("v", F.lit(0.0), lambda s, x: s + x["weight"] * x["weight"])
-    outside = ~F.forall("v", lambda x: F.array_contains("words", x["word"]) & (F.abs(x["weight"]) <= how.linf_bound + slack))
-    return v.where(outside | (norm > how.l2_bound**2 + slack)).drop("v")
+def validate_contribution(examples: DataFrame, votes: DataFrame, how: Contribution, slack: float = 1e-9) -> DataFrame:
+    """example_ids whose votes (example_id, word, weight) leave the tuple's words or the bounds."""
+    words = examples.select("example_id", F.explode(F.array_distinct("words")).alias("word"), F.lit(True).alias("inside"))
+    checked = votes.join(words, ["example_id", "word"], "left")
+    sums = checked.groupBy("example_id").agg(
+        F.sum(F.col("weight") * F.col("weight")).alias("l2"), F.max(F.abs("weight")).alias("linf"), F.count_if(F.col("inside").isNull()).alias("outside")
+    )
+    return sums.where((F.col("outside") > 0) | (F.col("l2") > how.l2_bound**2 + slack) | (F.col("linf") > how.linf_bound + slack)).select("example_id")
 
 
 def add_noise(votes: DataFrame, key: str, release_id: str, sigma: float, noise: str = "keyed", mac: str = "sha256", seed: int | None = None) -> DataFrame:
