@@ -18,7 +18,7 @@ Counts and texts meet without a row for each n-gram:
    where the weights are learned. A second walk scores all texts.
 
 Words are runs without ASCII white space, A-Z lower-cased; each text ends with an end token.
-Hashes are 64 bits wide.
+A word's hash has 64 bits, that of a longer n-gram ``GRAM_BITS``.
 
 Edge cases: null and empty texts are the end token alone; repeated rows count each; without
 training texts all probability is uniform; an empty table gives an empty result; other columns
@@ -40,7 +40,10 @@ from dpcorpus.llm.textkernels import U64, combine, mix, pack_counts, pack_sorted
 
 END, PAD = (mix(np.array([x], U64))[0] for x in (101, 202))
 #: Words in a chunk; a longer text is a chunk by itself.
-CHUNK_WORDS = 1_000_000
+CHUNK_WORDS = 400_000
+#: Bits of the hashes of n-grams of order 2 and up. Of D different n-grams about a share of
+#: D / 2**GRAM_BITS meets another one by chance; single words keep all 64 bits.
+GRAM_BITS = 48
 #: Context counts from 2**TOP_BUCKET on share a bucket.
 TOP_BUCKET = 15
 #: Ratios of estimates under 2**-FLOOR count as this one.
@@ -69,17 +72,16 @@ class Chunk:
         seq[first + self.sizes] = END
         return seq, first
 
-    def grams(self) -> list[np.ndarray]:
-        """Keys of each order at each event; but for the highest, also at the place before the first."""
+    def grams(self) -> Iterator[tuple[int, np.ndarray]]:
+        """(order, keys) at each event; but for the highest order, also at the place before the first."""
         seq, first = self.sequence()
         pads = 1 if self.order > 1 else 0
-        out = []
         for j in range(1, self.order + 1):
             lead = pads if j < self.order else 0
             n = self.sizes + 1 + lead
             at = np.repeat(first - lead - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
-            out.append(combine(seq, j)[at - j + 1] if len(at) else seq[:0])
-        return out
+            keys = combine(seq, j)[at - j + 1] if len(at) else seq[:0]
+            yield j, keys if j == 1 else keys >> U64(64 - GRAM_BITS)
 
     def rows(self, j: int) -> np.ndarray:
         """The text of each key of order j."""
@@ -87,8 +89,10 @@ class Chunk:
         return np.repeat(np.arange(len(self.sizes)), self.sizes + 1 + lead)
 
 
-def _ranges(values: np.ndarray, parts: int) -> np.ndarray:
-    return np.searchsorted(values >> U64(32), [((p << 32) + parts - 1) // parts for p in range(parts + 1)])
+def _ranges(values: np.ndarray, parts: int, order: int) -> np.ndarray:
+    """Bounds of the hash ranges in sorted keys of this order."""
+    top = values >> U64((64 if order == 1 else GRAM_BITS) - 32)
+    return np.searchsorted(top, [((p << 32) + parts - 1) // parts for p in range(parts + 1)])
 
 
 STORE = "chunk bigint, doc_ids array<bigint>, sizes array<int>, train array<boolean>, n_words bigint, words binary, n_numbers bigint, numbers binary"
@@ -120,7 +124,8 @@ def _store(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _chunks(batch: pa.RecordBatch, order: int) -> Iterator[tuple[dict, Chunk]]:
-    for row in batch.to_pylist():
+    for i in range(len(batch)):  # row by row: a batch holds many chunks
+        row = batch.slice(i, 1).to_pylist()[0]
         words, numbers = unpack_sorted(row["words"], row["n_words"]), unpack_counts(row["numbers"], row["n_numbers"])
         yield row, Chunk(words, numbers, np.array(row["sizes"], np.int64), np.array(row["train"], bool), order)
 
@@ -131,9 +136,9 @@ def _ask(order: int, parts: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for row, chunk in _chunks(batch, order):
-                for j, keys in enumerate(chunk.grams(), 1):
+                for j, keys in chunk.grams():
                     values, counts = unique_counts(keys, chunk.train[chunk.rows(j)])
-                    at = _ranges(values, parts)
+                    at = _ranges(values, parts, j)
                     out = [(j, p, row["chunk"], b - a, pack_sorted(values[a:b]), pack_counts(counts[a:b])) for p, (a, b) in enumerate(zip(at[:-1], at[1:], strict=True)) if b > a]
                     yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), types, strict=True)], ["order_no", "part", "chunk", "m", "keys", "counts"])
 
@@ -146,7 +151,7 @@ def _answer(table: pa.Table) -> pa.Table:
     keys = [unpack_sorted(x, m) for x, m in zip(table["keys"].to_pylist(), sizes, strict=True)]
     values, totals = unique_counts(np.concatenate(keys), np.concatenate([unpack_counts(x, m) for x, m in zip(table["counts"].to_pylist(), sizes, strict=True)]))
     answers = [pack_counts(totals[np.searchsorted(values, k)]) for k in keys]
-    real = values != combine(np.array([PAD], U64), 1)[0]
+    real = values != combine(np.array([PAD], U64), 1)[0]  # only sums of order 1 are read
     k, j, p = len(chunks) + 1, table["order_no"][0].as_py(), table["part"][0].as_py()
     return pa.table(
         {
@@ -166,35 +171,29 @@ class Totals:
     distinct: int
 
 
-def _with_counts(row: dict, chunk: Chunk) -> tuple[list[np.ndarray], list[np.ndarray], list[np.ndarray]]:
-    """For each order: the number of each place's n-gram among the chunk's, keys' totals, texts."""
-    numbers, totals, rows = [], [], []
-    by_order: dict[int, list[dict]] = {}
-    for a in row["answers"]:
-        by_order.setdefault(a["order_no"], []).append(a)
-    for j, keys in enumerate(chunk.grams(), 1):
-        _, number = np.unique(keys, return_inverse=True)
-        parts = sorted(by_order.get(j, []), key=lambda a: a["part"])
-        totals.append(np.concatenate([unpack_counts(a["counts"], a["m"]) for a in parts]).astype(np.int64))
-        numbers.append(number)
-        rows.append(chunk.rows(j))
-    return numbers, totals, rows
-
-
-def _estimates(chunk: Chunk, numbers, totals, rows, all_: Totals, deleted: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Event estimates (uniform, then orders 1 to n), buckets, texts, and unigram counts.
+def _counts(row: dict, chunk: Chunk, deleted: bool) -> list[np.ndarray]:
+    """For each order, the training count of the n-gram at each place; order by order, to keep little at once.
 
     With ``deleted``, the counts are those of all other texts.
     """
-    order, counts = chunk.order, []
-    n_tokens = np.full(len(chunk.sizes), all_.tokens, np.int64)
-    for number, total, row in zip(numbers, totals, rows, strict=True):
-        c = total[number]
+    out = []
+    for j, keys in chunk.grams():
+        _, number = np.unique(keys, return_inverse=True)
+        parts = sorted((a for a in row["answers"] if a["order_no"] == j), key=lambda a: a["part"])
+        total = np.concatenate([unpack_counts(a["counts"], a["m"]) for a in parts])
+        c = total[number].astype(np.int64)
         if deleted:
-            pairs = row * np.int64(len(total) + 1) + number
+            pairs = chunk.rows(j) * np.int64(len(total) + 1) + number
             _, inverse, own = np.unique(pairs, return_inverse=True, return_counts=True)
-            c = c - own[inverse]
-        counts.append(c)
+            c -= own[inverse]
+        out.append(c)
+    return out
+
+
+def _estimates(chunk: Chunk, counts: list[np.ndarray], all_: Totals, deleted: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Event estimates (uniform, then orders 1 to n), buckets, texts, and unigram counts."""
+    order = chunk.order
+    n_tokens = np.full(len(chunk.sizes), all_.tokens, np.int64)
     if deleted:
         n_tokens = n_tokens - (chunk.sizes + 1)
     # events: all places but the one before each text's first
@@ -227,7 +226,7 @@ def _events(order: int, all_: Totals):
         held: dict[int, int] = {}
         for batch in batches:
             for row, chunk in _chunks(batch, order):
-                p, bucket, text, _ = _estimates(chunk, *_with_counts(row, chunk), all_, deleted=True)
+                p, bucket, text, _ = _estimates(chunk, _counts(row, chunk, deleted=True), all_, deleted=True)
                 keep = chunk.train[text]
                 p, bucket = p[:, keep], bucket[keep]
                 if not len(bucket):
@@ -273,7 +272,7 @@ def _score(order: int, all_: Totals, weights: np.ndarray):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for row, chunk in _chunks(batch, order):
-                p, bucket, text, own = _estimates(chunk, *_with_counts(row, chunk), all_, deleted=False)
+                p, bucket, text, own = _estimates(chunk, _counts(row, chunk, deleted=False), all_, deleted=False)
                 n = len(chunk.sizes)
                 mixed = np.einsum("ek,ke->e", weights[bucket], p)
                 base = np.log10((own + 1) / (all_.tokens + all_.distinct + 1))
