@@ -122,6 +122,7 @@ def contamination(docs: DataFrame, items: DataFrame, window: int = 10) -> DataFr
 def drop_contaminated(docs: DataFrame, items: DataFrame, window: int = 10, max_share: float = 0.0) -> DataFrame:
     """Documents whose share of hit words is at most ``max_share``, all columns unchanged."""
     bad = contamination(docs, items, window).where(F.col("n_hit") > max_share * F.col("n_words"))
-    bad = bad.select(F.col("t1").alias("__t1"), F.col("t2").alias("__t2")).distinct()
-    keyed = docs.withColumns(row_hashes(F.col("doc_id").cast("bigint"), F.col("text").cast("string"), "__t1", "__t2"))
-    return keyed.join(bad, ["__t1", "__t2"], "left_anti").drop("__t1", "__t2")
+    bad = bad.select("t1", "t2").distinct()
+    keys = row_hashes(F.col("doc_id").cast("bigint"), F.col("text").cast("string"))
+    keyed = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), *[x.alias(c) for c, x in keys.items()])
+    return keyed.join(bad, ["t1", "t2"], "left_anti").select("row.*")

@@ -19,7 +19,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dpcorpus.llm.common import BLANKS, Scratch, ascii_lower, only
+from dpcorpus.llm.common import BLANKS, Scratch, ascii_lower, only, row_hashes
 
 KEY = ["k1", "k2"]
 
@@ -95,18 +95,6 @@ class LineRuns:
         self.scratch.close()
 
 
-def _docs_with_lines(docs: DataFrame) -> DataFrame:
-    """doc_id, text, t1, t2 (identity of the row's content) and the array of lines."""
-    text = F.coalesce("text", F.lit(""))
-    return docs.withColumns(
-        {
-            "t1": F.xxhash64("doc_id", F.col("doc_id").isNull(), text),
-            "t2": F.xxhash64(F.lit("row"), text, "doc_id"),
-            "lines": F.split(text, "\n", -1),
-        }
-    )
-
-
 def drop_common_lines(docs: DataFrame, min_docs: int = 10, min_chars: int = 1, batches: int = 4, fanout: int = 3) -> DataFrame:
     """Drops each line whose key occurs in at least ``min_docs`` documents.
 
@@ -118,7 +106,8 @@ def drop_common_lines(docs: DataFrame, min_docs: int = 10, min_chars: int = 1, b
     """
     spark = docs.sparkSession
     work = Scratch(spark, "line-dedup")
-    src = _docs_with_lines(only(docs, doc_id="bigint", text="string"))
+    src = only(docs, doc_id="bigint", text="string")
+    src = src.withColumns(row_hashes(F.col("doc_id"), F.col("text")))
     low = src.select("t1", "t2", F.split(ascii_lower(F.coalesce("text", F.lit(""))), "\n", -1).alias("lines"))
     at = low.select("t1", "t2", F.posexplode("lines").alias("pos", "line")).withColumn("key", line_key(F.col("line")))
     at = at.where(F.char_length("key") >= min_chars).select("t1", "t2", "pos", *key_hashes(F.col("key")))
@@ -137,36 +126,23 @@ def drop_common_lines(docs: DataFrame, min_docs: int = 10, min_chars: int = 1, b
     work.drop("lines")
     runs.close()
 
-    whole = docs.withColumns(
-        {
-            "__t1": F.xxhash64(_id(docs), _id(docs).isNull(), _text(docs)),
-            "__t2": F.xxhash64(F.lit("row"), _text(docs), _id(docs)),
-        }
-    )
-    flags = flags.select(F.col("t1").alias("__t1"), F.col("t2").alias("__t2"), F.col("gone").alias("__gone"))
+    # the input's columns travel as one struct, so that none can clash with the operator's own
+    whole = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), *[x.alias(c) for c, x in row_hashes(_id(docs), F.col("text").cast("string")).items()])
+    whole = whole.withColumn("text", F.coalesce(F.col("row.text").cast("string"), F.lit("")))
     # Each kept stretch lies between two neighbouring dropped positions: linear in the lines.
     # The arrays are columns of their own, else each lambda call would build them again.
-    out = whole.join(flags, ["__t1", "__t2"], "left").withColumn("__lines", F.split(_text(docs), "\n", -1))
-    n = F.size("__lines")
-    out = out.withColumn("__edges", F.concat(F.array(F.lit(-1)), F.coalesce("__gone", F.array().cast("array<int>")), F.array(n)))
-    edges = F.col("__edges")
+    out = whole.join(flags, ["t1", "t2"], "left").withColumn("lines", F.split("text", "\n", -1))
+    n = F.size("lines")
+    out = out.withColumn("edges", F.concat(F.array(F.lit(-1)), F.coalesce("gone", F.array().cast("array<int>")), F.array(n)))
+    edges = F.col("edges")
     stretches = F.transform(
         F.sequence(F.lit(0), F.size(edges) - 2),
-        lambda i: F.slice(F.col("__lines"), edges[i] + 2, edges[i + 1] - edges[i] - 1),
+        lambda i: F.slice(F.col("lines"), edges[i] + 2, edges[i + 1] - edges[i] - 1),
     )
-    out = out.withColumns(
-        {
-            "n_lines": n.cast("bigint"),
-            "n_dropped": F.coalesce(F.size("__gone"), F.lit(0)).cast("bigint"),
-            "text": F.when(F.col("__gone").isNull(), _text(docs)).otherwise(F.array_join(F.flatten(stretches), "\n")),
-        }
-    )
-    return out.select(*[c for c in docs.columns if c not in ("n_lines", "n_dropped")], "n_lines", "n_dropped")
+    kept = F.when(F.col("gone").isNull(), F.col("text")).otherwise(F.array_join(F.flatten(stretches), "\n"))
+    out = out.select("row", kept.alias("text"), n.cast("bigint").alias("n_lines"), F.coalesce(F.size("gone"), F.lit(0)).cast("bigint").alias("n_dropped"))
+    return out.select(*[F.col("text") if c == "text" else F.col(f"row.`{c}`") for c in docs.columns if c not in ("n_lines", "n_dropped")], "n_lines", "n_dropped")
 
 
 def _id(docs: DataFrame) -> Column:
     return F.col("doc_id").cast("bigint")
-
-
-def _text(docs: DataFrame) -> Column:
-    return F.coalesce(F.col("text").cast("string"), F.lit(""))

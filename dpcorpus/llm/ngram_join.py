@@ -377,7 +377,8 @@ def one_of_each(docs: DataFrame, words: int = 5, percent: int = 80) -> DataFrame
     """
     found = near_duplicates(docs, words, percent)
     first = F.struct(F.col("doc_id").isNull(), "doc_id", "t1")
-    keep = found.where("root IS NOT NULL").groupBy("root").agg(F.min(first).alias("one")).select(F.col("one.t1").alias("__t1"))
-    keep = keep.unionAll(found.where("root IS NULL").select(F.col("t1").alias("__t1")).distinct())
-    keyed = docs.withColumn("__t1", row_hashes(F.col("doc_id").cast("bigint"), F.col("text").cast("string"))["t1"])
-    return keyed.join(keep, "__t1", "left_semi").dropDuplicates(["__t1"]).drop("__t1")
+    keep = found.where("root IS NOT NULL").groupBy("root").agg(F.min(first).alias("one")).select("one.t1")
+    keep = keep.unionAll(found.where("root IS NULL").select("t1").distinct())
+    key = row_hashes(F.col("doc_id").cast("bigint"), F.col("text").cast("string"))["t1"]
+    keyed = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), key.alias("t1"))
+    return keyed.join(keep, "t1", "left_semi").dropDuplicates(["t1"]).select("row.*")
