@@ -47,7 +47,7 @@ def corpus(seed=0, n=60):
         else:
             text = " ".join(ws)
         rows.append((i * 3, text))
-    return rows + [(1000, None), (1001, ""), (1002, " \n\t"), (None, "null id " * 30), (7, "one"), (8, "ONE"), (9, "é ß Ünï — 日本 x y"), (9, "é ß Ünï — 日本 x y"), (10, "w " * 4000)]
+    return rows + [(1000, None), (1001, ""), (1002, " \n\t"), (None, "null id " * 30), (7, "one"), (8, "ONE"), (11, "é ß Ünï — 日本 x y"), (11, "é ß Ünï — 日本 x y"), (10, "w " * 4000)]
 
 
 def components(rows, k=5, percent=80):
@@ -353,7 +353,7 @@ def test_host_rules_verdict_joins_back(spark):
 
 
 def test_licenses_size_bounds(spark):
-    rows = [(1, "some intro line of words\nReleased under the MIT license\nand the end of it"), (2, "Released under the MIT License."), (3, None), (4, "released"), (5, "x " * 50 + "Released under the MIT License.")]
+    rows = [(1, "some intro line of words\nReleased under the MIT license\nand the end of it"), (2, "Released under the MIT License."), (3, None), (4, "released"), (5, "a b c d e f g Released under the MIT License.")]
     got = {(r["doc_id"], r["license_id"]): r for r in licenses.scan(make(spark, rows)).collect()}
     assert got[1, "MIT"]["dice"] == 1.0 and not got[1, "MIT"]["whole_text"] and (2, "MIT") in got and not any(d in (3, 4, 5) for d, _ in got)
 
