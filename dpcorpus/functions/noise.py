@@ -8,10 +8,12 @@ exists for tests that compare with another SQL engine.
 
 from __future__ import annotations
 
-import secrets
-
+import hashlib
 import math
+import random
+import secrets
 
+import pandas as pd
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -51,10 +53,6 @@ def discrete_gaussian(key: str, release_id: str, sigma: float):
     Exact rejection sampling over integers, so released values carry no trace of how
     floating-point noise was rounded.
     """
-    import hashlib
-    import random
-
-    import pandas as pd
 
     def bernoulli_exp(rng: random.Random, gamma: float) -> bool:
         while gamma > 1:
