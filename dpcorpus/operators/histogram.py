@@ -47,17 +47,21 @@ def weighted(examples: DataFrame, how: Contribution) -> DataFrame:
     What a tuple needs once (its distinct words, its scale) is a column, and the scale is
     applied after the words are rows, so no lambda computes it again.
     """
-    df = examples.select("example_id", "words", F.array_distinct("words").alias("d"))
+    df = examples.select("example_id", F.sort_array("words").alias("s"))
+    df = df.select("example_id", "s", F.array_distinct("s").alias("d"))
     if how.kind == "presence":
         return df.select("example_id", F.explode("d").alias("word"), F.lit(1.0).alias("weight"))
     if how.kind == "unit_l2":
         return df.select("example_id", (1 / F.sqrt(F.size("d"))).alias("weight"), F.explode("d").alias("word")).select("example_id", "word", "weight")
-    counts = F.transform("d", lambda w: F.size(F.filter("words", lambda x: x == w)).cast("double"))
+    # in sorted order a word's count is the distance to the next word's first place
+    df = df.select("example_id", "d", F.size("s").alias("n"), F.transform("d", lambda w: F.array_position("s", w)).alias("at"))
+    after = F.concat(F.slice("at", F.lit(2), F.size("at")), F.array(F.col("n").cast("bigint") + 1))
+    counts = F.zip_with("at", after, lambda a, b: (b - a).cast("double"))
     if how.kind == "log_count":
         counts = F.transform(counts, lambda c: F.log1p(c))
     if how.kind != "count":
         counts = F.transform(counts, lambda c: F.least(c, F.lit(how.linf_bound)))
-    df = df.select("example_id", "d", counts.alias("c"))
+    df = df.where(F.size("d") > 0).select("example_id", "d", counts.alias("c"))
     scale = F.lit(1.0)
     if how.kind != "count":
         norm = F.sqrt(F.aggregate("c", F.lit(0.0), lambda s, x: s + x * x))
