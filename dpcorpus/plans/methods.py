@@ -325,30 +325,30 @@ def grad_norms(spark, d):
     return _grads(spark, d).select("vec_id", F.round("norm", 6).alias("norm"))
 
 
-@query(f"WITH {FLAT.format(clip=0.01)} SELECT CAST(pos AS INT) AS pos, round(sum(v), 6) AS total FROM f GROUP BY pos")
+@query(f"WITH {FLAT.format(clip=0.01)} SELECT CAST(pos AS INT) AS pos, round(sum(v), 6) + 0.0 AS total FROM f GROUP BY pos")
 def grad_clipped_sum(spark, d):
-    return gr.clipped_sum(_grads(spark, d), 0.01).select("pos", F.round("total", 6).alias("total"))
+    return gr.clipped_sum(_grads(spark, d), 0.01).select("pos", (F.round("total", 6) + 0.0).alias("total"))
 
 
-@query(f"WITH {FLAT.format(clip=1.0)} SELECT CAST(pos AS INT) AS pos, round((sum(v) + 2.72 * {z_sql('CAST(pos AS VARCHAR)', 'step1')}) / 500, 6) AS g FROM f GROUP BY pos")
+@query(f"WITH {FLAT.format(clip=1.0)} SELECT CAST(pos AS INT) AS pos, round((sum(v) + 2.72 * {z_sql('CAST(pos AS VARCHAR)', 'step1')}) / 500, 6) + 0.0 AS g FROM f GROUP BY pos")
 def dp_sgd_step_central(spark, d):
-    return gr.dp_step_central(_grads(spark, d), 1.0, 2.72, 500, KEY, 1, "md5").select("pos", F.round("g", 6).alias("g"))
+    return gr.dp_step_central(_grads(spark, d), 1.0, 2.72, 500, KEY, 1, "md5").select("pos", (F.round("g", 6) + 0.0).alias("g"))
 
 
 @query(f"""WITH {FLAT.format(clip=1.0)}, s AS (SELECT {int_sql('shard', 'vec_id')} % 4 AS shard, pos, sum(v) AS v FROM f GROUP BY ALL),
 x AS (SELECT a.shard, b.pos FROM range(4) a(shard), range(64) b(pos))
-SELECT CAST(x.pos AS INT) AS pos, round(sum((coalesce(v, 0) + 1.36 * {z_sql("(x.shard || '/' || x.pos)", 'step1')}) / 125.0) / 4, 6) AS g FROM x LEFT JOIN s ON x.shard = s.shard AND x.pos = s.pos GROUP BY x.pos""")
+SELECT CAST(x.pos AS INT) AS pos, round(sum((coalesce(v, 0) + 1.36 * {z_sql("(x.shard || '/' || x.pos)", 'step1')}) / 125.0) / 4, 6) + 0.0 AS g FROM x LEFT JOIN s ON x.shard = s.shard AND x.pos = s.pos GROUP BY x.pos""")
 def dp_sgd_step_per_shard(spark, d):
     g = _grads(spark, d).withColumn("shard", gr.shard_of(F.col("vec_id"), 4, KEY))
-    return gr.dp_step_per_shard(g, 1.0, 1.36, 4, 500, KEY, 1, 64, "md5").select("pos", F.round("g", 6).alias("g"))
+    return gr.dp_step_per_shard(g, 1.0, 1.36, 4, 500, KEY, 1, 64, "md5").select("pos", (F.round("g", 6) + 0.0).alias("g"))
 
 
 @query(f"""WITH {FLAT.format(clip=0.01)}, s AS (SELECT {int_sql('slice', 'vec_id')} % 2 AS slice, pos, sum(v) AS v FROM f GROUP BY ALL)
-SELECT CAST(pos AS INT) AS pos, round(sum(v), 6) AS accumulated FROM s GROUP BY pos""")
+SELECT CAST(pos AS INT) AS pos, round(sum(v), 6) + 0.0 AS accumulated FROM s GROUP BY pos""")
 def accumulate_time_slices(spark, d):
     """Sums over slices equal the sum of one large batch."""
     g = _grads(spark, d).withColumn("slice", gr.shard_of(F.col("vec_id"), 2, KEY, "slice"))
-    return gr.clipped_sum(g, 0.01, ["slice"]).groupBy("pos").agg(F.round(F.sum("total"), 6).alias("accumulated"))
+    return gr.clipped_sum(g, 0.01, ["slice"]).groupBy("pos").agg((F.round(F.sum("total"), 6) + 0.0).alias("accumulated"))
 
 
 @query("SELECT 'example' AS unit, round(0.5178 + 0.6, 6) AS epsilon, 1e-9 + 1e-8 AS delta, CAST(2 AS BIGINT) AS n_charges")
