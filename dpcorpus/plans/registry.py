@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from dpcorpus.plans import experiments, methods, relational  # noqa: F401
+from dpcorpus.plans import experiments, methods, relational, surface  # noqa: F401
 from dpcorpus.plans.base import QUERIES, SQL, Query
 
 

@@ -310,3 +310,27 @@ def test_folds_and_splits(spark):
     folds = {r["fold"]: r["count"] for r in en.kfold(ids, 5, "k").groupBy("fold").count().collect()}
     assert set(folds) == {1, 2, 3, 4, 5} and sum(folds.values()) == 2000
     assert abs(en.fixed_split(ids, 0.592, "k").where("split = 'train'").count() / 2000 - 0.592) < 0.04
+
+
+def test_histogram_distinguisher(spark):
+    """A weak release shows the extra tuple; a calibrated one stays below its epsilon."""
+    from dpcorpus.operators import audit
+
+    extra = [f"w{i}" for i in range(8)]
+    votes = {w: 20 for w in extra[:4]}
+    weak = audit.histogram_distinguisher(spark, votes, extra, 0.2, 0.5, 1000, "k")
+    assert audit.empirical_epsilon(weak, 1e-3, cut=8) > 2
+    g = ca.general_bound(12.0, 1e-3, math.sqrt(8), 1.0, 8, allow_large_epsilon=True)
+    fair = audit.histogram_distinguisher(spark, votes, extra, g.sigma, g.threshold, 1000, "k")
+    assert audit.empirical_epsilon(fair, 1e-3) <= g.epsilon
+
+
+def test_three_stage_run_and_sweep(spark):
+    """Private training reports a finite epsilon that falls with noise."""
+    from dataclasses import replace
+
+    from dpcorpus.plans import experiments as xp
+
+    small = replace(xp.MODELS[-1], public_updates=1, domain_updates=1)
+    rows = xp.sweep(spark, "/root/testdata/sf0.001", "noise", [1.0, 4.0], small).orderBy("value").collect()
+    assert 0 < rows[1]["epsilon"] < rows[0]["epsilon"] < math.inf

@@ -75,3 +75,11 @@ def test_partitioned_writes_prune(spark, tmp_path):
     tb.write_corpus(df, str(tmp_path / "p"), partition_by="lang")
     plan = spark.read.parquet(str(tmp_path / "p")).where("lang = 'en'").select("doc_id")._jdf.queryExecution().toString()
     assert "PartitionFilters: [isnotnull(lang" in plan
+
+
+def test_canary_feed(spark):
+    from dpcorpus.sources import feeds
+
+    feeds.register(spark)
+    read = lambda n: spark.read.format("canary_feed").option("rows", 50).option("partitions", n).load()
+    assert read(4).count() == 50 and read(4).exceptAll(read(3)).count() == 0
