@@ -240,7 +240,11 @@ def _cut_contexts(length: int):
             out = []
             for text, wanted in zip(batch.column("text").to_pylist(), batch.column("wanted").to_pylist(), strict=True):
                 raw = text.encode()
-                out += [(w["anchor"], w["chunk"], w["chunks"], w["context"], w["n"], w["place"], raw[w["first"] : w["first"] + w["n"] - 1 + length]) for w in wanted]
+                for w in wanted:
+                    one, start = w["one"], w["one"]["first"]
+                    low = -(2**63)
+                    place = f"{(low if one['doc_id'] is None else one['doc_id']) - low:020d} {one['t1'] - low:020d} {start:012d}"  # sorts as the numbers do
+                    out.append((w["anchor"], w["chunk"], w["chunks"], w["context"], one["n"], place, raw[start : start + one["n"] - 1 + length]))
             if out:
                 types = (pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.int32(), pa.string(), pa.binary())
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), types, strict=True)], names)
@@ -350,15 +354,14 @@ def repeated_spans(docs: DataFrame, length: int = 400, keep_first: bool = True,
     rows = only(docs, doc_id="bigint", text="string")
     rows = rows.select("doc_id", "text", row_hashes(F.col("doc_id"), F.col("text"))["t1"].alias("t1"))
     found = work.save(rows.mapInArrow(_scan(length), "doc_id bigint, t1 bigint, first int, n int, anchor bigint, context bigint"), "anchors")
-    place = F.concat_ws(" ", F.lpad(F.coalesce(F.col("doc_id").cast("string"), F.lit("")), 20, "0"), F.hex("t1"), F.lpad(F.col("first").cast("string"), 12, "0"))
-    contexts = found.groupBy("anchor", "context").agg(F.count("*").alias("copies"), F.min(F.struct(place.alias("place"), "doc_id", "t1", "first", "n")).alias("one"))
+    contexts = found.groupBy("anchor", "context").agg(F.count("*").alias("copies"), F.min(F.struct("doc_id", "t1", "first", "n")).alias("one"))
     contexts = work.save(contexts, "contexts")
     shared = contexts.groupBy("anchor").agg(F.count("*").alias("kinds"), F.min("one.doc_id").alias("low"), F.max("one.doc_id").alias("high")).where("kinds > 1")
     chunks = F.ceil(F.col("kinds") / CHUNK_CONTEXTS).cast("int")
     share = (F.coalesce("one.doc_id", "low", F.lit(0)) - F.coalesce("low", F.lit(0))) / (F.coalesce(F.col("high") - F.col("low"), F.lit(0)) + 1)
     wanted = contexts.join(shared, "anchor").withColumn("chunks", chunks).withColumn("chunk", F.floor(share * F.col("chunks")).cast("int"))
     wanted = wanted.groupBy(F.col("one.t1").alias("t1")).agg(
-        F.collect_list(F.struct("anchor", "chunk", "chunks", "context", F.col("one.n").alias("n"), F.col("one.place").alias("place"), F.col("one.first").alias("first"))).alias("wanted")
+        F.collect_list(F.struct("anchor", "chunk", "chunks", "context", "one")).alias("wanted")
     )
     bodies = rows.select("t1", "text").join(wanted, "t1").select("text", "wanted").mapInArrow(_cut_contexts(length), CONTEXT)
     bodies = work.save(bodies, "bodies")
