@@ -36,8 +36,9 @@ def build_examples(df: DataFrame, text_col: str = "text", id_col: str = "doc_id"
         raise ValueError("a tuple may not hold more than tuple_words words: tail is 'keep' or 'drop'")
     words = df.select(F.col(id_col), split_words(F.col(text_col)).alias("words"))
     if mode == "per_document":
-        at = F.sequence(F.lit(0), F.ceil(F.size("words") / tuple_words).cast("int") - 1)
-        cut = words.where(F.size("words") > 0).select(id_col, F.explode(at).alias("chunk_no"), "words")
+        # texts without words explode to nothing; a filter would be pushed down and split them twice
+        at = F.when(F.size("words") > 0, F.sequence(F.lit(0), F.ceil(F.size("words") / tuple_words).cast("int") - 1))
+        cut = words.select(id_col, F.explode(at).alias("chunk_no"), "words")
         out = cut.select(
             F.concat_ws(":", F.col(id_col).cast("string"), F.col("chunk_no").cast("string")).alias("example_id"),
             id_col,

@@ -1,5 +1,6 @@
 """Every query runs, and equals its SQL where it has one."""
 
+import re
 import subprocess
 import sys
 
@@ -25,9 +26,9 @@ def test_entry(spark):
     assert entry.entry(spark).count() > 0
 
 
-def test_the_flagship_has_one_shuffle_and_reads_two_columns(spark):
+def test_the_flagship_has_one_shuffle_and_reads_one_column(spark):
     plan = registry.queries()["hist_released"](spark, SF)._jdf.queryExecution().executedPlan().toString()
-    assert plan.count("Exchange hashpartitioning") == 1 and "ReadSchema: struct<doc_id:bigint,text:string>" in plan
+    assert plan.count("Exchange hashpartitioning") == 1 and re.search(r"FileScan parquet \[text#\d+\]", plan) and plan.count("regexp_extract_all") == 1
 
 
 def test_imports_without_the_training_data_subpackage(tmp_path):
