@@ -33,7 +33,7 @@ BROADCAST_ROWS = 1_000_000
 
 
 def _words(text: Column) -> Column:
-    return F.filter(F.split(ascii_lower(F.coalesce(text, F.lit(""))), GAPS_LOWERED, -1), lambda w: w != "")
+    return F.array_remove(F.split(ascii_lower(F.coalesce(text, F.lit(""))), GAPS_LOWERED, -1), "")
 
 
 def item_windows(items: DataFrame, window: int = 10) -> DataFrame:
@@ -106,7 +106,7 @@ def contamination(docs: DataFrame, items: DataFrame, window: int = 10) -> DataFr
     found = work.save(found.select("t1", "t2", hit.alias("n_hit"), "items"), "found")
     work.drop("finds", "prefix", "windows")
 
-    n_words = F.size(F.filter(F.split(F.coalesce("text", F.lit("")), GAPS, -1), lambda w: w != ""))
+    n_words = F.size(F.array_remove(F.split(F.coalesce("text", F.lit("")), GAPS, -1), ""))
     out = src.select("doc_id", "t1", "t2", n_words.cast("bigint").alias("n_words")).join(found, ["t1", "t2"], "left")
     return out.select(
         "doc_id",
