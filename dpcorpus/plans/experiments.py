@@ -153,7 +153,7 @@ def tagger_scores(train: DataFrame, test: DataFrame, trained: Trained, updates:
     spark = train.sparkSession
     labels = ["O", *en.RULES]
     model = SoftmaxClassifier(3 * trained.model.k + 3, len(labels))
-    # every entity token and a keyed tenth of the others, else the rare classes drown
+    # every entity token and a keyed fiftieth of the others, else the rare classes drown
     rows = tag_rows(train, trained, labels)
     rows = rows.where((F.col("y") > 0) | (F.pmod(F.xxhash64("doc_id", "pos"), F.lit(50)) == 0)).cache()
     n = max(1, rows.count())
