@@ -355,12 +355,16 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
     edges = roots.select(F.col("node").alias("a"), F.col("root").alias("b")).unionAll(more)
     roots = graph.components(edges, work, "last")
 
-    rows = members.join(roots.withColumnRenamed("node", "sig"), "sig", "left")
-    rows = rows.withColumn("root", F.coalesce("root", "sig"))
-    least = rows.where("sig <> 0").groupBy("root").agg(F.min("doc_id").alias("least"))
-    out = rows.join(least, "root", "left").select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("sig") == 0, F.col("doc_id")).otherwise(F.col("least")).alias("component_id"), "t1", F.when(F.col("sig") != 0, F.col("root")).alias("root"))
+    # copies are folded by signature first; each signature's label is then a row of a plain table
+    folded = members.where("sig <> 0").groupBy("sig").agg(F.min("doc_id").alias("least"))
+    folded = folded.join(roots.withColumnRenamed("node", "sig"), "sig", "left").withColumn("root", F.coalesce("root", "sig"))
+    folded = work.save(folded, "folded")
+    least = folded.groupBy("root").agg(F.min("least").alias("component_id"))
+    labels = work.save(folded.select("sig", "root").join(least, "root"), "labels")
+    out = members.join(labels, "sig", "left")
+    out = out.select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("sig") == 0, F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"), "t1", "root")
     out = work.save(out, "result")
-    work.drop("scanned", "postings", "placed", "first-roots")
+    work.drop("scanned", "postings", "placed", "first-roots", "folded", "labels")
     return out
 
 
