@@ -118,12 +118,13 @@ def drop_common_lines(docs: DataFrame, min_docs: int = 10, min_chars: int = 1, b
     for b in range(batches):
         part = at.where(F.col("batch") == b).select("t1", "t2", *KEY).distinct()
         runs.add(part.groupBy(*KEY).agg(F.count("*").alias("n_docs")))
-    common = runs.totals().where(F.col("n_docs") >= min_docs).select(*KEY)
+    # a table of its own: a join straight on the sums would keep each key's lines in one task
+    common = work.save(runs.totals().where(F.col("n_docs") >= min_docs).select(*KEY), "common")
     # the lines that go, by document: a sorted list of positions
     goes = at.join(common, KEY, "left_semi").select("t1", "t2", "pos").distinct()
     flags = goes.groupBy("t1", "t2").agg(F.array_sort(F.collect_list("pos")).alias("gone"))
     flags = work.save(flags, "flags")
-    work.drop("lines")
+    work.drop("lines", "common")
     runs.close()
 
     # the input's columns travel as one struct, so that none can clash with the operator's own
