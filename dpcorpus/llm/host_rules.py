@@ -41,7 +41,7 @@ class Rules:
 
 def words_of(text: Column) -> Column:
     """Maximal runs without ASCII white space; an empty array for no words."""
-    return F.filter(F.split(text, r"[\x20\x09-\x0D]+", -1), lambda w: w != "")
+    return F.array_remove(F.split(text, r"[\x20\x09-\x0D]+", -1), "")
 
 
 def measure(docs: DataFrame) -> DataFrame:
