@@ -54,7 +54,7 @@ TEMPLATES = {
 
 def _with_pairs(df: DataFrame, text: Column) -> DataFrame:
     """Adds the set of hashed neighbouring word pairs of a lower-cased text and its size."""
-    words = F.filter(F.split(text, r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+", -1), lambda w: w != "")
+    words = F.array_remove(F.split(text, r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+", -1), "")
     df = df.withColumn("__words", words).withColumn("pairs", F.array_distinct(neighbour_pairs(F.col("__words"))))
     return df.withColumn("size", F.size("pairs")).drop("__words")
 
