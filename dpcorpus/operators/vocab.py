@@ -17,8 +17,10 @@ from pyspark.sql import functions as F
 
 MARK = "##"
 SPECIALS = ("[PAD]", "[UNK]", "[CLS]", "[SEP]", "[MASK]")
-#: Released words up to which training runs on the driver.
+#: Released words up to which training runs on the driver; above, the same rounds are DataFrame passes.
 DRIVER_WORDS = 200_000
+#: Votes are counted in whole parts of this size, so sums do not depend on their order.
+VOTE_PARTS = 1 << 20
 
 
 @dataclass(frozen=True)
@@ -138,13 +140,77 @@ def marked(word: Column, start: Column, length: Column) -> Column:
     return F.when(start > 1, F.concat(F.lit(MARK), piece)).otherwise(piece)
 
 
+def _cut(df: DataFrame, votes: str, max_piece: int) -> DataFrame:
+    """piece, n_chars, votes: the substrings of each word that start at one of its ``starts`` (from 1)."""
+    cut = df.select("word", votes, F.explode("starts").alias("a"))
+    cut = cut.select("word", votes, "a", F.explode(F.sequence(F.lit(1), F.least(F.length("word") - F.col("a") + 1, F.lit(max_piece)))).alias("k"))
+    return cut.select(marked(F.col("word"), F.col("a"), F.col("k")).alias("piece"), F.col("k").alias("n_chars"), F.col(votes).alias("votes"))
+
+
 def substrings(hist: DataFrame, max_piece: int = 20) -> DataFrame:
     """piece, n_chars, votes: every substring of every word with its summed votes; one shuffle."""
     n = F.length("word")
-    starts = F.sequence(F.lit(1), n)
-    cut = hist.where(n > 0).select("word", "noisy", F.explode(starts).alias("a"))
-    cut = cut.select("word", "noisy", "a", F.explode(F.sequence(F.lit(1), F.least(F.length("word") - F.col("a") + 1, F.lit(max_piece)))).alias("k"))
-    return cut.groupBy(marked(F.col("word"), F.col("a"), F.col("k")).alias("piece"), F.col("k").alias("n_chars")).agg(F.sum("noisy").alias("votes"))
+    cut = _cut(hist.where(n > 0).select("word", "noisy", F.sequence(F.lit(1), n).alias("starts")), "noisy", max_piece)
+    return cut.groupBy("piece", "n_chars").agg(F.sum("votes").alias("votes"))
+
+
+def segment_starts(word: str, vocab: Vocabulary, by_id: dict[int, str]) -> list[int]:
+    """Where the pieces of a word start; a word without a cover is one piece."""
+    starts, at = {0}, 0
+    for i in vocab.segment(word):
+        starts.add(at)
+        at += len(by_id[i].removeprefix(MARK)) if i >= len(vocab.specials) else len(word)
+    return sorted(starts)
+
+
+def _with_starts(words: DataFrame, vocab: Vocabulary) -> DataFrame:
+    """word, parts and the starts (from 1) of its pieces; the vocabulary travels as a broadcast."""
+    shared = words.sparkSession.sparkContext.broadcast(vocab)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        vocab = shared.value
+        by_id = {i: p for p, i in vocab.index.items()}
+        for batch in batches:
+            starts = [[a + 1 for a in segment_starts(w, vocab, by_id)] for w in batch.column("word").to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column("word"), batch.column("parts"), pa.array(starts, pa.list_(pa.int32()))], ["word", "parts", "starts"])
+
+    return words.mapInArrow(run, "word string, parts bigint, starts array<int>")
+
+
+def _kept(counts: dict[str, int], least: float) -> dict[str, int]:
+    """Pieces whose votes reach ``least`` once every longer piece has taken its own from its prefixes."""
+    kept: dict[str, int] = {}
+    for p in sorted(counts, key=lambda x: (-len(x.removeprefix(MARK)), x)):
+        if counts[p] >= least:
+            kept[p] = counts[p]
+            head, body = (MARK, p[len(MARK) :]) if p.startswith(MARK) else ("", p)
+            for b in range(1, len(body)):
+                if head + body[:b] in counts:
+                    counts[head + body[:b]] -= kept[p]
+    return kept
+
+
+def _driver_counts(rows: list[tuple[str, int]], vocab: Vocabulary | None, max_piece: int) -> dict[str, int]:
+    counts: Counter = Counter()
+    by_id = {i: p for p, i in vocab.index.items()} if vocab else {}
+    for w, c in rows:
+        for a in range(len(w)) if vocab is None else segment_starts(w, vocab, by_id):
+            for b in range(a + 1, min(len(w), a + max_piece) + 1):
+                counts[(MARK if a else "") + w[a:b]] += c
+    return counts
+
+
+def _frame_counts(words: DataFrame, vocab: Vocabulary | None, max_piece: int, least: float) -> dict[str, int]:
+    """The round's substrings with at least ``least`` votes.
+
+    Votes are only ever taken away, so what has fewer is never kept. What has enough is kept or
+    is the prefix of a kept piece: at most ``max_piece`` rows for each piece of the result.
+    """
+    starts = words.withColumn("starts", F.sequence(F.lit(1), F.length("word"))) if vocab is None else _with_starts(words, vocab)
+    counts = _cut(starts, "parts", max_piece).groupBy("piece").agg(F.sum("votes").alias("votes"))
+    if least > 0:
+        counts = counts.where(F.col("votes") >= least)
+    return {r["piece"]: r["votes"] for r in counts.collect()}
 
 
 def threshold_trainer(hist: DataFrame, vocab_size: int | None = None, threshold: float | None = None, rounds: int = 3, max_piece: int = 20, specials: tuple[str, ...] = SPECIALS) -> Vocabulary:
@@ -153,54 +219,48 @@ def threshold_trainer(hist: DataFrame, vocab_size: int | None = None, threshold:
     Each round segments the words by the pieces so far and recounts the substrings that
     start at a segment's start. Longer pieces take their votes from their own prefixes, so
     a prefix stays only for what is left. With ``vocab_size`` the threshold is bisected.
+
+    Releases over ``DRIVER_WORDS`` are segmented and counted as DataFrames, a pass a round, with
+    the same result; only pieces, candidates and letters reach the driver.
     """
-    rows = [(r["word"], float(r["noisy"])) for r in hist.select("word", "noisy").toLocalIterator()] if hist.count() <= DRIVER_WORDS else None
-    if rows is None:
-        if threshold is None:
-            raise ValueError("a release this large needs a threshold")
-        best = substrings(hist, max_piece).where((F.col("votes") >= threshold) | (F.col("n_chars") == 1))
-        return Vocabulary(tuple(r["piece"] for r in best.orderBy(F.desc("votes"), "piece").toLocalIterator()), specials)
-
-    def train(least: float) -> Vocabulary:
-        vocab, letters = None, sorted({x for w, _ in rows for x in symbols(w)})
-        for _ in range(rounds):
-            counts: Counter = Counter()
-            for w, c in rows:
-                starts = {0}
-                if vocab is None:
-                    starts = set(range(len(w)))
-                else:
-                    at = 0
-                    for i in vocab.segment(w):
-                        starts.add(at)
-                        at += len(by_id[i].removeprefix(MARK)) if i >= len(specials) else len(w)
-                for a in starts:
-                    for b in range(a + 1, min(len(w), a + max_piece) + 1):
-                        counts[(MARK if a else "") + w[a:b]] += c
-            kept: dict[str, float] = {}
-            for p in sorted(counts, key=lambda x: (-len(x.removeprefix(MARK)), x)):
-                if counts[p] >= least:
-                    kept[p] = counts[p]
-                    head, body = (MARK, p[len(MARK) :]) if p.startswith(MARK) else ("", p)
-                    for b in range(1, len(body)):
-                        counts[head + body[:b]] -= kept[p]
-            order = sorted(kept, key=lambda x: (-kept[x], x))
-            vocab = Vocabulary(tuple(dict.fromkeys([*letters, *order])), specials)
-            by_id = {i: p for p, i in vocab.index.items()}
-        return vocab
-
-    if threshold is not None:
-        return train(threshold)
-    low, high = 1.0, max((c for _, c in rows), default=1.0) * max((len(w) for w, _ in rows), default=1)
-    best = train(high)
-    for _ in range(12):
-        mid = (low * high) ** 0.5
-        found = train(mid)
-        if len(found) <= (vocab_size or 0):
-            best, high = found, mid
+    words = hist.where(F.length("word") > 0).select("word", F.round(F.col("noisy") * VOTE_PARTS).cast("bigint").alias("parts"))
+    words = words.persist()
+    try:
+        if words.count() <= DRIVER_WORDS:
+            rows = [(r["word"], r["parts"]) for r in words.toLocalIterator()]
+            letters = sorted({x for w, _ in rows for x in symbols(w)})
+            count = lambda vocab, least: _driver_counts(rows, vocab, max_piece)
+            top = lambda: (max((c for _, c in rows), default=VOTE_PARTS), max((len(w) for w, _ in rows), default=1))
         else:
-            low = mid
-    return best
+            places = F.explode(F.sequence(F.lit(1), F.length("word"))).alias("a")
+            cut = words.select("word", places).select(marked(F.col("word"), F.col("a"), F.lit(1)).alias("x"))
+            letters = sorted(r["x"] for r in cut.distinct().toLocalIterator())
+            count = lambda vocab, least: _frame_counts(words, vocab, max_piece, least)
+            top = lambda: tuple(words.agg(F.max("parts"), F.max(F.length("word"))).first())
+
+        def train(least: float) -> Vocabulary:
+            vocab = None
+            for _ in range(rounds):
+                kept = _kept(count(vocab, least * VOTE_PARTS), least * VOTE_PARTS)
+                order = sorted(kept, key=lambda x: (-kept[x], x))
+                vocab = Vocabulary(tuple(dict.fromkeys([*letters, *order])), specials)
+            return vocab
+
+        if threshold is not None:
+            return train(threshold)
+        most, longest = top()
+        low, high = 1.0, most / VOTE_PARTS * longest
+        best = train(high)
+        for _ in range(12):
+            mid = (low * high) ** 0.5
+            found = train(mid)
+            if len(found) <= (vocab_size or 0):
+                best, high = found, mid
+            else:
+                low = mid
+        return best
+    finally:
+        words.unpersist()
 
 
 def tokenize(examples: DataFrame, vocab: Vocabulary, max_chars: int = 100) -> DataFrame:

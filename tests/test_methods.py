@@ -161,6 +161,19 @@ def test_threshold_trainer_and_tokenizer(spark):
     assert vo.stats(vo.tokenize(ex, v), v).first()["n_unknown"] == 1
 
 
+def test_threshold_trainer_is_the_same_above_the_driver_limit(spark, monkeypatch):
+    rng = np.random.default_rng(5)
+    made = {"".join(rng.choice(list("abcdé"), rng.integers(1, 9))) for _ in range(400)} | {"[UNK]", "##ab", "a" * 101}
+    hist = spark.createDataFrame([(w, float(v)) for w, v in zip(sorted(made), rng.normal(20, 9, len(made)), strict=True)], "word string, noisy double").repartition(7)
+    runs = [dict(threshold=t, rounds=r) for t in (30.0, 90.0) for r in (1, 2, 3)] + [dict(vocab_size=60, rounds=2)]
+    driver = [vo.threshold_trainer(hist, **x).pieces for x in runs]
+    monkeypatch.setattr(vo, "DRIVER_WORDS", 10)
+    assert [vo.threshold_trainer(hist, **x).pieces for x in runs] == driver and len(set(driver)) == len(runs)
+    # all of "aab" goes to itself, nothing is left for its prefixes
+    few = spark.createDataFrame([(w, 50.0) for w in ("aab", *(f"x{i}" for i in range(10)))], "word string, noisy double")
+    assert {"aab", "##ab"} <= set(vo.threshold_trainer(few, threshold=40.0, rounds=1).pieces) and "aa" not in vo.threshold_trainer(few, threshold=40.0, rounds=1).pieces
+
+
 def test_clip_and_noise():
     g = np.array([[3.0, 4.0], [0.3, 0.4], [0.0, 0.0], [6.0, 8.0]])
     c = op.clip(g, 5.0)
