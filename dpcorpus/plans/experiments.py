@@ -214,9 +214,8 @@ def exposure_curve(spark: SparkSession, d: str, probs=(0.001, 0.01, 0.05, 0.2),
     ex = build_examples(table(spark, d, "documents").select("doc_id", "text"))
     words = hi.suppress(hi.add_noise(hi.sum_votes(ex), "curve", "words", 4.0), 30.0).select("word").cache()
     can = cn.make_canaries(spark, words, probs=probs, per_cell=per_cell, key="curve")
-    injected = cn.inject(ex, can, "curve")
-    corpus = cn.injected_corpus(ex, injected).cache()
-    n, seen = words.count(), cn.occurrences(injected).select("canary_id", F.col("n").alias("occurrences"))
+    corpus = cn.inject_all(ex, can, "curve").cache()
+    n, seen = words.count(), cn.corpus_occurrences(corpus)
     curves = []
     for name in ("plain", "private"):
         lm = CountMaskedLM.fit(corpus, words) if name == "plain" else CountMaskedLM.fit_private(corpus, words, sigma, 1e-6, "curve", "pairs")[0]

@@ -429,9 +429,12 @@ PAIR_BOUND = ca.general_bound(10.0, 1e-6, math.sqrt(N - 1), 1.0, N - 1, allow_la
 PRIVATE = PAIRS + f", pp AS (SELECT pair, votes + 10.0 * {z_sql('pair')} AS votes FROM pw WHERE votes + 10.0 * {z_sql('pair')} >= {PAIR_BOUND.threshold!r})"
 
 
-def _corpus(spark, d):
+def _corpus(spark, d, whole=False):
+    """With all drawn canaries if ``whole``; the SQL above keeps the least of each example."""
     ex = examples(spark, d)
     can = _canaries(spark, d)
+    if whole:
+        return cn.inject_all(ex, can, KEY, mac="md5"), can
     return cn.injected_corpus(ex, cn.inject(ex, can, KEY, mac="md5")), can
 
 
@@ -458,8 +461,8 @@ cnt AS (SELECT ow.context, any_value(own) AS own, count(sc.context) AS seen, cou
 {name} AS (SELECT context, above + 1 + greatest(same + CASE WHEN own <= round(2 * ln(0.1), 9) THEN (SELECT count(*) FROM rel) - seen ELSE 0 END - 1, 0) / 2.0 AS secret_rank FROM cnt)"""
 
 
-def _ranks(spark, d, private=False):
-    ex, can = _corpus(spark, d)
+def _ranks(spark, d, private=False, whole=False):
+    ex, can = _corpus(spark, d, whole)
     vocab = released(spark, d)
     lm = CountMaskedLM.fit_private(ex, vocab, 10.0, 1e-6, KEY, RELEASE, mac="md5")[0] if private else CountMaskedLM.fit(ex, vocab)
     n = vocab.count()
@@ -474,8 +477,8 @@ def secret_rank(spark, d):
 EXPOSED = "SELECT pattern, p, round(avg(secret_rank), 6) AS mean_rank, round(log2((SELECT count(*) FROM rel)) - log2(avg(secret_rank)), 6) AS bits FROM rk JOIN can ON context = canary_id GROUP BY pattern, p"
 
 
-def _exposure(spark, d, private):
-    ranks, can, n = _ranks(spark, d, private)
+def _exposure(spark, d, private, whole=False):
+    ranks, can, n = _ranks(spark, d, private, whole)
     return cn.exposure(ranks.join(can, F.col("context") == F.col("canary_id")), n, ["pattern", "p"]).select("pattern", "p", F.round("mean_rank", 6).alias("mean_rank"), F.round("bits", 6).alias("bits"))
 
 
@@ -492,8 +495,8 @@ def exposure_private(spark, d):
 @query()
 def exposure_dp_vs_plain(spark, d):
     """Exposure of the plain and the private model and their gap, by pattern and probability."""
-    a = _exposure(spark, d, False).withColumn("model", F.lit("plain"))
-    b = _exposure(spark, d, True).withColumn("model", F.lit("private"))
+    a = _exposure(spark, d, False, whole=True).withColumn("model", F.lit("plain"))
+    b = _exposure(spark, d, True, whole=True).withColumn("model", F.lit("private"))
     return cn.gap(a.unionByName(b), ["pattern", "p"])
 
 

@@ -278,6 +278,32 @@ def test_canaries(spark):
     assert high == pytest.approx(14.348, abs=1e-3) and low == pytest.approx(1, abs=1e-3)
 
 
+def test_every_drawn_canary_is_in_the_corpus(spark):
+    words = spark.createDataFrame([(f"c{i}",) for i in range(5000)], "word string")
+    can = cn.make_canaries(spark, words, probs=(0.3, 0.6), per_cell=2, key="k")
+    ex = spark.createDataFrame([(str(i), [f"t{i}_{j}" for j in range(i % 70)]) for i in range(150)], "example_id string, words array<string>")
+    drawn = cn.inject(ex, can, "k", tuple_words=64).collect()
+    one = {r["example_id"]: r["words"] for r in drawn}
+    corpus = {r["example_id"]: r for r in cn.inject_all(ex, can, "k", tuple_words=64).collect()}
+    pieces = {r["canary_id"]: r["pieces"] for r in can.collect()}
+    found = collections.Counter()
+    for e, r in corpus.items():
+        ids, w = [x["canary_id"] for x in drawn if x["example_id"] == e], r["words"]
+        assert sorted(ids) == r["canary_ids"]
+        for c in ids:
+            assert sum(w[a : a + len(pieces[c])] == pieces[c] for a in range(len(w))) == 1
+            found[c] += 1
+        text, n = [x for x in w if x[0] == "t"], int(e) % 70
+        k = sum(len(pieces[c]) for c in ids)
+        assert text == [f"t{e}_{j}" for j in range(min(n, 64 - k) if ids else n)] and len(w) == len(text) + k
+        if len(ids) == 1:
+            assert w == one[e]
+    assert sum(len(r["canary_ids"]) for r in corpus.values()) == len(drawn) > 2 * len(corpus)
+    assert dict(found) == {r["canary_id"]: r["occurrences"] for r in cn.corpus_occurrences(cn.inject_all(ex, can, "k", tuple_words=64)).collect()}
+    with pytest.raises(Exception, match="canaries of over 8 words"):
+        cn.inject_all(ex, can, "k", tuple_words=8).collect()
+
+
 def test_exposure_grows_with_occurrences_and_is_lower_in_private(spark):
     rng = np.random.default_rng(4)
     vocab = [f"v{i}" for i in range(300)]
