@@ -5,7 +5,10 @@ turned into its set of neighbouring word pairs. Dice is twice the shared pairs o
 sum of both sizes, so a text can reach the limit only if its size lies between
 limit/(2-limit) and (2-limit)/limit times the template's: candidates outside are pruned
 inside the join, before any grouping. Whole texts and their single lines are both units,
-as notices are mostly lines of longer texts.
+as notices are mostly lines of longer texts. A notice that is wrapped over lines of a longer
+text is neither: where no unit of a text matches a license, windows of consecutive lines do,
+as many lines as the same bounds allow for the template's length. A notice that shares its
+line with other words matches as far as these leave its Dice at the limit.
 
 Templates are a fixed list of tens of rows, so they are broadcast. What is shuffled are
 shared pairs that passed the size bounds, pre-aggregated by unit and template.
@@ -52,10 +55,13 @@ TEMPLATES = {
 }
 
 
+def _words(text: Column) -> Column:
+    return F.array_remove(F.split(text, r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+", -1), "")
+
+
 def _with_pairs(df: DataFrame, text: Column) -> DataFrame:
     """Adds the set of hashed neighbouring word pairs of a lower-cased text and its size."""
-    words = F.array_remove(F.split(text, r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+", -1), "")
-    df = df.withColumn("__words", words).withColumn("pairs", F.array_distinct(neighbour_pairs(F.col("__words"))))
+    df = df.withColumn("__words", _words(text)).withColumn("pairs", F.array_distinct(neighbour_pairs(F.col("__words"))))
     return df.withColumn("size", F.size("pairs")).drop("__words")
 
 
@@ -66,11 +72,45 @@ def template_pairs(spark, templates: dict[str, str] | None = None) -> DataFrame:
     return df.select("license_id", F.explode("pairs").alias("pair"), F.col("size").alias("t_size"))
 
 
-def scan(docs: DataFrame, min_dice: float = 0.8, templates: dict[str, str] | None = None, whole_texts: bool = True) -> DataFrame:
+def _wrapped(low: DataFrame, templates: dict[str, str] | None, min_dice: float) -> DataFrame:
+    """doc_id, t1, t2, license_id, dice: windows of two or more lines that match; nothing is shuffled.
+
+    A window that matches shares at least limit/(2-limit) of the template's pairs, so most texts
+    are left out by one intersection with all templates' pairs. Lines without words are skipped. A
+    first line that adds no shared pair lowers Dice, so windows start with one that does.
+    """
+    low_factor, high_factor = min_dice / (2 - min_dice), (2 - min_dice) / min_dice
+    spark = low.sparkSession
+    known = spark.createDataFrame(list((templates or TEMPLATES).items()), "license_id string, text string").coalesce(1)
+    known = _with_pairs(known.withColumn("n", F.size(_words(ascii_lower(F.col("text"))))), ascii_lower(F.col("text")))
+    known = known.agg(F.collect_list(F.struct("license_id", "pairs", "size", (high_factor * (F.col("n") - 1)).cast("int").alias("most"))).alias("known"))
+    known = F.broadcast(known.withColumn("every", F.array_distinct(F.flatten("known.pairs"))))
+    rows = _with_pairs(low.where(F.instr("text", "\n") > 0), F.col("text")).drop("size").crossJoin(known)
+    rows = rows.withColumn("hits", F.array_intersect("pairs", "every")).drop("pairs", "every")
+    enough = lambda t: F.size(F.array_intersect("hits", t["pairs"])) >= low_factor * t["size"] - 1e-9
+    rows = rows.where(F.size("hits") > 0).select("doc_id", "t1", "t2", "text", F.explode(F.filter("known", enough)).alias("t"))
+    by_line = F.filter(F.transform(F.split("text", "\n", -1), _words), lambda w: F.size(w) > 0)
+    # a line has a word at least, so longer slices only hold windows over the bound
+    rows = rows.select("doc_id", "t1", "t2", "t", by_line.alias("by_line"))
+    rows = rows.select("doc_id", "t1", "t2", "t", "by_line", F.explode(F.sequence(F.lit(1), F.greatest(F.size("by_line") - 1, F.lit(1)))).alias("i"))
+    tail = F.slice("by_line", F.col("i"), F.col("t.most") + 1)
+    rows = rows.select("doc_id", "t1", "t2", "t", tail.alias("tail")).where(F.size("tail") > 1)
+    rows = rows.select("doc_id", "t1", "t2", "t", "tail", F.flatten("tail").alias("w"), F.size(F.col("tail")[0]).alias("k"))
+    rows = rows.where(F.arrays_overlap(neighbour_pairs(F.slice("w", F.lit(1), F.col("k") + 1)), F.col("t.pairs")))
+    ends = F.aggregate("tail", F.array().cast("array<int>"), lambda a, x: F.concat(a, F.array(F.size(x) + F.coalesce(F.try_element_at(a, F.lit(-1)), F.lit(0)))))
+    # the first end is a single line
+    ends = F.filter(F.slice(ends, F.lit(2), F.size("tail")), lambda n: (n - 1 >= low_factor * F.col("t.size") - 1e-9) & (n - 1 <= F.col("t.most")))
+    rows = rows.select("doc_id", "t1", "t2", "t", "w", F.explode(ends).alias("n"))
+    rows = rows.select("doc_id", "t1", "t2", "t", F.array_distinct(neighbour_pairs(F.slice("w", F.lit(1), F.col("n")))).alias("pairs"))
+    dice = 2 * F.size(F.array_intersect("pairs", F.col("t.pairs"))) / (F.size("pairs") + F.col("t.size"))
+    return rows.select("doc_id", "t1", "t2", F.col("t.license_id").alias("license_id"), dice.alias("dice")).where(F.col("dice") >= min_dice)
+
+
+def scan(docs: DataFrame, min_dice: float = 0.8, templates: dict[str, str] | None = None, whole_texts: bool = True, windows: bool = True) -> DataFrame:
     """One row for each document and license that it carries.
 
-    Columns: doc_id, license_id, dice (the best unit's), n_units (units that match),
-    whole_text (whether the whole text is a match rather than a line of it).
+    Columns: doc_id, license_id, dice (the best unit's), n_units (units that match; windows
+    overlap and count as one), whole_text (whether the whole text is a match rather than a line of it).
     """
     known = template_pairs(docs.sparkSession, templates)
     src = only(docs, doc_id="bigint", text="string")
@@ -90,8 +130,12 @@ def scan(docs: DataFrame, min_dice: float = 0.8, templates: dict[str, str] | Non
     # rows that repeat would count their shared pairs again: pairs are counted as a set
     scored = shared.groupBy("doc_id", "t1", "t2", "unit", "size", "license_id", "t_size").agg(F.count_distinct("pair").alias("n"))
     scored = scored.withColumn("dice", 2 * F.col("n") / (F.col("size") + F.col("t_size"))).where(F.col("dice") >= min_dice)
+    scored = scored.select("doc_id", "t1", "t2", "license_id", "dice", "unit")
+    if windows:
+        scored = scored.unionAll(_wrapped(low, templates, min_dice).withColumn("unit", F.lit(None).cast("int")))
+    n = F.count("unit")
     return scored.groupBy("doc_id", "t1", "t2", "license_id").agg(
-        F.round(F.max("dice"), 6).alias("dice"),
-        F.count("*").alias("n_units"),
-        (F.min("unit") < 0).alias("whole_text"),
+        F.round(F.when(n > 0, F.max(F.when(F.col("unit").isNotNull(), F.col("dice")))).otherwise(F.max("dice")), 6).alias("dice"),
+        F.greatest(n, F.lit(1)).alias("n_units"),
+        F.coalesce(F.min("unit") < 0, F.lit(False)).alias("whole_text"),
     ).drop("t1", "t2")

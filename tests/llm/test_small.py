@@ -358,6 +358,23 @@ def test_licenses_size_bounds(spark):
     assert got[1, "MIT"]["dice"] == 1.0 and not got[1, "MIT"]["whole_text"] and (2, "MIT") in got and not any(d in (3, 4, 5) for d, _ in got)
 
 
+def test_licenses_find_wrapped_notices(spark):
+    rng = random.Random(6)
+    story = lambda n: [" ".join(rng.choice("alpha beta gamma delta of the and to".split()) for _ in range(9)) for _ in range(n)]
+    wrapped = {k: re.findall(r"\S.{0,60}(?:\s|$)", licenses.TEMPLATES[k]) for k in ("MIT-text", "Apache-2.0-header", "BSD-2-Clause-text", "ISC-text", "GPL-header", "CC0-1.0")}
+    rows = [(i, "\n".join([*story(60), "", *[f" * {x}" for x in part[:2]], "", *part[2:], *story(60)])) for i, part in enumerate(wrapped.values())]
+    rows += [(10, rows[0][1]), (10, rows[0][1]), (11, "\n".join(story(80))), (12, "\n".join([*story(9), *wrapped["MIT-text"][:3], *story(9)]))]
+    got = {(r["doc_id"], r["license_id"]): r for r in licenses.scan(make(spark, rows)).collect()}
+    # the first line of the long Apache notice is the short one
+    by_line = {(r["doc_id"], r["license_id"]): r for r in licenses.scan(make(spark, rows), windows=False).collect()}
+    assert set(by_line) == {(1, "Apache-2.0")} and got.pop((1, "Apache-2.0")) == by_line[1, "Apache-2.0"]
+    assert set(got) == {*enumerate(wrapped), (10, "MIT-text")}
+    assert all(r["dice"] == 1.0 and r["n_units"] == 1 and not r["whole_text"] for r in got.values())
+    # where a line matches, windows change nothing
+    line = [(1, "one two\nReleased under the MIT License.\nthree\nReleased under the MIT License."), (2, "Released under the\nMIT License.")]
+    assert order(licenses.scan(make(spark, line)).collect()) == order(licenses.scan(make(spark, line), windows=False).collect())
+
+
 @pytest.mark.parametrize("name", ["op2", "op3", "op4", "op5", "op6", "op7", "op8", "op9", "op10", "op1"])
 def test_empty_tables(spark, tmp_path, name):
     d = str(tmp_path)
