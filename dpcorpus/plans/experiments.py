@@ -1,6 +1,6 @@
 """The experiments: private vocabularies, three-stage training, model grids, sweeps, exposure.
 
-Model sizes and numbers of updates are parameters; the registered queries use small ones, so
+Model sizes and numbers of updates are parameters; the registered queries use small models, so
 they show plans and directions of effects rather than scores of large encoders.
 """
 
@@ -45,8 +45,9 @@ class Config:
     noise_multiplier: float | None = 2.72
     clip_norm: float = 0.5
     plan: ShardPlan = ShardPlan(4, 16, 2)
-    public_updates: int = 2
-    domain_updates: int = 2
+    #: Updates of a stage; None for as many as cover its examples once (in expectation, where private).
+    public_updates: int | None = None
+    domain_updates: int | None = None
     width: int = 8
     key: str = "experiment"
     use_domain: bool = True
@@ -86,7 +87,10 @@ class Trained:
     weights: np.ndarray
     epsilon_vocabulary: float
     epsilon_training: float
+    #: Mean over all masked places of the last stage.
     loss: float
+    #: (examples, updates) of each stage.
+    stages: tuple[tuple[int, int], ...] = ()
 
 
 def three_stage(spark: SparkSession, d: str, cfg: Config) -> Trained:
@@ -101,16 +105,21 @@ def three_stage(spark: SparkSession, d: str, cfg: Config) -> Trained:
     if cfg.use_domain:
         noise = None if cfg.noise_multiplier is None else Privacy(cfg.clip_norm, cfg.noise_multiplier, cfg.key)
         stages.append((dom, noise, cfg.domain_updates))
-    w, eps_t, loss = None, math.inf, math.nan
+    w, eps_t, loss, drawn = None, math.inf, math.nan, []
     for k, (examples, privacy, updates) in enumerate(stages):
         rows = masked(examples, vocab, cfg).cache()
         n = rows.count()
-        run = tr.fit(rows, model, tr.masked_examples, plan=cfg.plan, updates=updates, optimizer=AdamW(0.05, 0.0), privacy=privacy, n_examples=max(1, n), key=f"{cfg.key}{k}", start=w, delta=1e-5)
+        # bins deal out every row once an epoch; the accountant of private stages assumes Poisson draws
+        sampler, updates = "poisson" if privacy else "bins", math.ceil(n / cfg.plan.batch_size) if updates is None else updates
+        run = tr.fit(rows, model, tr.masked_examples, plan=cfg.plan, updates=updates, optimizer=AdamW(0.05, 0.0), privacy=privacy, n_examples=max(1, n), sampler=sampler, key=f"{cfg.key}{k}", start=w, delta=1e-5)
+        w = run.weights
+        if n and k == len(stages) - 1:
+            loss = tr.masked_loss(rows, model, w).first()["mean_loss"]
         rows.unpersist()
-        w, loss = run.weights, run.history[-1]["loss"] if run.history else loss
+        drawn.append((n, updates))
         if privacy:
             eps_t = run.epsilon
-    return Trained(model, vocab, w, eps_v, eps_t, loss)
+    return Trained(model, vocab, w, eps_v, eps_t, loss, tuple(drawn))
 
 
 #: The five models that are compared.

@@ -373,3 +373,15 @@ def test_three_stage_run_and_sweep(spark):
     small = replace(xp.MODELS[-1], public_updates=1, domain_updates=1)
     rows = xp.sweep(spark, "/root/testdata/sf0.001", "noise", [1.0, 4.0], small).orderBy("value").collect()
     assert 0 < rows[1]["epsilon"] < rows[0]["epsilon"] < math.inf
+
+
+def test_each_stage_covers_its_examples(spark, monkeypatch):
+    from dpcorpus.plans import experiments as xp
+
+    seen, whole = [], xp.tr.partial_sums
+    monkeypatch.setattr(xp.tr, "partial_sums", lambda rows, *a: seen.append((out := whole(rows, *a))[2]) or out)
+    t = xp.three_stage(spark, "/root/testdata/sf0.001", xp.MODELS[-1])
+    (n, u), (m, v) = t.stages
+    batch = xp.MODELS[-1].plan.batch_size
+    assert u == math.ceil(n / batch) > 2 and v == math.ceil(m / batch) > 2 and len(seen) == u + v
+    assert sum(seen[:u]) >= n and sum(seen[u:]) > 0.8 * m and 0 < t.loss < math.inf
