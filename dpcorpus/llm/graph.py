@@ -26,15 +26,20 @@ def _stars(edges: DataFrame) -> DataFrame:
 
 
 def components(edges: DataFrame, work: Scratch, name: str = "components", max_rounds: int = 60) -> DataFrame:
-    """(node, root) for each node of an edge (a, b); root is the component's least node."""
+    """(node, root) for each node of an edge (a, b); root is the component's least node.
+
+    Raises if the edges have not settled after ``max_rounds``, as roots would be wrong.
+    """
     now = edges.where(F.col("a") != F.col("b"))
     now = now.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()
     now = work.save(now, f"{name}-0")
     sums = lambda df: tuple(df.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
     before = sums(now)
-    for r in range(1, max_rounds + 1):
-        if not before[0]:
-            break
+    r = 0
+    while before[0]:
+        r += 1
+        if r > max_rounds:
+            raise RuntimeError(f"components have not settled after {max_rounds} rounds")
         now = work.save(_stars(now), f"{name}-{r}")
         work.drop(f"{name}-{r - 1}")
         after = sums(now)

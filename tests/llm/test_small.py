@@ -352,6 +352,16 @@ def test_host_rules_verdict_joins_back(spark):
     assert got[3001]["n_repeat_words"] == 160
 
 
+def test_components_settle_or_raise(spark):
+    from dpcorpus.llm import graph
+
+    chain = spark.createDataFrame([(i, i + 1) for i in range(40)], "a bigint, b bigint")
+    got = sorted(map(tuple, graph.components(chain, Scratch(spark, "chain")).collect()))
+    assert got == [(i, 0) for i in range(41)]
+    with pytest.raises(RuntimeError, match="have not settled after 2 rounds"):
+        graph.components(chain, Scratch(spark, "chain"), max_rounds=2)
+
+
 def test_licenses_size_bounds(spark):
     rows = [(1, "some intro line of words\nReleased under the MIT license\nand the end of it"), (2, "Released under the MIT License."), (3, None), (4, "released"), (5, "a b c d e f g Released under the MIT License.")]
     got = {(r["doc_id"], r["license_id"]): r for r in licenses.scan(make(spark, rows)).collect()}
