@@ -1,9 +1,11 @@
 """Line dedup with levelled sorted runs [native].
 
 A ``LineRuns`` store keeps the line keys seen so far as sorted Parquet runs in
-levels. Each batch is merge-anti-joined with the runs and adds a run of its own;
-when a level holds ``fanout`` runs they are merged into one run of the next level,
-so a key is rewritten a logarithmic number of times.
+levels. Each batch adds a run of its own; ``unseen`` and ``dedup_batch`` merge-anti-join it with the
+runs first, which keeps first sights. ``drop_common_lines``, and so the query and the pipeline,
+do without that join: a line goes in all documents once enough carry it, so each batch adds
+its counts as a run, and the runs are summed. When a level holds ``fanout`` runs they are
+merged into one run of the next level, so a key is rewritten a logarithmic number of times.
 
 A line's key is the line stripped of ASCII white space at both ends with A-Z
 lower-cased. It is carried as a pair of 64-bit hashes.
