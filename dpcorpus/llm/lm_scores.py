@@ -29,6 +29,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import partial
 
 import numpy as np
 import pyarrow as pa
@@ -36,7 +37,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from dpcorpus.llm.common import Scratch, only, pieces
-from dpcorpus.llm.textkernels import U64, combine, mix, pack_counts, pack_sorted, text_blocks, unique_counts, unpack_counts, unpack_sorted, word_hashes
+from dpcorpus.llm.textkernels import U64, Key, combine, mix, new_key, pack_counts, pack_sorted, text_blocks, unique_counts, unpack_counts, unpack_sorted, word_hashes
 
 END, PAD = (mix(np.array([x], U64))[0] for x in (101, 202))
 #: Words in a chunk; a longer text is a chunk by itself.
@@ -98,7 +99,7 @@ def _ranges(values: np.ndarray, parts: int, order: int) -> np.ndarray:
 STORE = "chunk bigint, doc_ids array<bigint>, sizes array<int>, train array<boolean>, n_words bigint, words binary, n_numbers bigint, numbers binary"
 
 
-def _store(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _store(batches: Iterator[pa.RecordBatch], key: Key) -> Iterator[pa.RecordBatch]:
     from pyspark import TaskContext
 
     chunk, held, size = TaskContext.get().partitionId() << 32, [], 0
@@ -113,7 +114,7 @@ def _store(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         ids, train = batch.column("doc_id").to_pylist(), batch.column("train").to_pylist()
         for a, b, data, offsets in text_blocks(batch.column("text")):
-            hashes, first = word_hashes(data, offsets)
+            hashes, first = word_hashes(data, offsets, key=key)
             held.append((hashes, np.diff(first), ids[a:b], train[a:b]))
             size += len(hashes) + b - a
             if size >= CHUNK_WORDS:
@@ -293,7 +294,7 @@ def score(docs: DataFrame, train, order: int = 3) -> DataFrame:
     spark = docs.sparkSession
     work = Scratch(spark, "lm-scores")
     rows = only(docs, doc_id="bigint", text="string").select("doc_id", "text", F.coalesce(train, F.lit(True)).alias("train"))
-    store = work.save(rows.mapInArrow(_store, STORE), "store")
+    store = work.save(rows.mapInArrow(partial(_store, key=new_key()), STORE), "store")
     asked = store.mapInArrow(_ask(order, pieces(spark)), "order_no int, part int, chunk bigint, m bigint, keys binary, counts binary")
     answers = asked.groupBy("order_no", "part").applyInArrow(_answer, "order_no int, part int, chunk bigint, m bigint, total bigint, counts binary")
     answers = work.save(answers, "answers")

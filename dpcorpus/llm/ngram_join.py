@@ -30,6 +30,7 @@ repeat; an empty table gives an empty result; other columns are ignored.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -38,10 +39,14 @@ from pyspark.sql import functions as F
 
 from dpcorpus.llm import graph
 from dpcorpus.llm.common import Scratch, only, pieces, row_hashes
-from dpcorpus.llm.textkernels import STEP, U64, combine, mix, pack_counts, pack_sorted, text_blocks, unique_counts, unpack_counts, unpack_sorted, word_hashes
-
-#: Bits of a fingerprint that counts are kept for, and of the filter of those seen twice.
-PRINT_BITS, SEEN_BITS = 40, 27
+from dpcorpus.llm.textkernels import STEP, U64, Key, combine, mix, new_key, pack_counts, pack_sorted, text_blocks, trim, unique_counts, unpack_counts, unpack_sorted, word_hashes
+
+#: Bits of a fingerprint beyond those that number all words, so that few meet by chance.
+SPARE_BITS = 10
+#: The filter of those seen twice has at most so many bits (32 MB); once it fills up, more shingles than need be are posted, at most a fifth of all.
+MOST_SEEN_BITS = 28
+#: Bytes of text whose fingerprints one range counts.
+RANGE_BYTES = 64 << 20
 #: Most frequent shingles that are broadcast with their counts (12 bytes each).
 MAX_FREQUENT = 1_000_000
 MIN_FREQUENT = 8
@@ -51,10 +56,10 @@ NEED_BITS = 26
 TREE_SETS = 512
 
 
-def shingle_sets(column: pa.Array, words: int) -> Iterator[tuple[int, np.ndarray]]:
+def shingle_sets(column: pa.Array, words: int, key: Key) -> Iterator[tuple[int, np.ndarray]]:
     """(row, ascending distinct shingle hashes) for each row of a string column."""
     for row, _, data, offsets in text_blocks(column):
-        hashes, first = word_hashes(data, offsets)
+        hashes, first = word_hashes(data, offsets, key=key)
         grams = combine(hashes, words)
         for i in range(len(offsets) - 1):
             a, b = first[i], first[i + 1]
@@ -79,15 +84,41 @@ def needed_prefix(n: int, percent: int) -> int:
     return n - -(-percent * n // 100) + 1
 
 
-def _measure(words: int, parts: int):
+@dataclass(frozen=True)
+class Plan:
+    """What all scans of one call share: shingle length, limit, hash key, and sizes that follow the input's bytes."""
+
+    words: int
+    percent: int
+    key: Key
+    #: Bits of a fingerprint; ranges that counts are dealt over; bits of the filter of those seen twice.
+    print_bits: int
+    parts: int
+    seen_bits: int
+
+    @classmethod
+    def of(cls, docs: DataFrame, words: int, percent: int) -> Plan:
+        size = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+        bits = max(16, (size // 4).bit_length())
+        return cls(words, percent, new_key(), min(64, bits + SPARE_BITS), max(pieces(docs.sparkSession), -(-size // RANGE_BYTES)), min(MOST_SEEN_BITS, bits + 1))
+
+    def sets(self, column: pa.Array) -> Iterator[tuple[int, np.ndarray]]:
+        return shingle_sets(column, self.words, self.key)
+
+    def prints(self, grams: np.ndarray) -> np.ndarray:
+        return grams >> U64(64 - self.print_bits)
+
+
+def _measure(plan: Plan):
     schema = "kind int, doc_id bigint, t1 bigint, sig bigint, n bigint, part int, m bigint, prints binary, counts binary"
     arrow = pa.schema(
         [("kind", pa.int32()), ("doc_id", pa.int64()), ("t1", pa.int64()), ("sig", pa.int64()), ("n", pa.int64()), ("part", pa.int32()), ("m", pa.int64()), ("prints", pa.binary()), ("counts", pa.binary())]
     )
+    bounds = np.array([((p << plan.print_bits) + plan.parts - 1) // plan.parts for p in range(plan.parts)], U64)
 
     def flush(held: list[np.ndarray]) -> pa.RecordBatch:
         values, counts = unique_counts(np.concatenate(held))
-        at = np.searchsorted(values, [((p << PRINT_BITS) + parts - 1) // parts for p in range(parts + 1)])
+        at = np.append(np.searchsorted(values, bounds), len(values))
         rows = [(p, b - a, pack_sorted(values[a:b]), pack_counts(counts[a:b])) for p, (a, b) in enumerate(zip(at[:-1], at[1:], strict=True)) if b > a]
         k = len(rows)
         cols = list(zip(*rows, strict=True)) if rows else [[], [], [], []]
@@ -98,48 +129,53 @@ def _measure(words: int, parts: int):
         held, size = [], 0
         for batch in batches:
             sigs, sizes = np.zeros(len(batch), np.int64), np.zeros(len(batch), np.int64)
-            for i, grams in shingle_sets(batch.column("text"), words):
+            for i, grams in plan.sets(batch.column("text")):
                 sigs[i], sizes[i] = signature(grams), len(grams)
-                held.append(grams >> U64(64 - PRINT_BITS))
+                held.append(plan.prints(grams))
                 size += len(grams)
-                if size > 3_000_000:
+                if size > 2_000_000:
                     yield flush(held)
                     held, size = [], 0
             k = len(batch)
             yield pa.RecordBatch.from_arrays([pa.array([0] * k, pa.int32()), batch.column("doc_id"), batch.column("t1"), pa.array(sigs), pa.array(sizes), pa.nulls(k, pa.int32()), pa.nulls(k, pa.int64()), pa.nulls(k, pa.binary()), pa.nulls(k, pa.binary())], schema=arrow)
         if held:
             yield flush(held)
+        trim()
 
     return run, schema
 
 
-def _merge_prints(table: pa.Table) -> pa.Table:
+def _merge_prints(plan: Plan):
     """Frequent fingerprints of one part, and the part's slice of the seen-twice filter."""
-    values, counts = unique_counts(
-        np.concatenate([unpack_sorted(x, n) for x, n in zip(table["prints"].to_pylist(), table["m"].to_pylist(), strict=True)]),
-        np.concatenate([unpack_counts(x, n) for x, n in zip(table["counts"].to_pylist(), table["m"].to_pylist(), strict=True)]),
-    )
-    often = counts >= MIN_FREQUENT
-    twice = (values[counts >= 2] >> U64(PRINT_BITS - SEEN_BITS)).astype(np.int64)
-    rows = {"print": values[often].view(np.int64), "count": counts[often], "byte": np.full(int(often.sum()), -1), "bits": [None] * int(often.sum())}
-    if len(twice):
-        low, high = twice[0] >> 3, twice[-1] >> 3
-        flags = np.zeros((high - low + 1) * 8, bool)
-        flags[twice - (low << 3)] = True
-        rows = {"print": np.append(rows["print"], 0), "count": np.append(rows["count"], 0), "byte": np.append(rows["byte"], low), "bits": [*rows["bits"], np.packbits(flags, bitorder="little").tobytes()]}
-    return pa.table({"print": pa.array(rows["print"], pa.int64()), "count": pa.array(rows["count"], pa.int64()), "byte": pa.array(rows["byte"], pa.int64()), "bits": pa.array(rows["bits"], pa.binary())})
+
+    def run(table: pa.Table) -> pa.Table:
+        values, counts = unique_counts(
+            np.concatenate([unpack_sorted(x, n) for x, n in zip(table["prints"].to_pylist(), table["m"].to_pylist(), strict=True)]),
+            np.concatenate([unpack_counts(x, n) for x, n in zip(table["counts"].to_pylist(), table["m"].to_pylist(), strict=True)]),
+        )
+        often = counts >= MIN_FREQUENT
+        twice = (values[counts >= 2] >> U64(plan.print_bits - plan.seen_bits)).astype(np.int64)
+        rows = {"print": values[often].view(np.int64), "count": counts[often], "byte": np.full(int(often.sum()), -1), "bits": [None] * int(often.sum())}
+        if len(twice):
+            low, high = twice[0] >> 3, twice[-1] >> 3
+            flags = np.zeros((high - low + 1) * 8, bool)
+            flags[twice - (low << 3)] = True
+            rows = {"print": np.append(rows["print"], 0), "count": np.append(rows["count"], 0), "byte": np.append(rows["byte"], low), "bits": [*rows["bits"], np.packbits(flags, bitorder="little").tobytes()]}
+        return pa.table({"print": pa.array(rows["print"], pa.int64()), "count": pa.array(rows["count"], pa.int64()), "byte": pa.array(rows["byte"], pa.int64()), "bits": pa.array(rows["bits"], pa.binary())})
+
+    return run
 
 
 class Rarity:
     """The global order: what is broadcast of the counts. Its size is bounded."""
 
-    def __init__(self, frequent: np.ndarray, counts: np.ndarray, seen: np.ndarray):
-        self.frequent, self.counts, self.seen = frequent, counts, seen
+    def __init__(self, plan: Plan, frequent: np.ndarray, counts: np.ndarray, seen: np.ndarray):
+        self.plan, self.frequent, self.counts, self.seen = plan, frequent, counts, seen
 
     def levels(self, grams: np.ndarray) -> np.ndarray:
         """0: in one text only, 1: in few, else the count."""
-        prints = grams >> U64(64 - PRINT_BITS)
-        at = (prints >> U64(PRINT_BITS - SEEN_BITS)).astype(np.int64)
+        prints = self.plan.prints(grams)
+        at = (prints >> U64(self.plan.print_bits - self.plan.seen_bits)).astype(np.int64)
         out = ((self.seen[at >> 3] >> (at & 7).astype(np.uint8)) & 1).astype(np.int64)
         if len(self.frequent) and (some := np.flatnonzero(out)).size:
             k = np.minimum(np.searchsorted(self.frequent, prints[some]), len(self.frequent) - 1)
@@ -148,68 +184,80 @@ class Rarity:
         return out
 
 
-def rarity(prints: DataFrame, work: Scratch) -> Rarity:
-    merged = prints.groupBy("part").applyInArrow(_merge_prints, "print bigint, count bigint, byte bigint, bits binary")
+def rarity(prints: DataFrame, plan: Plan, work: Scratch) -> Rarity:
+    merged = prints.repartition(plan.parts, "part").groupBy("part").applyInArrow(_merge_prints(plan), "print bigint, count bigint, byte bigint, bits binary")
     merged = work.save(merged, "rarity")
-    least, often = MIN_FREQUENT, merged.where("byte < 0")
+    often = merged.where("byte < 0")
     steps = [MIN_FREQUENT << i for i in range(40)]
     held = often.agg(*[F.count_if(F.col("count") >= s).alias(f"s{s}") for s in steps]).first()
     least = next(s for s in steps if held[f"s{s}"] <= MAX_FREQUENT)
     top = often.where(F.col("count") >= least).select("print", "count").toArrow()
-    order = np.argsort(values := top["print"].to_numpy())
-    seen = np.zeros((1 << (SEEN_BITS - 3)) + 8, np.uint8)
+    values = top["print"].to_numpy().astype(U64)
+    order = np.argsort(values)
+    seen = np.zeros((1 << (plan.seen_bits - 3)) + 8, np.uint8)
     for row in merged.where("byte >= 0").select("byte", "bits").toLocalIterator():
         x = np.frombuffer(row["bits"], np.uint8)
         seen[row["byte"] : row["byte"] + len(x)] |= x
     work.drop("rarity")
-    return Rarity(values[order].astype(U64), top["count"].to_numpy()[order], seen)
+    return Rarity(plan, values[order], top["count"].to_numpy()[order].astype(np.int64), seen)
+
+
+#: Signatures that a task remembers, so that copies in it are not sent again.
+REMEMBERED = 50_000
 
 
-def _postings(words: int, percent: int, shared):
+def _postings(shared):
     schema = "token bigint, sig bigint, n bigint, pos bigint"
     names = ["token", "sig", "n", "pos"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         order, done = shared.value, set()
         for batch in batches:
-            out = []
-            for _, grams in shingle_sets(batch.column("text"), words):
+            out, size = [], 0
+            for _, grams in order.plan.sets(batch.column("text")):
                 sig = signature(grams)
                 if not sig or sig in done:
                     continue
-                if len(done) < 200_000:
+                if len(done) < REMEMBERED:
                     done.add(sig)
                 levels = order.levels(grams)
-                prefix = np.argsort(levels, kind="stable")[: needed_prefix(len(grams), percent)]
+                prefix = np.argsort(levels, kind="stable")[: needed_prefix(len(grams), order.plan.percent)]
                 pos = np.flatnonzero(levels[prefix])
                 out.append((grams[prefix[pos]].view(np.int64), np.full(len(pos), sig), np.full(len(pos), len(grams)), pos))
+                size += len(pos)
+                if size > 100_000:
+                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in zip(*out, strict=True)], names)
+                    out, size = [], 0
             if out:
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in zip(*out, strict=True)], names)
+        trim()
 
     return run, schema
 
 
-def _needed_sets(words: int, shared, needed):
+def _needed_sets(shared, needed):
     """(sig, grams in the order frequent first) of the texts whose signature is asked for."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         order, bits, done = shared.value, needed.value, set()
         for batch in batches:
-            sigs, sets = [], []
-            for _, grams in shingle_sets(batch.column("text"), words):
+            sigs, sets, size = [], [], 0
+            for _, grams in order.plan.sets(batch.column("text")):
                 sig = signature(grams)
                 at = (sig & (2**64 - 1)) >> (64 - NEED_BITS)
                 if not sig or sig in done or not (int(bits[at >> 6]) >> (at & 63)) & 1:
                     continue
-                if len(done) < 200_000:
+                if len(done) < REMEMBERED:
                     done.add(sig)
                 sigs.append(sig)
                 sets.append(grams[np.argsort(-order.levels(grams), kind="stable")].tobytes())
-                if len(sigs) == 500:
+                size += len(sets[-1])
+                if size > 4 << 20:
                     yield pa.RecordBatch.from_arrays([pa.array(sigs, pa.int64()), pa.array(sets, pa.binary())], ["sig", "grams"])
-                    sigs, sets = [], []
+                    sigs, sets, size = [], [], 0
             if sigs:
                 yield pa.RecordBatch.from_arrays([pa.array(sigs, pa.int64()), pa.array(sets, pa.binary())], ["sig", "grams"])
+        trim()
 
     return run
 
@@ -287,7 +335,7 @@ def _verify(percent: int):
     return run
 
 
-def _links_of(pairs: DataFrame, docs: DataFrame, shared, words: int, percent: int, work: Scratch, name: str) -> DataFrame:
+def _links_of(pairs: DataFrame, docs: DataFrame, shared, percent: int, work: Scratch, name: str) -> DataFrame:
     """The pairs (a, b) that link; a is the leader whose candidates share a prefix tree."""
     spark = docs.sparkSession
     pairs = work.save(pairs, f"{name}-pairs")
@@ -298,7 +346,7 @@ def _links_of(pairs: DataFrame, docs: DataFrame, shared, words: int, percent: in
     bits[rows["word"].to_numpy()] = rows["bits"].to_numpy().view(U64)
     bits = spark.sparkContext.broadcast(bits)
 
-    sets = docs.select("text").mapInArrow(_needed_sets(words, shared, bits), "sig bigint, grams binary")
+    sets = docs.select("text").mapInArrow(_needed_sets(shared, bits), "sig bigint, grams binary")
     sets = work.save(sets.join(needed.distinct(), "sig", "left_semi").groupBy("sig").agg(F.first("grams").alias("grams")), f"{name}-sets")
     salts = pairs.groupBy("a").agg(F.ceil(F.count("*") / TREE_SETS).alias("salts"))
     dealt = pairs.join(salts, "a").select("a", F.pmod("b", "salts").alias("salt"), F.col("b").alias("sig"), F.lit(1).alias("kind"))
@@ -308,6 +356,7 @@ def _links_of(pairs: DataFrame, docs: DataFrame, shared, words: int, percent: in
     links = rows.select("a", "salt", "kind", "sig", "grams").mapInArrow(_verify(percent), "a bigint, b bigint")
     links = work.save(links, f"{name}-links")
     work.drop(f"{name}-sets")
+    bits.destroy()
     return links
 
 
@@ -321,19 +370,20 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
     work = Scratch(spark, "ngram-join")
     docs = only(docs, doc_id="bigint", text="string")
     docs = docs.withColumn("t1", row_hashes(F.col("doc_id"), F.col("text"))["t1"])
-    run, schema = _measure(words, pieces(spark))
+    plan = Plan.of(docs, words, percent)
+    run, schema = _measure(plan)
     scanned = work.save(docs.mapInArrow(run, schema), "scanned", ["kind"])
     members = scanned.where("kind = 0").select("doc_id", "t1", "sig", "n")
-    shared = spark.sparkContext.broadcast(rarity(scanned.where("kind = 1").select("part", "m", "prints", "counts"), work))
+    shared = spark.sparkContext.broadcast(rarity(scanned.where("kind = 1").select("part", "m", "prints", "counts"), plan, work))
 
-    run, schema = _postings(words, percent, shared)
+    run, schema = _postings(shared)
     postings = work.save(docs.select("text").mapInArrow(run, schema).distinct(), "postings")
     leaders = postings.groupBy("token").agg(F.min(F.struct("pos", "sig", "n")).alias("lead"), F.count("*").alias("k")).where("k > 1")
     met = postings.join(leaders, "token")
     similar = lambda x, y: 100 * F.least(x, y) >= percent * F.greatest(x, y)
     stars = met.where((F.col("sig") != F.col("lead.sig")) & similar(F.col("n"), F.col("lead.n")))
     stars = stars.select(F.col("lead.sig").alias("a"), F.col("sig").alias("b")).distinct()
-    links = _links_of(stars, docs, shared, words, percent, work, "star")
+    links = _links_of(stars, docs, shared, percent, work, "star")
     roots = work.save(graph.components(links, work, "first"), "first-roots")
 
     # texts that a shingle still joins across components
@@ -351,7 +401,8 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
     rest = rest.select(F.col("x.sig").alias("a"), F.col("y.sig").alias("b")).distinct()
     tried = stars_of(work, "star")
     rest = rest.join(tried, ["a", "b"], "left_anti")
-    more = _links_of(rest, docs, shared, words, percent, work, "rest")
+    more = _links_of(rest, docs, shared, percent, work, "rest")
+    shared.destroy()
     edges = roots.select(F.col("node").alias("a"), F.col("root").alias("b")).unionAll(more)
     roots = graph.components(edges, work, "last")
 

@@ -29,6 +29,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from dpcorpus.llm.common import Scratch, only, pieces
+from dpcorpus.llm.textkernels import trim
 from dpcorpus.llm.tokens import encoded_blocks
 
 PIECES = "uid bigint, doc_id bigint, piece int, start bigint, length bigint, ids_crc32 bigint"
@@ -51,16 +52,18 @@ def _cut(tokenizer: str, end_id: int | None, capacity: int):
 
         uid = TaskContext.get().partitionId() << 40
         for batch in batches:
-            doc_ids, rows = batch.column("doc_id").to_pylist(), []
+            doc_ids = batch.column("doc_id")
             for a, ids, sizes in encoded_blocks(tokenizer, batch.column("text")):
+                rows = []
                 to = np.cumsum(sizes)
-                for i, (x, y) in enumerate(zip(to - sizes, to, strict=True)):
-                    whole = np.concatenate([ids[x:y], end]).astype("<u4")
+                for i, (x, y) in enumerate(zip((to - sizes).tolist(), to.tolist(), strict=True)):
+                    whole = np.concatenate([ids[x:y], end]).astype("<u4", copy=False)
                     for k, (s, n) in enumerate(cuts(len(whole), capacity)):
-                        rows.append((uid, doc_ids[a + i], k, s, n, zlib.crc32(whole[s : s + n].tobytes())))
+                        rows.append((uid, doc_ids[a + i].as_py(), k, s, n, zlib.crc32(whole[s : s + n])))
                         uid += 1
-            if rows:
+                # a block at a time: what waits here is bounded by its bytes, not by rows
                 yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True), schema, strict=True)], schema=schema)
+        trim()
 
     return run
 

@@ -34,29 +34,51 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from dpcorpus.llm.common import Scratch, only, pieces, row_hashes
-from dpcorpus.llm.textkernels import BYTE_VALUES, U64, blocks, buffers, mix, pack_sorted, powers, unpack_sorted
+from dpcorpus.llm.textkernels import Key, U64, blocks, buffers, lanes, mix, new_key, pack_sorted, trim, unpack_sorted
 
 #: Bytes in an anchor's gram.
 GRAM = 128
 #: Bytes of a long text that are scanned at once; a multiple of no importance.
 STRIDE = 1 << 20
 INDEX_BITS = 21
+#: Window hashes that one range holds at most, in the mean, when chunks are compared.
+PART_WINDOWS = 4_000_000
 #: Contexts of one anchor that meet in one suffix order.
 CHUNK_CONTEXTS = 2048
 
 
-def _prefix_sums(data: np.ndarray) -> np.ndarray:
-    sums = np.zeros(len(data) + 1, U64)
-    np.cumsum(BYTE_VALUES[data] * powers(len(data))[0][: len(data)], out=sums[1:])
-    return sums
-
-
-def _hash(sums: np.ndarray, a: np.ndarray, b: np.ndarray) -> np.ndarray:
-    """Hashes of the strings from a to b (arrays of positions)."""
-    return mix((sums[b] - sums[a]) * powers(len(sums))[1][a] + (b - a).astype(U64))
+class Doubled:
+    """Hashes of the strings of 8, 16, 32 ... bytes from each place on, each mixed from two of half its length.
 
+    A string of any length is named by the two longest ones that cover it and by its length. The mix is no
+    polynomial and is keyed, so texts cannot be written that collide by their structure.
+    """
 
-def anchors(data: np.ndarray, ends: np.ndarray, length: int, gram: int = GRAM) -> tuple[np.ndarray, ...]:
+    def __init__(self, data: np.ndarray, longest: int, key: Key):
+        self.odd = U64(key[0] | 1), U64(key[1] | 1)
+        self.levels = [mix(lanes(data)[: max(0, len(data) - 7)] ^ U64(key[0]))]
+        while 16 << len(self.levels) - 1 <= longest:
+            half, d = self.levels[-1], 8 << len(self.levels) - 1
+            self.levels.append(self._join(half[: max(0, len(half) - d)], half[d:]))
+
+    def _join(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        x = a * self.odd[0]
+        x ^= x >> U64(32)
+        x += b * self.odd[1]
+        return mix(x)
+
+    def of(self, a: np.ndarray, sizes: np.ndarray | int) -> np.ndarray:
+        """Hashes of the strings that start at ``a``; sizes are 8 at least."""
+        sizes = np.broadcast_to(np.asarray(sizes, np.int64), a.shape)
+        out, level = np.zeros(len(a), U64), np.log2(np.maximum(sizes, 1)).astype(np.int64) - 3
+        for k in np.unique(level).tolist():
+            some = np.flatnonzero(level == k) if level.min(initial=k) != level.max(initial=k) else slice(None)
+            at, n = a[some], sizes[some]
+            out[some] = self._join(self.levels[k][at], self.levels[k][at + n - (8 << k)] ^ mix(n.astype(U64)))
+        return out
+
+
+def anchors(data: np.ndarray, ends: np.ndarray, length: int, key: Key, gram: int = GRAM) -> tuple[np.ndarray, ...]:
     """(first start, last start, anchor hash, context hash) for each run of windows.
 
     ``data`` holds whole texts one after the other, ``ends`` the end of each.
@@ -64,9 +86,9 @@ def anchors(data: np.ndarray, ends: np.ndarray, length: int, gram: int = GRAM) -
     n, width = len(data), length - gram + 1
     if n < length:
         return (np.zeros(0, np.int64),) * 2 + (np.zeros(0, np.int64),) * 2
-    sums = _prefix_sums(data)
+    hashed = Doubled(data, length + width, key)
     at = np.arange(n - gram + 1)
-    keys = _hash(sums, at, at + gram)
+    keys = hashed.of(at, gram)
     keys = (keys >> U64(INDEX_BITS) << U64(INDEX_BITS)) | (U64((1 << INDEX_BITS) - 1) - at.astype(U64))
     least, reach = keys, 1
     while reach * 2 <= width:
@@ -94,18 +116,18 @@ def anchors(data: np.ndarray, ends: np.ndarray, length: int, gram: int = GRAM) -
         (right, np.maximum(low, cut), high, p, p + length - reach),
     ):
         a, b, x, y = a[some], b[some], x[some], y[some]
-        parts.append((a, b, _hash(sums, x, y), _hash(sums, a, b + length)))
+        parts.append((a, b, hashed.of(x, y - x), hashed.of(a, b - a + length)))
     return tuple(np.concatenate(x).view(np.int64) if x[0].dtype == U64 else np.concatenate(x) for x in zip(*parts, strict=True))
 
 
-def scan_windows(data: np.ndarray, offsets: np.ndarray, length: int) -> Iterator[tuple[np.ndarray, ...]]:
+def scan_windows(data: np.ndarray, offsets: np.ndarray, length: int, key: Key) -> Iterator[tuple[np.ndarray, ...]]:
     """(row, first start in the row, last start, anchor, context) for all rows, block by block."""
     for a, b in blocks(offsets, STRIDE):
         low, high = int(offsets[a]), int(offsets[b])
         for base in range(low, max(high - length + 1, low + 1), STRIDE):
             top = min(high, base + STRIDE + length - 1)
             ends = np.minimum(offsets[a + 1 : b + 1], top) - base
-            s, e, anchor, context = anchors(data[base:top], ends[ends > 0] if b == a + 1 else ends, length)
+            s, e, anchor, context = anchors(data[base:top], ends[ends > 0] if b == a + 1 else ends, length, key)
             if len(s):
                 row = np.searchsorted(offsets, s + base, "right") - 1
                 yield row, s + base - offsets[row], e + base - offsets[row], anchor, context
@@ -221,13 +243,14 @@ RUNS = "anchor bigint, context bigint, low int, high int"
 RUN_SCHEMA = pa.schema([("anchor", pa.int64()), ("context", pa.int64()), ("low", pa.int32()), ("high", pa.int32())])
 
 
-def _scan(length: int):
+def _scan(length: int, key: Key):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             data, offsets = buffers(batch.column("text"))
             t1, ids = batch.column("t1").to_numpy(), batch.column("doc_id")
-            for row, a, b, anchor, context in scan_windows(data, offsets, length):
+            for row, a, b, anchor, context in scan_windows(data, offsets, length, key):
                 yield pa.RecordBatch.from_arrays([ids.take(pa.array(row)), pa.array(t1[row]), pa.array(a.astype(np.int32)), pa.array((b - a + 1).astype(np.int32)), pa.array(anchor), pa.array(context)], ["doc_id", "t1", "first", "n", "anchor", "context"])
+        trim()
 
     return run
 
@@ -289,16 +312,15 @@ def _in_suffix_order(length: int, keep_first: bool, batch_bytes: int = 1 << 20):
     return run
 
 
-def _window_hashes(body: bytes, n: int, length: int) -> np.ndarray:
-    sums, at = _prefix_sums(np.frombuffer(body, np.uint8)), np.arange(n)
-    return _hash(sums, at, at + length)
+def _window_hashes(body: bytes, n: int, length: int, key: Key) -> np.ndarray:
+    return Doubled(np.frombuffer(body, np.uint8), length, key).of(np.arange(n), length)
 
 
-def _chunk_hashes(length: int, parts: int):
+def _chunk_hashes(length: int, parts: int, key: Key):
     """Distinct window hashes of each chunk, as sorted runs dealt by the hash's range."""
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for (anchor, chunk), rows in _groups(batches):
-            values = np.unique(np.concatenate([_window_hashes(r[5], r[3], length) for r in rows]))
+            values = np.unique(np.concatenate([_window_hashes(r[5], r[3], length, key) for r in rows]))
             at = np.searchsorted(values >> U64(32), [((p << 32) + parts - 1) // parts for p in range(parts + 1)])
             out = [(p, anchor, chunk, b - a, pack_sorted(values[a:b])) for p, (a, b) in enumerate(zip(at[:-1], at[1:], strict=True)) if b > a]
             types = (pa.int32(), pa.int64(), pa.int32(), pa.int64(), pa.binary())
@@ -335,13 +357,13 @@ def _across_chunks(keep_first: bool):
     return run
 
 
-def _match_chunks(length: int):
+def _match_chunks(length: int, key: Key):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             out = []
             for anchor, context, n, body, runs in zip(*[batch.column(c).to_pylist() for c in ("anchor", "context", "n", "body", "runs")], strict=True):
                 known = np.concatenate([unpack_sorted(r["run"], r["m"]) for r in runs])
-                out += [(anchor, context, a, b) for a, b in _runs(np.isin(_window_hashes(body, n, length), known))]
+                out += [(anchor, context, a, b) for a, b in _runs(np.isin(_window_hashes(body, n, length, key), known))]
             yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*out, strict=True) if out else [[]] * 4, RUN_SCHEMA, strict=True)], schema=RUN_SCHEMA)
 
     return run
@@ -350,15 +372,17 @@ def _match_chunks(length: int):
 def repeated_spans(docs: DataFrame, length: int = 400, keep_first: bool = True, work: Scratch | None = None) -> DataFrame:
     """t1 (hash of doc_id and text) and its removed byte spans (a, b), sorted; they may overlap."""
     spark = docs.sparkSession
-    work = work or Scratch(spark, "suffix-dedup")
+    work, key = work or Scratch(spark, "suffix-dedup"), new_key()
     rows = only(docs, doc_id="bigint", text="string")
     rows = rows.select("doc_id", "text", row_hashes(F.col("doc_id"), F.col("text"))["t1"].alias("t1"))
-    found = work.save(rows.mapInArrow(_scan(length), "doc_id bigint, t1 bigint, first int, n int, anchor bigint, context bigint"), "anchors")
+    found = work.save(rows.mapInArrow(_scan(length, key), "doc_id bigint, t1 bigint, first int, n int, anchor bigint, context bigint"), "anchors")
     contexts = found.groupBy("anchor", "context").agg(F.count("*").alias("copies"), F.min(F.struct("doc_id", "t1", "first", "n")).alias("one"))
     contexts = work.save(contexts, "contexts")
-    shared = contexts.groupBy("anchor").agg(F.count("*").alias("kinds"), F.min("one.doc_id").alias("low"), F.max("one.doc_id").alias("high")).where("kinds > 1")
+    shared = contexts.groupBy("anchor").agg(F.count("*").alias("kinds"), F.min("one.doc_id").alias("low"), F.max("one.doc_id").alias("high"), F.max("one.first").alias("last")).where("kinds > 1")
     chunks = F.ceil(F.col("kinds") / CHUNK_CONTEXTS).cast("int")
     share = (F.coalesce("one.doc_id", "low", F.lit(0)) - F.coalesce("low", F.lit(0))) / (F.coalesce(F.col("high") - F.col("low"), F.lit(0)) + 1)
+    # where all lie in one document, by their place in it; else those of one document stay together
+    share = F.when(F.col("low") == F.col("high"), F.col("one.first") / (F.col("last") + 1)).otherwise(share)
     wanted = contexts.join(shared, "anchor").withColumn("chunks", chunks).withColumn("chunk", F.floor(share * F.col("chunks")).cast("int"))
     wanted = wanted.groupBy(F.col("one.t1").alias("t1")).agg(
         F.collect_list(F.struct("anchor", "chunk", "chunks", "context", "one")).alias("wanted")
@@ -368,12 +392,14 @@ def repeated_spans(docs: DataFrame, length: int = 400, keep_first: bool = True,
     dealt = bodies.repartition(pieces(spark), "anchor", "chunk").sortWithinPartitions("anchor", "chunk", "context")
     runs = dealt.mapInArrow(_in_suffix_order(length, keep_first), RUNS)
     many = bodies.where("chunks > 1")
-    if many.limit(1).count():
+    windows = many.agg(F.sum("n")).first()[0]
+    if windows:
+        parts = max(pieces(spark), -(-windows // PART_WINDOWS))
         hashes = many.repartition(pieces(spark), "anchor", "chunk").sortWithinPartitions("anchor", "chunk", "context")
-        hashes = hashes.mapInArrow(_chunk_hashes(length, pieces(spark)), "part int, anchor bigint, chunk int, m bigint, run binary")
-        across = hashes.groupBy("part").applyInArrow(_across_chunks(keep_first), "anchor bigint, chunk int, m bigint, run binary")
+        hashes = hashes.mapInArrow(_chunk_hashes(length, parts, key), "part int, anchor bigint, chunk int, m bigint, run binary")
+        across = hashes.repartition(parts, "part").groupBy("part").applyInArrow(_across_chunks(keep_first), "anchor bigint, chunk int, m bigint, run binary")
         across = across.groupBy("anchor", "chunk").agg(F.collect_list(F.struct("m", "run")).alias("runs"))
-        runs = runs.unionAll(many.join(across, ["anchor", "chunk"]).mapInArrow(_match_chunks(length), RUNS))
+        runs = runs.unionAll(many.join(across, ["anchor", "chunk"]).mapInArrow(_match_chunks(length, key), RUNS))
     runs = work.save(runs, "runs")
 
     # a context's runs hold for all its copies; copies but the first (all, if none is kept) go whole

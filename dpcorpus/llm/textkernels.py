@@ -1,39 +1,115 @@
 """Vectorised kernels over UTF-8 text in Arrow buffers: words, hashes, sorted-set codecs.
 
-All hashes are functions of content alone, so every executor and every retry agrees.
+Words are hashed by SipHash (one round a lane of eight bytes, three at the end), so texts cannot be
+written that collide by their structure, as they can for polynomial hashes modulo 2**64. A hash is a
+function of content and key: the key is part of what a job sends out, so every executor and every
+retry agrees.
 """
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+import hashlib
+import secrets
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 
 U64 = np.uint64
-_RNG = np.random.Generator(np.random.PCG64(20240229))
-#: A random value for each byte and an odd base: a polynomial hash modulo 2**64.
-BYTE_VALUES = _RNG.integers(1, 2**63, 256, dtype=np.uint64)
-BASE = U64(0x9E3779B97F4A7C15)
-BASE_INVERSE = U64(pow(0x9E3779B97F4A7C15, -1, 2**64))
 STEP = U64(0xD1342543DE82EF95)
 BLANK = np.zeros(256, bool)
 BLANK[[0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D]] = True
 LOWERED = np.arange(256, dtype=np.uint8)
 LOWERED[65:91] += 32
-
-_powers: dict[str, np.ndarray] = {}
-
-
-def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    """BASE**i and BASE**-i for i up to n; kept, and grown when a longer text comes."""
-    if len(_powers.get("up", ())) <= n:
-        size = max(n + 1, 1 << 21)
-        for name, base in (("up", BASE), ("down", BASE_INVERSE)):
-            x = np.full(size, base, U64)
-            x[0] = 1
-            _powers[name] = np.multiply.accumulate(x)
-    return _powers["up"], _powers["down"]
+Key = tuple[int, int]
+#: For hashes that never leave a task, and for tests.
+FIXED_KEY: Key = (0x243F6A8885A308D3, 0x13198A2E03707344)
+#: Fixed values of SipHash: the four words that the key is mixed with.
+SIP_START = (0x736F6D6570736575, 0x646F72616E646F6D, 0x6C7967656E657261, 0x7465646279746573)
+#: Keeps the first n bytes of a little-endian lane.
+LANE_MASK = np.array([(1 << 8 * n) - 1 for n in range(9)], U64)
+#: Longer strings are hashed one by one by a library.
+LANE_BYTES = 64
+#: Strings hashed at once, so that their state stays in the cache.
+SLICE = 1 << 14
+#: Bytes of text that are hashed at once.
+STRIDE = 1 << 21
+
+
+def new_key() -> Key:
+    return secrets.randbits(64), secrets.randbits(64)
+
+
+def lanes(data: np.ndarray) -> np.ndarray:
+    """The eight bytes from each place on, and from the end, as a little-endian number; zeros follow the data."""
+    wide = np.zeros(len(data) + 8, np.uint8)
+    wide[: len(data)] = data
+    return np.ndarray(len(data) + 1, "<u8", wide, strides=(1,))
+
+
+def _sip_round(v: list[np.ndarray]) -> None:
+    def turned(x: np.ndarray, n: int) -> np.ndarray:
+        return (x << U64(n)) | (x >> U64(64 - n))
+
+    v[0] = v[0] + v[1]
+    v[2] = v[2] + v[3]
+    v[1] = turned(v[1], 13) ^ v[0]
+    v[3] = turned(v[3], 16) ^ v[2]
+    v[0] = turned(v[0], 32) + v[3]
+    v[2] = v[2] + v[1]
+    v[1] = turned(v[1], 17) ^ v[2]
+    v[3] = turned(v[3], 21) ^ v[0]
+    v[2] = turned(v[2], 32)
+
+
+def _sip(view: np.ndarray, starts: np.ndarray, sizes: np.ndarray, key: Key) -> np.ndarray:
+    state = [np.full(len(starts), x ^ key[i & 1], U64) for i, x in enumerate(SIP_START)]
+    count, at, size, v = sizes // 8 + 1, starts, sizes, state
+    rows = np.arange(len(starts))
+    for j in range(int(count.max())):
+        if j:
+            rows = np.flatnonzero(count > j)
+            at, size, v = starts[rows] + 8 * j, sizes[rows], [x[rows] for x in state]
+        lane = view[at] & LANE_MASK[np.clip(size - 8 * j, 0, 8)]
+        lane[size < 8 * j + 8] |= (size[size < 8 * j + 8].astype(U64) & U64(255)) << U64(56)
+        v[3] = v[3] ^ lane
+        _sip_round(v)
+        v[0] = v[0] ^ lane
+        if j:
+            for x, new in zip(state, v, strict=True):
+                x[rows] = new
+        else:
+            state = v
+    state[2] = state[2] ^ U64(255)
+    for _ in range(3):
+        _sip_round(state)
+    return state[0] ^ state[1] ^ state[2] ^ state[3]
+
+
+def span_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, key: Key = FIXED_KEY) -> np.ndarray:
+    """64-bit hash of each string of bytes from a start to its end."""
+    out, sizes, view = np.zeros(len(starts), U64), ends - starts, lanes(data)
+    for a in range(0, len(starts), SLICE):
+        out[a : a + SLICE] = _sip(view, starts[a : a + SLICE], np.minimum(sizes[a : a + SLICE], LANE_BYTES), key)
+    secret = b"".join(k.to_bytes(8, "little") for k in key)
+    for i in np.flatnonzero(sizes > LANE_BYTES).tolist():
+        out[i] = int.from_bytes(hashlib.blake2b(data[starts[i] : ends[i]].tobytes(), digest_size=8, key=secret).digest(), "little")
+    return out
+
+
+def same_spans(data: np.ndarray, a: np.ndarray, sizes: np.ndarray, other: np.ndarray, b: np.ndarray, other_sizes: np.ndarray) -> bool:
+    """Whether each string of ``data`` equals its partner in ``other``, byte by byte."""
+    if not np.array_equal(sizes, other_sizes):
+        return False
+    x, y, rows = lanes(data), lanes(other), np.arange(len(a))
+    for j in range(0, min(int(sizes.max(initial=0)), LANE_BYTES), 8):
+        if j:
+            rows = np.flatnonzero(sizes > j)
+        if (((x[a[rows] + j] ^ y[b[rows] + j]) & LANE_MASK[np.minimum(sizes[rows] - j, 8)]) != 0).any():
+            return False
+    return all(np.array_equal(data[a[i] : a[i] + sizes[i]], other[b[i] : b[i] + sizes[i]]) for i in np.flatnonzero(sizes > LANE_BYTES).tolist())
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -46,6 +122,13 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x
 
 
+def trim() -> None:
+    """Hands memory that is free back to the system at a task's end, as workers live on between stages."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # only some C libraries have it
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def buffers(column: pa.Array | pa.ChunkedArray) -> tuple[np.ndarray, np.ndarray]:
     """Bytes and offsets of a string column; nulls are empty."""
     if isinstance(column, pa.ChunkedArray):
@@ -84,15 +167,32 @@ def word_spans(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.nd
     return starts, ends, np.searchsorted(starts, offsets)
 
 
-def word_hashes(data: np.ndarray, offsets: np.ndarray, lower: bool = True) -> tuple[np.ndarray, np.ndarray]:
-    """64-bit hash of each word and each row's first word."""
-    if lower:
-        data = LOWERED[data]
-    starts, ends, first = word_spans(data, offsets)
-    up, down = powers(len(data))
-    sums = np.zeros(len(data) + 1, U64)
-    np.cumsum(BYTE_VALUES[data] * up[: len(data)], out=sums[1:])
-    return mix((sums[ends] - sums[starts]) * down[starts] + (ends - starts).astype(U64) * STEP), first
+def word_strides(data: np.ndarray, limit: int = STRIDE) -> Iterator[tuple[int, int]]:
+    """Ranges of about ``limit`` bytes that no word crosses; only a longer word makes one longer."""
+    a, n = 0, len(data)
+    while a < n:
+        b = min(n, a + limit)
+        if b < n:
+            gaps = np.flatnonzero(BLANK[data[a + 1 : b + 1]])
+            if len(gaps):
+                b = a + 1 + int(gaps[-1])
+            else:
+                while b < n and not len(gaps := np.flatnonzero(BLANK[data[b : b + limit]])):
+                    b = min(n, b + limit)
+                b = b + int(gaps[0]) if b < n else n
+        yield a, b
+        a = b
+
+
+def word_hashes(data: np.ndarray, offsets: np.ndarray, lower: bool = True, key: Key = FIXED_KEY) -> tuple[np.ndarray, np.ndarray]:
+    """64-bit hash of each word and each row's first word; long texts are worked off in strides."""
+    found, first = [], np.zeros(len(offsets), np.int64)
+    for a, b in word_strides(data):
+        part = LOWERED[data[a:b]] if lower else data[a:b]
+        starts, ends, _ = word_spans(part, np.clip(offsets - a, 0, b - a))
+        found.append(span_hashes(part, starts, ends, key))
+        first += np.searchsorted(starts + a, offsets)
+    return np.concatenate(found) if found else np.zeros(0, U64), first
 
 
 def combine(hashes: np.ndarray, k: int) -> np.ndarray:

@@ -16,12 +16,18 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 
-from dpcorpus.llm.textkernels import BLANK, BYTE_VALUES, U64, mix, powers, text_blocks, word_spans
+from dpcorpus.llm.textkernels import BLANK, U64, new_key, same_spans, span_hashes, text_blocks, word_spans
 
-#: Units whose ids a worker keeps, about 32 bytes each; further ones are encoded when met.
-CACHED_UNITS = 2_000_000
+#: Units whose ids a worker keeps, about 50 bytes each; further ones are encoded when met.
+CACHED_UNITS = 800_000
 #: New units that are looked up apart before they join the sorted main table.
-RECENT_UNITS = 150_000
+RECENT_UNITS = 50_000
+#: Longer units are not kept.
+CACHED_BYTES = 64
+#: Bytes of text that are encoded at once; a longer text is cut between words.
+STRIDE = 1 << 20
+#: Units or texts that the library is given at once.
+DIRECT = 4096
 #: White space beyond ASCII: where it occurs, a text is encoded whole.
 WIDE_BLANKS = [0x85, 0xA0, 0x1680, *range(0x2000, 0x200B), 0x2028, 0x2029, 0x202F, 0x205F, 0x3000]
 _encoders: dict[str, Encoder] = {}
@@ -60,11 +66,26 @@ def byte_units(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.nd
     return starts, np.append(starts[1:], n)
 
 
+class Arena:
+    """Values of strings, one after the other in one array that grows by half."""
+
+    def __init__(self, dtype):
+        self.flat, self.size = np.zeros(1 << 16, dtype), 0
+
+    def add(self, values: np.ndarray) -> int:
+        """Where the values start."""
+        if self.size + len(values) > len(self.flat):
+            self.flat = np.concatenate([self.flat[: self.size], np.zeros(max(len(values), self.size // 2), self.flat.dtype)])
+        self.flat[self.size : self.size + len(values)] = values
+        self.size += len(values)
+        return self.size - len(values)
+
+
 class Units:
-    """Sorted hashes with the place and number of each unit's ids."""
+    """Sorted hashes; for each unit the place of its ids and of its bytes, and how many there are."""
 
     def __init__(self):
-        self.hashes, self.start, self.length = np.zeros(0, U64), np.zeros(0, np.int64), np.zeros(0, np.int64)
+        self.hashes, self.about = np.zeros(0, U64), np.zeros((0, 4), np.int32)
 
     def find(self, hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         if not len(self.hashes):
@@ -72,14 +93,17 @@ class Units:
         at = np.minimum(np.searchsorted(self.hashes, hashes), len(self.hashes) - 1)
         return at, self.hashes[at] == hashes
 
-    def add(self, hashes: np.ndarray, start: np.ndarray, length: np.ndarray) -> None:
-        hashes = np.concatenate([self.hashes, hashes])
-        order = np.argsort(hashes)
-        self.hashes, self.start, self.length = hashes[order], np.concatenate([self.start, start])[order], np.concatenate([self.length, length])[order]
+    def add(self, hashes: np.ndarray, about: np.ndarray) -> None:
+        at = np.searchsorted(self.hashes, hashes)
+        self.hashes, self.about = np.insert(self.hashes, at, hashes), np.insert(self.about, at, about, axis=0)
 
 
 class Encoder:
-    """Encodes blocks of texts to one array of ids and the number of ids of each text."""
+    """Encodes blocks of texts to one array of ids and the number of ids of each text.
+
+    Hashes only find units: a unit's ids are used after its bytes have been compared, and a
+    block in which two units share a hash is left to the library.
+    """
 
     def __init__(self, path: str):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
@@ -91,54 +115,83 @@ class Encoder:
         self.kind = _kind(description)
         # strings at which units would not stand apart
         self.whole = [chr(x).encode() for x in WIDE_BLANKS] + [x["content"].encode() for x in description["added_tokens"]]
-        self.vocabulary = self.library.get_vocab_size()
-        self.flat, self.size = np.zeros(1 << 16, np.uint32), 0
+        self.vocabulary, self.key = self.library.get_vocab_size(), new_key()
+        self.ids, self.bytes = Arena(np.uint32), Arena(np.uint8)
         self.main, self.recent = Units(), Units()
 
     def direct(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        found = [x.ids for x in self.library.encode_batch_fast(texts, add_special_tokens=False)]
-        sizes = np.fromiter(map(len, found), np.int64, len(found))
-        return np.fromiter((i for x in found for i in x), np.uint32, int(sizes.sum())), sizes
-
-    def _keep(self, hashes: np.ndarray, ids: np.ndarray, sizes: np.ndarray) -> np.ndarray:
-        """Ids' places in ``flat``; remembered while there is room."""
-        full = len(self.main.hashes) + len(self.recent.hashes) + len(hashes) > CACHED_UNITS
-        if self.size + len(ids) > len(self.flat):
-            self.flat = np.concatenate([self.flat, np.zeros(max(len(ids), len(self.flat) // 2), np.uint32)])
-        self.flat[self.size : self.size + len(ids)] = ids
-        start = self.size + np.cumsum(sizes) - sizes
-        if not full:
-            self.size += len(ids)
-            self.recent.add(hashes, start, sizes)
-            if len(self.recent.hashes) > RECENT_UNITS:
-                self.main.add(self.recent.hashes, self.recent.start, self.recent.length)
-                self.recent = Units()
-        return start
+        ids, sizes = [], []
+        for a in range(0, len(texts), DIRECT):
+            found = [x.ids for x in self.library.encode_batch_fast(texts[a : a + DIRECT], add_special_tokens=False)]
+            sizes.append(np.fromiter(map(len, found), np.int64, len(found)))
+            ids.append(np.fromiter((i for x in found for i in x), np.uint32, int(sizes[-1].sum())))
+        return (np.concatenate(ids), np.concatenate(sizes)) if ids else (np.zeros(0, np.uint32), np.zeros(0, np.int64))
+
+    def _keep(self, hashes: np.ndarray, ids: np.ndarray, sizes: np.ndarray, data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> None:
+        """Remembers new units (ascending hashes) while there is room."""
+        short = np.flatnonzero(ends - starts <= CACHED_BYTES)
+        short = short[: max(0, CACHED_UNITS - len(self.main.hashes) - len(self.recent.hashes))]
+        if not len(short):
+            return
+        to = np.cumsum(sizes)
+        mine, n = _ranges((to - sizes)[short], sizes[short]), (ends - starts)[short]
+        about = np.stack([self.ids.add(ids[mine]) + np.cumsum(sizes[short]) - sizes[short], sizes[short], self.bytes.add(data[_ranges(starts[short], n)]) + np.cumsum(n) - n, n], 1)
+        self.recent.add(hashes[short], about.astype(np.int32))
+        if len(self.recent.hashes) > RECENT_UNITS:
+            self.main.add(self.recent.hashes, self.recent.about)
+            self.recent = Units()
 
     def encode(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         raw = data.tobytes()
+        whole = lambda: self.direct([raw[a:b].decode() for a, b in zip(offsets[:-1].tolist(), offsets[1:].tolist(), strict=True)])
         if self.kind is None or (self.kind == "byte" and any(x in raw for x in self.whole)):
-            return self.direct([raw[a:b].decode() for a, b in zip(offsets[:-1].tolist(), offsets[1:].tolist(), strict=True)])
+            return whole()
         starts, ends = byte_units(data, offsets) if self.kind == "byte" else word_spans(data, offsets)[:2]
-        up, down = powers(len(data))
-        sums = np.zeros(len(data) + 1, U64)
-        np.cumsum(BYTE_VALUES[data] * up[: len(data)], out=sums[1:])
-        hashes = mix((sums[ends] - sums[starts]) * down[starts] + (ends - starts).astype(U64))
-        names, first, unit = np.unique(hashes, return_index=True, return_inverse=True)
-        at, known = self.main.find(names)
-        place, length = np.zeros(len(names), np.int64), np.zeros(len(names), np.int64)
-        place[known], length[known] = self.main.start[at[known]], self.main.length[at[known]]
-        if (rest := np.flatnonzero(~known)).size:
-            at, again = self.recent.find(names[rest])
-            place[rest[again]], length[rest[again]] = self.recent.start[at[again]], self.recent.length[at[again]]
-            new = rest[~again]
-            if len(new):
-                ids, sizes = self.direct([raw[a:b].decode() for a, b in zip(starts[first[new]].tolist(), ends[first[new]].tolist(), strict=True)])
-                place[new], length[new] = self._keep(names[new], ids, sizes), sizes
+        names, first, unit = np.unique(span_hashes(data, starts, ends, self.key), return_index=True, return_inverse=True)
+        if not same_spans(data, starts, ends - starts, data, starts[first[unit]], (ends - starts)[first[unit]]):
+            return whole()
+        starts_of, ends_of = starts[first], ends[first]
+        length, place = np.zeros(len(names), np.int64), np.zeros(len(names), np.int64)
+        rest = np.arange(len(names))
+        for table in (self.main, self.recent):
+            at, known = table.find(names[rest])
+            about, mine = table.about[at[known]].astype(np.int64), rest[known]
+            if not same_spans(data, starts_of[mine], (ends_of - starts_of)[mine], self.bytes.flat, about[:, 2], about[:, 3]):
+                return whole()
+            place[mine], length[mine] = about[:, 0], about[:, 1]
+            rest = rest[~known]
+        ids, sizes = self.direct([raw[a:b].decode() for a, b in zip(starts_of[rest].tolist(), ends_of[rest].tolist(), strict=True)])
+        # new ids follow the kept ones for the lookup below
+        place[rest], length[rest] = self.ids.size + np.cumsum(sizes) - sizes, sizes
+        known = np.concatenate([self.ids.flat[: self.ids.size], ids])
+        self._keep(names[rest], ids, sizes, data, starts_of[rest], ends_of[rest])
         sizes = length[unit]
         total = np.concatenate(([0], np.cumsum(sizes)))
-        ids = self.flat[np.repeat(place[unit] - total[:-1], sizes) + np.arange(total[-1])]
-        return ids, np.diff(total[np.searchsorted(starts, offsets)])
+        return known[_ranges(place[unit], sizes)], np.diff(total[np.searchsorted(starts, offsets)])
+
+    def encode_long(self, data: np.ndarray) -> np.ndarray:
+        """Ids of one text, stride by stride. A cut lies before a blank between two words: there a unit starts in any case."""
+        if self.kind is None or (self.kind == "byte" and any(x in data.tobytes() for x in self.whole)):
+            return self.encode(data, np.array([0, len(data)]))[0]
+        out, a, n = [], 0, len(data)
+        while a < n:
+            b = min(n, a + STRIDE)
+            while b < n:
+                part = data[b - 1 : b + STRIDE]
+                cut = np.flatnonzero((part[1:-1] == 0x20) & ~BLANK[part[:-2]] & ~BLANK[part[2:]])
+                if len(cut):
+                    b += int(cut[0])
+                    break
+                b = min(n, b + STRIDE)
+            out.append(self.encode(data[a:b], np.array([0, b - a]))[0])
+            a = b
+        return np.concatenate(out) if out else np.zeros(0, np.uint32)
+
+
+def _ranges(starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """The places from each start on, as many as its size, one range after the other."""
+    total = np.cumsum(sizes)
+    return np.repeat(starts - (total - sizes), sizes) + np.arange(int(total[-1]) if len(total) else 0)
 
 
 def encoder(path: str) -> Encoder:
@@ -148,8 +201,12 @@ def encoder(path: str) -> Encoder:
     return _encoders[path]
 
 
-def encoded_blocks(path: str, column: pa.Array, limit: int = 1 << 20) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
-    """(first row, ids, ids of each row) for blocks of about ``limit`` bytes."""
+def encoded_blocks(path: str, column: pa.Array) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+    """(first row, ids, ids of each row) for blocks of about ``STRIDE`` bytes; a longer text is a block."""
     tool = encoder(path)
-    for a, _, data, offsets in text_blocks(column, limit):
-        yield a, *tool.encode(data, offsets)
+    for a, b, data, offsets in text_blocks(column, STRIDE):
+        if len(data) > STRIDE:
+            ids = tool.encode_long(data)
+            yield a, ids, np.array([len(ids)])
+        else:
+            yield a, *tool.encode(data, offsets)

@@ -237,7 +237,7 @@ def test_lm_counts_are_exact():
     old = pyspark.TaskContext.get
     pyspark.TaskContext.get = staticmethod(Context)
     try:
-        store = list(lm_scores._store(iter([batch])))[0]
+        store = list(lm_scores._store(iter([batch]), (1, 2)))[0]
     finally:
         pyspark.TaskContext.get = old
     asked = list(lm_scores._ask(2, 3)(iter([store])))
@@ -406,3 +406,86 @@ def test_sql_holds_templates():
 
 def test_scratch_is_in_the_shared_folder(spark):
     assert Scratch(spark, "x").root.startswith(spark.conf.get("spark.checkpoint.dir"))
+
+
+def twins():
+    """Two words of 1,024 letters that polynomial hashes modulo 2**64 cannot tell apart."""
+    a = "a"
+    for _ in range(10):
+        a += a.translate(str.maketrans("ab", "ba"))
+    return a, a.translate(str.maketrans("ab", "ba"))
+
+
+def long_text(seed, n=2_500_000):
+    rng = random.Random(seed)
+    vocab = ["".join(rng.choice("abcdefghijklm") for _ in range(rng.randint(1, 9))) for _ in range(5000)]
+    words, size = [], 0
+    while size < n:
+        words.append(rng.choice(vocab))
+        size += len(words[-1]) + 1
+    return " ".join(words)
+
+
+def test_word_hashes_tell_twins_apart_and_ignore_strides():
+    from dpcorpus.llm import textkernels as tk
+
+    a, b = twins()
+    text = long_text(1, 300_000) + "\n" + a + " " + b + " " + "y" * 70_000 + " end"
+    data = np.frombuffer(text.encode(), np.uint8)
+    whole, first = tk.word_hashes(data, np.array([0, len(data)]))
+    assert len(set(whole[-4:].tolist())) == 4 and first.tolist() == [0, len(text.split())]
+    parts = list(tk.word_strides(data, 5000))
+    assert len(parts) > 40 and [x for x, _ in parts[1:]] == [y for _, y in parts[:-1]]
+    cut = [tk.word_hashes(data[x:y], np.array([0, y - x]))[0] for x, y in parts]
+    assert np.array_equal(np.concatenate(cut), whole)
+    groups = collections.defaultdict(set)
+    for w, h in zip(text.split(), whole.tolist(), strict=True):
+        groups[w].add(h)
+    assert all(len(x) == 1 for x in groups.values()) and len({min(x) for x in groups.values()}) == len(groups)
+
+
+def test_twins_and_long_texts(spark):
+    """Words that collide under weak hashes, and texts longer than any block or stride, through op2, op4, op5, op6 and op8."""
+    from dpcorpus import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    a, b = twins()
+    big, passage = long_text(2), long_text(3, 3000)
+    rows = [(1, a), (2, b), (3, f"{a} {b}"), (4, big), (5, "x " + big), (6, passage), (7, big[:2_097_000] + " " + passage + " " + big[2_097_000:2_200_000])]
+    df = make(spark, rows)
+    out = ngram_join.near_duplicates(df).select("doc_id", "n_shingles", "component_id")
+    assert order(map(tuple, out.collect())) == order(components(rows))
+
+    for name, end in (("word_bpe_49k.json", 2), ("byte_bpe_50k.json", 0)):
+        path = _tokenizer_assets.path(name)
+        library = Tokenizer.from_file(path)
+        ids = {d: [*library.encode(t, add_special_tokens=False).ids, end] for d, t in rows}
+        crc = lambda x: zlib.crc32(np.array(x, "<u4").tobytes())
+        if end == 2:
+            files = token_files.write(df, token_files.scratch_path(spark), path, end)
+            got = {r["doc_id"]: (r["n_tokens"], r["ids_crc32"]) for r in token_files.digest(files).collect()}
+            assert got == {d: (len(x), crc(x)) for d, x in ids.items()}
+        else:
+            got = collections.defaultdict(dict)
+            for r in packing.pack_documents(df, path, end, 2048).collect():
+                got[r["doc_id"]][r["piece"]] = (r["start"], r["length"], r["ids_crc32"])
+            assert got == {d: {k: (s, n, crc(x[s : s + n])) for k, (s, n) in enumerate(packing.cuts(len(x), 2048))} for d, x in ids.items()}
+
+    counts = collections.Counter(w for _, t in rows for w in [*t.split(), None])
+    total, v = sum(counts.values()), len(counts)
+    for r in lm_scores.score(df, F.lit(True), 2).collect():
+        ws = [*dict(rows)[r["doc_id"]].split(), None]
+        assert r["n_tokens"] == len(ws) and abs(r["base_score"] / sum(math.log10((counts[w] + 1) / (total + v + 1)) for w in ws) - 1) < 1e-9
+
+    length, marks, seen = 400, {d: np.zeros(len(t), bool) for d, t in rows}, collections.defaultdict(list)
+    for d, t in rows:
+        raw = t.encode()
+        for s in range(len(raw) - length + 1):
+            seen[hash(raw[s : s + length])].append((d, s))
+    for places in seen.values():
+        if len(places) > 1:
+            for d, s in places:
+                marks[d][s : s + length] = True
+    got = {r["doc_id"]: (r["n_removed"], r["kept_sha256"]) for r in suffix_dedup.remove_repeats(df, length, False).collect()}
+    assert got == {d: (int(marks[d].sum()), hashlib.sha256(np.frombuffer(t.encode(), np.uint8)[~marks[d]].tobytes()).hexdigest()) for d, t in rows}
+    assert got[1][0] == 0 or marks[1].any()
