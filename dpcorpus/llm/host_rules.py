@@ -2,8 +2,12 @@
 
 Each document is measured by simple counts; a rule is a bound on one of them. Rule
 failures are summed by host (the ``source`` column). A host's failure rate is shrunk
-by a beta prior fitted to all hosts by the method of moments, and a host whose shrunk
-rate passes a limit is rejected: its documents go, whatever their own counts.
+by a beta prior fitted to all hosts by the method of moments. A host is rejected, and its documents
+go, whatever their own counts, if it fails clearly more often than hosts at large: the
+lower end of its rate's posterior (mean less ``host_deviations`` standard deviations) lies over the rate whose odds are
+``host_odds`` times the prior mean's. So a host of few documents needs more failures than
+one of many, and where all hosts fail alike none is rejected. Only the base rules drop a document by itself;
+failures of the others (word length, symbols, repeated lines) count against its host alone.
 
 Everything is decided inside a row but for the sums by host, which are pre-aggregated
 before the shuffle, so a host with a third of all rows costs no more than another.
@@ -35,8 +39,10 @@ class Rules:
     max_mean_word: float = 20.0
     max_symbol_ratio: float = 0.1
     max_dup_line_ratio: float = 0.5
-    #: A host is rejected if its shrunk failure rate is over this.
-    max_host_rate: float = 0.6
+    #: A host is rejected if its rate is over the one with so many times the prior mean's odds,
+    host_odds: float = 3.0
+    #: by so many standard deviations of its posterior.
+    host_deviations: float = 2.5
 
 
 def words_of(text: Column) -> Column:
@@ -136,15 +142,23 @@ def beta_prior(hosts: DataFrame) -> tuple[float, float]:
     return mean * strength, (1 - mean) * strength
 
 
-def host_rates(measured: DataFrame) -> DataFrame:
-    """source, n_docs, n_failed, shrunk_rate; ``measured`` has source and failed."""
+def host_verdicts(measured: DataFrame, rules: Rules) -> DataFrame:
+    """source, n_docs, n_failed, shrunk_rate, least_rate, rejected; ``measured`` has source and failed.
+
+    The limit is one number for all hosts, as it follows from the prior.
+    """
     hosts = measured.groupBy("source").agg(F.count("*").alias("n_docs"), F.sum(F.col("failed").cast("bigint")).alias("n_failed"))
     a, b = beta_prior(hosts)
-    return hosts.withColumn("shrunk_rate", (F.col("n_failed") + a) / (F.col("n_docs") + (a + b)))
+    rate = (F.col("n_failed") + a) / (F.col("n_docs") + (a + b))
+    spread = F.sqrt(rate * (1 - rate) / (F.col("n_docs") + (a + b + 1)))
+    mean = a / (a + b)
+    limit = rules.host_odds * mean / (1 - mean + rules.host_odds * mean)
+    hosts = hosts.withColumns({"shrunk_rate": rate, "least_rate": rate - rules.host_deviations * spread})
+    return hosts.withColumn("rejected", F.col("least_rate") > limit)
 
 
 def apply_rules(docs: DataFrame, rules: Rules | None = None) -> DataFrame:
-    """One row for each document: its counts, base_failed, failed, shrunk_rate and kept.
+    """One row for each document: its counts, base_failed, failed, its host's shrunk_rate and least_rate, and kept.
 
     The counts are written once to the shared folder, then summed by host and joined
     with the hosts' verdicts. The hosts' table is joined without a hint: Spark
@@ -158,6 +172,6 @@ def apply_rules(docs: DataFrame, rules: Rules | None = None) -> DataFrame:
         any_fails = any_fails | x
     measured = measure(docs).withColumns({"base_failed": fails["few_words"] | fails["repetitive"], "failed": any_fails})
     measured = work.save(measured, "measured")
-    hosts = host_rates(measured).select(F.struct("source").alias("host"), "shrunk_rate")
+    hosts = host_verdicts(measured, rules).select(F.struct("source").alias("host"), "shrunk_rate", "least_rate", "rejected")
     out = measured.withColumn("host", F.struct("source")).join(hosts, "host", "left").drop("host")
-    return out.withColumn("kept", ~F.col("base_failed") & (F.col("shrunk_rate") <= rules.max_host_rate))
+    return out.withColumn("kept", ~F.col("base_failed") & ~F.col("rejected")).drop("rejected")

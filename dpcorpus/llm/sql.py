@@ -79,7 +79,8 @@ h AS (SELECT source, CAST(count(*) AS DOUBLE) AS n, CAST(count(*) FILTER (WHERE
 s AS (SELECT sum(n) AS n, least(greatest(sum(x) / sum(n), 1e-6), 1 - 1e-6) AS mu, sum(x * x / n) AS ff, count(*) AS k FROM h),
 v AS (SELECT n, mu, (ff - n * mu * mu) / n - mu * (1 - mu) * k / n AS btw FROM s),
 p AS (SELECT mu, least(greatest(CASE WHEN btw <= 0 THEN n ELSE mu * (1 - mu) / btw - 1 END, 1), greatest(n, 1)) AS strength FROM v),
-hv AS (SELECT source, (x + mu * strength) / (n + strength) AS rate FROM h, p)
+hr AS (SELECT source, n, mu, strength, (x + mu * strength) / (n + strength) AS rate FROM h, p),
+hv AS (SELECT source, rate - {r.host_deviations} * sqrt(rate * (1 - rate) / (n + strength + 1)) > {r.host_odds} * mu / (1 - mu + {r.host_odds} * mu) AS rejected FROM hr)
 SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
-       NOT base_failed AND rate <= {r.max_host_rate} AS kept
+       NOT base_failed AND NOT rejected AS kept
 FROM f JOIN hv ON f.source IS NOT DISTINCT FROM hv.source"""

@@ -132,7 +132,30 @@ def test_line_runs_compact_and_find_first_sightings(spark):
         seen |= {k for k, _ in keys}
         first += sorted(got)
     assert len(store.runs()) < 5 and sorted(first) == sorted(seen)
+    want = collections.Counter(k for b in range(5) for k in range(b * 3, b * 3 + 6))
+    for n in (1, 2, 3):
+        assert {r["k1"] for r in store.common(n, Scratch(spark, "common"), "keys").collect()} == {k for k, c in want.items() if c >= n}
     store.close()
+    assert not [t for t in spark.catalog.listTables() if t.name.startswith("line_runs")]
+
+
+def test_line_runs_are_joined_without_shuffle_or_sort(spark):
+    store = lines.LineRuns(spark, fanout=3)
+    for b in range(2):
+        store.add(spark.createDataFrame([(k, k, 1) for k in range(b * 50, b * 50 + 100)], lines.ROWS))
+    with lines._ordered_runs(spark):
+        anti = store.unseen(spark.table(store.runs()[0]))._jdf.queryExecution().executedPlan().toString()
+        merged = store._merged(store.runs())._jdf.queryExecution().executedPlan().toString()
+    assert anti.count("LeftAnti") == 2 and "FullOuter" in merged
+    assert not any(x in plan for plan in (anti, merged) for x in ("Exchange", "Sort ["))
+    store.close()
+
+
+def test_line_dedup_with_clashing_columns(spark):
+    rows = [(i, f"same\nown {i}", 7, 8, "t") for i in range(10)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string, n_lines int, n_dropped int, t1 string")
+    out = lines.drop_common_lines(df, counts=False)
+    assert out.columns == df.columns and sorted(map(tuple, out.collect())) == [(i, f"own {i}", 7, 8, "t") for i in range(10)]
 
 
 def test_token_files(spark):
@@ -352,6 +375,31 @@ def test_host_rules_verdict_joins_back(spark):
     assert got[3001]["n_repeat_words"] == 160
 
 
+def test_host_rules_judge_hosts_by_the_others(spark):
+    """The same rate is rejected beside good hosts and kept among its like; few rows do not reject a host."""
+    fine, poor = " ".join(f"word{i}" for i in range(60)), "too short"
+    host = lambda name, base, n, bad: [(base + i, poor if i < bad else fine, name) for i in range(n)]
+    ordinary = [x for k in range(20) for x in host(f"h{k}", 1000 * k, 100, 10 + k % 5)]
+    kept = lambda rows: {r["doc_id"] for r in host_rules.apply_rules(make(spark, rows)).where("kept").collect()}
+    got = kept(ordinary + host("bad", 50_000, 100, 70) + host("tiny", 60_000, 2, 1))
+    assert {50_099, 50_070}.isdisjoint(got) and 60_001 in got and all(1000 * k + 99 in got for k in range(20))
+    alike = [x for k in range(20) for x in host(f"h{k}", 1000 * k, 100, 70)]
+    assert kept(alike) == {1000 * k + i for k in range(20) for i in range(70, 100)}
+
+
+def test_host_rules_sql_rejects_the_same_hosts(spark, tmp_path):
+    import duckdb
+
+    fine = " ".join(f"word{i}" for i in range(60))
+    rows = [(100 * k + i, "poor" if i < (70 if k == 3 else 8 + k) else fine, None if k == 5 else f"h{k}") for k in range(12) for i in range(100)]
+    make(spark, rows).write.parquet(f"{tmp_path}/documents.parquet")
+    con = duckdb.connect()
+    con.sql(f"CREATE VIEW documents AS SELECT * FROM '{tmp_path}/documents.parquet/*.parquet'")
+    want = dict(con.sql(f"SELECT doc_id, kept FROM ({sql.host_rules()})").fetchall())
+    got = {r["doc_id"]: r["kept"] for r in registry.queries()["op10_quality_rules"](spark, str(tmp_path)).collect()}
+    assert got == want and not got[399] and got[299] and got[599]
+
+
 def test_components_settle_or_raise(spark):
     from dpcorpus.llm import graph
 
