@@ -3,6 +3,11 @@
 A stage is a function of (spark, docs, sf_dir) that returns a DataFrame. ``run`` writes each
 result as Parquet and hands what it rereads to the next stage. All but the last stage
 return the columns of ``documents``; the last returns packed pieces.
+
+Edge cases, in all stages: columns beyond doc_id and text pass through, whatever their names and types; null and empty
+texts are scored like any other, come out of line dedup as empty texts, are near copies of nothing and free of benchmark words, and are packed
+as an end id; rows that repeat in doc_id and text count as one for near duplicates and each elsewhere; a null doc_id
+is a document like any other; an empty table gives empty results, and one without labels keeps all documents.
 """
 
 from __future__ import annotations
@@ -18,13 +23,17 @@ from dpcorpus.llm.common import Scratch, table
 def keep_good_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drops the documents that the classifier rejects (score under 0.3)."""
     model = quality_pu.fit(docs, table(spark, sf_dir, "labels"))
-    return quality_pu.score(docs, model).where("predicted = 1").select(*docs.columns)
+    # the input's columns travel as one, so that none can clash with the score's
+    row = F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row")
+    return quality_pu.score(docs.select(row, "text"), model).where("predicted = 1").select("row.*")
 
 
 def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Drops lines that at least 10 documents hold; n_chars follows the text."""
-    out = lines.drop_common_lines(docs)
-    return out.withColumn("n_chars", F.char_length("text").cast(docs.schema["n_chars"].dataType)).select(*docs.columns)
+    """Drops lines that at least 10 documents hold; n_chars, where there is one, follows the text."""
+    out = lines.drop_common_lines(docs, counts=False)
+    if "n_chars" in docs.columns:
+        out = out.withColumn("n_chars", F.char_length("text").cast(docs.schema["n_chars"].dataType))
+    return out
 
 
 def keep_one_of_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
