@@ -32,7 +32,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from dpcorpus.llm.common import Scratch, crc_of_id, only
-from dpcorpus.llm.textkernels import combine, text_blocks, word_hashes, word_spans
+from dpcorpus.llm.textkernels import combine, text_blocks, trim, word_table
 
 
 def _mask(chars: str) -> np.ndarray:
@@ -53,46 +53,47 @@ CLASSES = {
 FEATURES = [*CLASSES, "blank", "log_words", "mean_word", "spread_word", "long_words", "distinct", "top_word", "echo", "trigrams", "symbol_word", "shout_word", "upper2", "symbol2", "trigrams2"]
 
 
+#: Bytes of text whose words are held at once, but for a longer text.
+BLOCK = 1 << 20
+CLASS_OF = np.stack(list(CLASSES.values()), 1).astype(np.int64)
+
+
+def _class_counts(text: np.ndarray) -> np.ndarray:
+    """Bytes of each class, counted in strides."""
+    total = np.zeros(256, np.int64)
+    for a in range(0, len(text), BLOCK):
+        total += np.bincount(text[a : a + BLOCK], minlength=256)
+    return total @ CLASS_OF
+
+
 def features(column: pa.Array) -> np.ndarray:
     """One row of numbers for each text."""
-    out = np.zeros((len(column), len(FEATURES)))
-    for row, end, data, offsets in text_blocks(column):
-        n = end - row
-        size = np.maximum(np.diff(offsets), 1)
-        x = out[row:end]
-        for j, mask in enumerate(CLASSES.values()):
-            total = np.concatenate(([0], np.cumsum(mask[data])))
-            x[:, j] = (total[offsets[1:]] - total[offsets[:-1]]) / size
-        starts, ends, first = word_spans(data, offsets)
-        hashes, _ = word_hashes(data, offsets)
-        lengths = (ends - starts).astype(float)
-        last = data[np.maximum(ends - 1, 0)] if len(data) else np.zeros(0, np.uint8)
+    out, j = np.zeros((len(column), len(FEATURES))), len(CLASSES)
+    for row, end, data, offsets in text_blocks(column, BLOCK):
+        hashes, lengths, last, first = word_table(data, offsets)
         grams = combine(hashes, 3)
-        j = len(CLASSES)
-        for i in range(n):
-            a, b = first[i], first[i + 1]
-            k = b - a
-            if not k:
-                continue
-            own = lengths[a:b]
-            _, counts = np.unique(hashes[a:b], return_counts=True)
-            tri = len(np.unique(grams[a : b - 2])) / (k - 2) if k > 2 else 1.0
-            x[i, j : j + 11] = (
-                1 - own.sum() / size[i],
-                np.log1p(k),
-                own.mean(),
-                own.std(),
-                (own > 25).mean(),
-                len(counts) / k,
-                counts.max() / k,
-                (hashes[a + 1 : b] == hashes[a : b - 1]).mean() if k > 1 else 0.0,
-                tri,
-                CLASSES["symbol"][last[a:b]].mean(),
-                CLASSES["shout"][last[a:b]].mean(),
-            )
-        x[:, j + 11] = np.sqrt(x[:, 0])
-        x[:, j + 12] = np.sqrt(x[:, 4])
-        x[:, j + 13] = x[:, j + 8] ** 2
+        symbol, shout = CLASSES["symbol"][last], CLASSES["shout"][last]
+        for i in range(end - row):
+            x, a, b = out[row + i], first[i], first[i + 1]
+            k, size = b - a, max(1, offsets[i + 1] - offsets[i])
+            x[:j] = _class_counts(data[offsets[i] : offsets[i + 1]]) / size
+            if k:
+                own = lengths[a:b].astype(float)
+                _, counts = np.unique(hashes[a:b], return_counts=True)
+                x[j : j + 11] = (
+                    1 - own.sum() / size,
+                    np.log1p(k),
+                    own.mean(),
+                    own.std(),
+                    (own > 25).mean(),
+                    len(counts) / k,
+                    counts.max() / k,
+                    (hashes[a + 1 : b] == hashes[a : b - 1]).mean() if k > 1 else 0.0,
+                    len(np.unique(grams[a : b - 2])) / (k - 2) if k > 2 else 1.0,
+                    symbol[a:b].mean(),
+                    shout[a:b].mean(),
+                )
+            x[j + 11 : j + 14] = np.sqrt(x[0]), np.sqrt(x[4]), x[j + 8] ** 2
     return out
 
 
@@ -118,6 +119,7 @@ def _featurize(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         flat = pa.array(x.reshape(-1))
         lists = pa.ListArray.from_arrays(pa.array(np.arange(0, flat.__len__() + 1, x.shape[1] or 1), pa.int32()), flat)
         yield pa.RecordBatch.from_arrays([batch.column("doc_id"), lists], ["doc_id", "x"])
+    trim()
 
 
 def _matrix(batch: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray]:
@@ -221,15 +223,16 @@ def fit(docs: DataFrame, labels: DataFrame, folds: int = 5, held_out: int = 0, s
 
 
 def score(docs: DataFrame, model: Model, threshold: float = 0.3) -> DataFrame:
-    """The input's columns with score and predicted; texts stay where they are."""
-    keep = [c for c in docs.columns if c not in ("score", "predicted")]
-    schema = T.StructType([docs.schema[c] for c in keep] + [T.StructField("score", T.DoubleType()), T.StructField("predicted", T.IntegerType())])
+    """The input's columns with score and predicted.
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            s = model.scores(features(batch.column(len(keep))))
-            columns = [batch.column(i) for i in range(len(keep))]
-            yield pa.RecordBatch.from_arrays([*columns, pa.array(s), pa.array((s >= threshold).astype(np.int32))], [*keep, "score", "predicted"])
+    Only the texts pass through Python; the other columns, and those named like the two, stay in the JVM.
+    Columns of the input that are named score or predicted are replaced.
+    """
+
+    @F.arrow_udf(T.DoubleType())
+    def scored(text: pa.Array) -> pa.Array:
+        return pa.array(model.scores(features(text)))
 
-    own = [F.col(f"`{c}`") for c in keep]
-    return docs.select(*own, F.col("text").cast("string").alias("__text")).mapInArrow(run, schema)
+    keep = [F.col(f"`{c}`") for c in docs.columns if c not in ("score", "predicted")]
+    out = docs.select(*keep, scored(F.col("text").cast("string")).alias("score"))
+    return out.withColumn("predicted", (F.col("score") >= threshold).cast("int"))

@@ -184,15 +184,22 @@ def word_strides(data: np.ndarray, limit: int = STRIDE) -> Iterator[tuple[int, i
         a = b
 
 
-def word_hashes(data: np.ndarray, offsets: np.ndarray, lower: bool = True, key: Key = FIXED_KEY) -> tuple[np.ndarray, np.ndarray]:
-    """64-bit hash of each word and each row's first word; long texts are worked off in strides."""
+def word_table(data: np.ndarray, offsets: np.ndarray, lower: bool = True, key: Key = FIXED_KEY) -> tuple[np.ndarray, ...]:
+    """Each word's 64-bit hash, its bytes and its last byte, and each row's first word; long texts are worked off in strides."""
     found, first = [], np.zeros(len(offsets), np.int64)
     for a, b in word_strides(data):
         part = LOWERED[data[a:b]] if lower else data[a:b]
         starts, ends, _ = word_spans(part, np.clip(offsets - a, 0, b - a))
-        found.append(span_hashes(part, starts, ends, key))
+        found.append((span_hashes(part, starts, ends, key), (ends - starts).astype(np.int32), part[ends - 1]))
         first += np.searchsorted(starts + a, offsets)
-    return np.concatenate(found) if found else np.zeros(0, U64), first
+    hashes, sizes, last = [np.concatenate(x) for x in zip(*found, strict=True)] if found else (np.zeros(0, U64), np.zeros(0, np.int32), np.zeros(0, np.uint8))
+    return hashes, sizes, last, first
+
+
+def word_hashes(data: np.ndarray, offsets: np.ndarray, lower: bool = True, key: Key = FIXED_KEY) -> tuple[np.ndarray, np.ndarray]:
+    """64-bit hash of each word and each row's first word."""
+    hashes, _, _, first = word_table(data, offsets, lower, key)
+    return hashes, first
 
 
 def combine(hashes: np.ndarray, k: int) -> np.ndarray:
