@@ -17,13 +17,16 @@ UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
 def shared_root(spark: SparkSession) -> str:
     """Folder that the driver and all executors share (``spark.checkpoint.dir``).
 
-    Only where the session names none, as in tests, a local folder is made.
+    Only where the session names none, as in tests, a local folder is made; executors on other
+    machines would not see it, so on a cluster that is an error.
     """
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
         found = spark.sparkContext._jsc.sc().getCheckpointDir()
         root = found.get() if found.isDefined() else None
     if not root:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         root = "file://" + tempfile.mkdtemp(prefix="dpcorpus-")
         spark.sparkContext.setCheckpointDir(root)
     return str(root).rstrip("/")
@@ -54,6 +57,13 @@ class Scratch:
         for name in names:
             self._delete(self.path(name))
 
+    def keep(self, *names: str) -> None:
+        """Removes all tables but those named."""
+        jvm = self.spark.sparkContext._jvm
+        at = jvm.org.apache.hadoop.fs.Path(self.root)
+        found = at.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).listStatus(at)
+        self.drop(*({x.getPath().getName() for x in found} - set(names)))
+
     def close(self) -> None:
         self._delete(self.root)
 

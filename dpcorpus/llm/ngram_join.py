@@ -9,15 +9,18 @@ fewer words). Two texts link when ``100 * shared >= percent * union``. The steps
 2. All shingles get one global order, rarest first: unique ones, then those of few
    texts, then the frequent ones by count. Any order gives the same links, so the table of
    frequent ones is cut to a bound before it is broadcast.
-3. Texts that link must share a shingle of the necessary prefix of that order. Each
-   shingle's texts are compared with one leader first (a star, not all pairs). What then
-   still lies in different components and shares a prefix shingle is paired under
-   length and positional bounds.
-4. Pairs are verified on whole sets. A leader's candidates are stored as globally ordered
+3. Texts that link must share a shingle of the necessary prefix of that order. A second scan writes
+   these prefixes, and the ordered sets of the texts whose prefix holds a shingle that other texts hold.
+   Each shingle's texts are compared with one leader first (a star, not all pairs).
+4. Links are verified on whole sets. Candidates are stored as globally ordered
    sets in a prefix tree; the walk shares what candidates have in common, carries the
    overlap so far, and skips a subtree once that overlap and what remains cannot reach
-   what the link needs. A leader with many candidates is dealt over several tasks.
-5. Components of the links.
+   what the link needs. A leader with many candidates is dealt over several trees.
+5. What then still lies in different components and shares a prefix shingle is compared again: shingles
+   of the same texts count as one; the texts of a small group are paired under length and positional bounds,
+   those of a larger one are dealt into blocks, and each block's tree meets the other blocks, so no pairs
+   are written but links.
+6. Components of the links.
 
 Hashes are 64 bits wide; among N different sets about N*N/2**65 pairs are expected to
 share a signature by chance.
@@ -50,10 +53,10 @@ RANGE_BYTES = 64 << 20
 #: Most frequent shingles that are broadcast with their counts (12 bytes each).
 MAX_FREQUENT = 1_000_000
 MIN_FREQUENT = 8
-#: Bits of the filter of signatures whose sets a verification needs.
-NEED_BITS = 26
-#: Candidates of one leader that one prefix tree holds.
-TREE_SETS = 512
+#: Candidates of one leader that one prefix tree holds, and bytes of their sets (a larger set is a tree of its own).
+TREE_SETS, TREE_BYTES = 128, 32 << 20
+#: Texts of a shingle up to which they are paired row by row, and those that one block holds beyond that.
+PAIRED, BLOCK = 64, 512
 
 
 def shingle_sets(column: pa.Array, words: int, key: Key) -> Iterator[tuple[int, np.ndarray]]:
@@ -207,11 +210,25 @@ REMEMBERED = 50_000
 
 
 def _postings(shared):
-    schema = "token bigint, sig bigint, n bigint, pos bigint"
-    names = ["token", "sig", "n", "pos"]
+    """kind 0: (token, sig, n, pos) of the prefixes; kind 1: (sig, n, grams), frequent first, of the texts that have such a row."""
+    schema = "kind int, token bigint, sig bigint, n bigint, pos bigint, grams binary"
+
+    def batch_of(kind: int, columns: dict[str, pa.Array]) -> pa.RecordBatch:
+        m = len(columns["sig"])
+        none = {"token": pa.int64(), "pos": pa.int64(), "grams": pa.binary()}
+        columns = {"kind": pa.array(np.full(m, kind, np.int32)), **columns}
+        names = ["kind", "token", "sig", "n", "pos", "grams"]
+        return pa.RecordBatch.from_arrays([columns[c] if c in columns else pa.nulls(m, none[c]) for c in names], names)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         order, done = shared.value, set()
+
+        def flush(out: list[tuple]) -> Iterator[pa.RecordBatch]:
+            tokens, sigs, sizes, pos, sets = zip(*out, strict=True)
+            m = [len(x) for x in tokens]
+            yield batch_of(0, {"token": pa.array(np.concatenate(tokens)), "sig": pa.array(np.repeat(sigs, m)), "n": pa.array(np.repeat(sizes, m)), "pos": pa.array(np.concatenate(pos))})
+            yield batch_of(1, {"sig": pa.array(sigs, pa.int64()), "n": pa.array(sizes, pa.int64()), "grams": pa.array(sets, pa.binary())})
+
         for batch in batches:
             out, size = [], 0
             for _, grams in order.plan.sets(batch.column("text")):
@@ -221,47 +238,22 @@ def _postings(shared):
                 if len(done) < REMEMBERED:
                     done.add(sig)
                 levels = order.levels(grams)
-                prefix = np.argsort(levels, kind="stable")[: needed_prefix(len(grams), order.plan.percent)]
+                rarest = np.argsort(levels, kind="stable")
+                prefix = rarest[: needed_prefix(len(grams), order.plan.percent)]
                 pos = np.flatnonzero(levels[prefix])
-                out.append((grams[prefix[pos]].view(np.int64), np.full(len(pos), sig), np.full(len(pos), len(grams)), pos))
-                size += len(pos)
-                if size > 100_000:
-                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in zip(*out, strict=True)], names)
+                if len(pos):
+                    out.append((grams[prefix[pos]].view(np.int64), sig, len(grams), pos, grams[rarest[::-1]].tobytes()))
+                    size += len(out[-1][4])
+                if size > 4 << 20:
+                    yield from flush(out)
                     out, size = [], 0
             if out:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in zip(*out, strict=True)], names)
+                yield from flush(out)
         trim()
 
     return run, schema
 
 
-def _needed_sets(shared, needed):
-    """(sig, grams in the order frequent first) of the texts whose signature is asked for."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        order, bits, done = shared.value, needed.value, set()
-        for batch in batches:
-            sigs, sets, size = [], [], 0
-            for _, grams in order.plan.sets(batch.column("text")):
-                sig = signature(grams)
-                at = (sig & (2**64 - 1)) >> (64 - NEED_BITS)
-                if not sig or sig in done or not (int(bits[at >> 6]) >> (at & 63)) & 1:
-                    continue
-                if len(done) < REMEMBERED:
-                    done.add(sig)
-                sigs.append(sig)
-                sets.append(grams[np.argsort(-order.levels(grams), kind="stable")].tobytes())
-                size += len(sets[-1])
-                if size > 4 << 20:
-                    yield pa.RecordBatch.from_arrays([pa.array(sigs, pa.int64()), pa.array(sets, pa.binary())], ["sig", "grams"])
-                    sigs, sets, size = [], [], 0
-            if sigs:
-                yield pa.RecordBatch.from_arrays([pa.array(sigs, pa.int64()), pa.array(sets, pa.binary())], ["sig", "grams"])
-        trim()
-
-    return run
-
-
 class PrefixTree:
     """Globally ordered sets, kept in the order of a depth-first walk of their trie.
 
@@ -279,16 +271,18 @@ class PrefixTree:
             self.shared[i] = int(differ[0]) if differ.size else m
         self.longest = max((len(x) for x in sets), default=0)
 
-    def linked(self, probe: np.ndarray, percent: int, step: int = 64) -> list[int]:
-        """Indexes of the sets that link with ``probe``, walking the trie once."""
+    def linked(self, probe: np.ndarray, percent: int, skip=lambda i: False, step: int = 64) -> Iterator[int]:
+        """Indexes of the sets that link with ``probe``, walking the trie once; those that ``skip`` names are passed over."""
         keys, p = np.sort(probe), len(probe)
-        path, depth, cut, out = np.zeros(self.longest + 1, np.int64), 0, None, []
+        path, depth, cut = np.zeros(self.longest + 1, np.int64), 0, None
         for i, grams in enumerate(self.sets):
             n = len(grams)
             depth = min(depth, self.shared[i])
             if cut is not None and self.shared[i] >= cut[0] and n <= cut[1]:
                 continue  # in a subtree that cannot reach what sets this long need
             cut = None
+            if skip(self.order[i]):
+                continue
             need = -(-percent * (p + n) // (100 + percent))
             while depth < n:
                 if path[depth] + n - depth < need:
@@ -300,64 +294,75 @@ class PrefixTree:
                 path[depth + 1 : end + 1] = path[depth] + np.cumsum(keys[k] == part)
                 depth = end
             if depth == n and path[n] >= need:
-                out.append(self.order[i])
-        return out
+                yield self.order[i]
+
+
+class Joined:
+    """Which components the links found so far have joined."""
+
+    def __init__(self):
+        self.up: dict[int, int] = {}
+
+    def of(self, x: int) -> int:
+        while (y := self.up.get(x, x)) != x:
+            self.up[x] = x = self.up.get(y, y)
+        return x
+
+    def join(self, x: int, y: int) -> None:
+        self.up[self.of(x)] = self.of(y)
 
 
 def _verify(percent: int):
-    """Streams rows sorted by (a, salt, kind): a leader's set, then its candidates' sets."""
+    """Streams rows sorted by (task, kind): the sets of a tree (kind 0), then those that walk it (kind 1).
 
-    def check(leader: int, probe: np.ndarray | None, sigs: list[int], sets: list[np.ndarray]) -> list[tuple[int, int]]:
-        if probe is None or not sets:
-            return []
-        return [(leader, sigs[i]) for i in PrefixTree(sets).linked(probe, percent)]
+    Gives links (a, b). Only sets of different components are compared, and a link that joins two
+    counts for the rest of the task, so a task gives fewer links than it has components.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        key, probe, sigs, sets = None, None, [], []
+        task, held, tree, joined, found = None, [], None, Joined(), []
         for batch in batches:
-            found = []
-            for a, salt, kind, sig, grams in zip(*[batch.column(c).to_pylist() for c in ("a", "salt", "kind", "sig", "grams")], strict=True):
-                if (a, salt) != key:
-                    found += check(key[0] if key else 0, probe, sigs, sets)
-                    key, probe, sigs, sets = (a, salt), None, [], []
+            for now, kind, sig, root, grams in zip(*[batch.column(c).to_pylist() for c in ("task", "kind", "sig", "root", "grams")], strict=True):
+                if now != task:
+                    task, held, tree, joined = now, [], None, Joined()
                 if kind == 0:
-                    probe = np.frombuffer(grams, U64)
-                else:
-                    sigs.append(sig)
-                    sets.append(np.frombuffer(grams, U64))
-            yield _links(found)
-        yield _links(check(key[0] if key else 0, probe, sigs, sets))
-
-    def _links(found: list[tuple[int, int]]) -> pa.RecordBatch:
-        a, b = zip(*found, strict=True) if found else ((), ())
-        return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
+                    held.append((sig, root, np.frombuffer(grams, U64)))
+                elif held:
+                    tree = tree or PrefixTree([x for _, _, x in held])
+                    for i in tree.linked(np.frombuffer(grams, U64), percent, lambda i: joined.of(held[i][1]) == joined.of(root)):  # noqa: B023
+                        joined.join(held[i][1], root)
+                        found.append((sig, held[i][0]))
+            a, b = zip(*found, strict=True) if found else ((), ())
+            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
+            found = []
+        trim()
 
     return run
 
 
-def _links_of(pairs: DataFrame, docs: DataFrame, shared, percent: int, work: Scratch, name: str) -> DataFrame:
-    """The pairs (a, b) that link; a is the leader whose candidates share a prefix tree."""
-    spark = docs.sparkSession
-    pairs = work.save(pairs, f"{name}-pairs")
-    needed = pairs.select(F.col("a").alias("sig")).unionAll(pairs.select("b"))
-    at = F.shiftrightunsigned("sig", 64 - NEED_BITS)
-    rows = needed.groupBy(F.shiftright(at, 6).alias("word")).agg(F.bit_or(F.call_function("shiftleft", F.lit(1).cast("bigint"), at.bitwiseAND(63).cast("int"))).alias("bits")).toArrow()
-    bits = np.zeros(1 << (NEED_BITS - 6), U64)
-    bits[rows["word"].to_numpy()] = rows["bits"].to_numpy().view(U64)
-    bits = spark.sparkContext.broadcast(bits)
-
-    sets = docs.select("text").mapInArrow(_needed_sets(shared, bits), "sig bigint, grams binary")
-    sets = work.save(sets.join(needed.distinct(), "sig", "left_semi").groupBy("sig").agg(F.first("grams").alias("grams")), f"{name}-sets")
-    salts = pairs.groupBy("a").agg(F.ceil(F.count("*") / TREE_SETS).alias("salts"))
-    dealt = pairs.join(salts, "a").select("a", F.pmod("b", "salts").alias("salt"), F.col("b").alias("sig"), F.lit(1).alias("kind"))
-    heads = dealt.select("a", "salt", F.col("a").alias("sig"), F.lit(0).alias("kind")).distinct()
-    rows = dealt.unionByName(heads).join(sets, "sig")
-    rows = rows.repartition(pieces(spark), "a", "salt").sortWithinPartitions("a", "salt", "kind")
-    links = rows.select("a", "salt", "kind", "sig", "grams").mapInArrow(_verify(percent), "a bigint, b bigint")
-    links = work.save(links, f"{name}-links")
-    work.drop(f"{name}-sets")
-    bits.destroy()
-    return links
+def _links_of(rows: DataFrame, sets: DataFrame, percent: int, work: Scratch, name: str) -> DataFrame:
+    """Links among (task, kind, sig, root): within a task, each text of kind 1 with those of kind 0."""
+    rows = rows.join(sets, "sig")
+    rows = rows.repartition(pieces(rows.sparkSession), "task").sortWithinPartitions("task", "kind")
+    return work.save(rows.select("task", "kind", "sig", "root", "grams").mapInArrow(_verify(percent), "a bigint, b bigint"), f"{name}-links")
+
+
+def _of_leaders(pairs: DataFrame) -> DataFrame:
+    """(task, kind, sig, root) for pairs (a, b, n): a leader a walks the trees of its candidates b, of n shingles each."""
+    salts = pairs.groupBy("a").agg(F.greatest(F.ceil(F.count("*") / TREE_SETS), F.ceil(F.sum("n") * 8 / TREE_BYTES)).alias("salts"))
+    dealt = pairs.join(salts, "a").select("a", F.pmod("b", "salts").alias("salt"), F.col("b").alias("sig"))
+    task = F.xxhash64("a", "salt").alias("task")
+    rows = dealt.select(task, F.lit(0).alias("kind"), "sig").unionAll(dealt.select(task, F.lit(1).alias("kind"), F.col("a").alias("sig")).distinct())
+    return rows.withColumn("root", F.col("sig"))
+
+
+def _of_blocks(groups: DataFrame) -> DataFrame:
+    """(task, kind, sig, root) for the texts of large groups: each two blocks meet in one task, a block with itself too."""
+    of = groups.withColumn("x", F.pmod(F.xxhash64("sig", "g"), F.col("blocks")))
+    of = of.select("g", "sig", "root", "x", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("blocks") - 1)).alias("y"))
+    low, high = F.least("x", "y"), F.greatest("x", "y")
+    kinds = F.when(F.col("x") == F.col("y"), F.array(F.lit(0), F.lit(1))).otherwise(F.array((F.col("x") > F.col("y")).cast("int")))
+    return of.select(F.xxhash64("g", low, high).alias("task"), F.explode(kinds).alias("kind"), "sig", "root")
 
 
 def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataFrame:
@@ -377,32 +382,42 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
     shared = spark.sparkContext.broadcast(rarity(scanned.where("kind = 1").select("part", "m", "prints", "counts"), plan, work))
 
     run, schema = _postings(shared)
-    postings = work.save(docs.select("text").mapInArrow(run, schema).distinct(), "postings")
+    second = work.save(docs.select("text").mapInArrow(run, schema), "second", ["kind"])
+    shared.destroy()
+    postings = work.save(second.where("kind = 0").select("token", "sig", "n", "pos").distinct(), "postings")
+    sets = second.where("kind = 1").select("sig", "grams")
     leaders = postings.groupBy("token").agg(F.min(F.struct("pos", "sig", "n")).alias("lead"), F.count("*").alias("k")).where("k > 1")
     met = postings.join(leaders, "token")
     similar = lambda x, y: 100 * F.least(x, y) >= percent * F.greatest(x, y)
     stars = met.where((F.col("sig") != F.col("lead.sig")) & similar(F.col("n"), F.col("lead.n")))
-    stars = stars.select(F.col("lead.sig").alias("a"), F.col("sig").alias("b")).distinct()
-    links = _links_of(stars, docs, shared, percent, work, "star")
+    stars = work.save(stars.select(F.col("lead.sig").alias("a"), F.col("sig").alias("b"), "n").distinct(), "stars")
+    # a task sends a set once, but several tasks may send the same
+    needed = stars.select(F.col("a").alias("sig")).unionAll(stars.select("b")).distinct()
+    first_sets = sets.join(needed, "sig", "left_semi").dropDuplicates(["sig"])
+    links = _links_of(_of_leaders(stars), first_sets, percent, work, "star")
     roots = work.save(graph.components(links, work, "first"), "first-roots")
 
-    # texts that a shingle still joins across components
+    # texts that a shingle still joins across components; shingles of the same texts are one group
     placed = postings.join(roots.withColumnRenamed("node", "sig"), "sig", "left").withColumn("root", F.coalesce("root", "sig"))
-    mixed = placed.groupBy("token").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low < high").select("token")
-    placed = work.save(placed.join(mixed, "token", "left_semi"), "placed")
-    x, y = placed.alias("x"), placed.alias("y")
+    lists = placed.groupBy("token").agg(F.min("root").alias("low"), F.max("root").alias("high"), F.bit_xor(F.xxhash64("sig")).alias("x"), F.bit_xor(F.xxhash64(F.lit("list"), "sig")).alias("y"), F.count("*").alias("k"), F.sum("n").alias("size"))
+    blocks = F.greatest(F.ceil(F.col("k") / BLOCK), F.ceil(F.col("size") * 8 / TREE_BYTES)).alias("blocks")
+    lists = lists.where("low < high").select("token", F.xxhash64("x", "y", "k").alias("g"), "k", blocks)
+    groups = placed.join(lists, "token").groupBy("g", "sig").agg(F.min("pos").alias("pos"), *[F.first(c).alias(c) for c in ("n", "root", "k", "blocks")])
+    groups = work.save(groups, "groups")
+    x, y = groups.where(F.col("k") <= PAIRED).alias("x"), groups.where(F.col("k") <= PAIRED).alias("y")
     reach = F.least(F.col("x.n") - F.col("x.pos"), F.col("y.n") - F.col("y.pos"))
-    rest = x.join(y, F.col("x.token") == F.col("y.token")).where(
+    rest = x.join(y, F.col("x.g") == F.col("y.g")).where(
         (F.col("x.sig") < F.col("y.sig"))
         & (F.col("x.root") != F.col("y.root"))
         & similar(F.col("x.n"), F.col("y.n"))
         & ((100 + percent) * reach >= percent * (F.col("x.n") + F.col("y.n")))
     )
-    rest = rest.select(F.col("x.sig").alias("a"), F.col("y.sig").alias("b")).distinct()
-    tried = stars_of(work, "star")
-    rest = rest.join(tried, ["a", "b"], "left_anti")
-    more = _links_of(rest, docs, shared, percent, work, "rest")
-    shared.destroy()
+    rest = rest.select(F.col("x.sig").alias("a"), F.col("y.sig").alias("b"), F.col("y.n").alias("n")).distinct()
+    tried = stars.select("a", "b").unionAll(stars.select(F.col("b").alias("a"), F.col("a").alias("b")))
+    tasks = _of_leaders(work.save(rest.join(tried, ["a", "b"], "left_anti"), "rest")).unionAll(_of_blocks(groups.where(F.col("k") > PAIRED)))
+    tasks = work.save(tasks, "tasks")
+    more_sets = sets.join(tasks.select("sig").distinct(), "sig", "left_semi").dropDuplicates(["sig"])
+    more = _links_of(tasks, more_sets, percent, work, "rest")
     edges = roots.select(F.col("node").alias("a"), F.col("root").alias("b")).unionAll(more)
     roots = graph.components(edges, work, "last")
 
@@ -415,16 +430,10 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
     out = members.join(labels, "sig", "left")
     out = out.select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("sig") == 0, F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"), "t1", "root")
     out = work.save(out, "result")
-    work.drop("scanned", "postings", "placed", "first-roots", "folded", "labels")
+    work.keep("result")
     return out
 
 
-def stars_of(work: Scratch, name: str) -> DataFrame:
-    """Pairs that a verification has tried already, in both directions."""
-    tried = work.spark.read.schema("a bigint, b bigint").parquet(work.path(f"{name}-pairs"))
-    return tried.unionAll(tried.select(F.col("b").alias("a"), F.col("a").alias("b")))
-
-
 def one_of_each(docs: DataFrame, words: int = 5, percent: int = 80) -> DataFrame:
     """The input's rows, but of each component only one: of the least doc_id, then the least hash.
 

@@ -104,6 +104,7 @@ def test_prefix_tree_finds_all_links():
         for probe in sets[:20]:
             want = {i for i, s in enumerate(sets) if 100 * (o := len(np.intersect1d(s, probe))) >= percent * (len(s) + len(probe) - o)}
             assert set(tree.linked(probe, percent)) == want
+            assert set(tree.linked(probe, percent, lambda i: i % 3 == 0)) == {i for i in want if i % 3}
 
 
 def test_one_of_each(spark):
@@ -537,3 +538,19 @@ def test_twins_and_long_texts(spark):
     got = {r["doc_id"]: (r["n_removed"], r["kept_sha256"]) for r in suffix_dedup.remove_repeats(df, length, False).collect()}
     assert got == {d: (int(marks[d].sum()), hashlib.sha256(np.frombuffer(t.encode(), np.uint8)[~marks[d]].tobytes()).hexdigest()) for d, t in rows}
     assert got[1][0] == 0 or marks[1].any()
+
+
+@pytest.mark.parametrize("block", [2, 7])
+def test_ngram_join_large_groups_meet_in_blocks(spark, block, monkeypatch):
+    """Texts that share frequent shingles but mostly don't link, with pairing by rows shut off."""
+    monkeypatch.setattr(ngram_join, "PAIRED", 1)
+    monkeypatch.setattr(ngram_join, "BLOCK", block)
+    rng = random.Random(block)
+    common, rows = [f"c{i}" for i in range(40)], []
+    for i in range(40):
+        own = [f"o{rng.randint(0, 3)}x{j}" for j in range(rng.randint(4, 14))]
+        at = rng.randint(0, 3)
+        rows.append((i, " ".join(common[at:] + own)))
+    rows += [(100 + i, " ".join([f"w{j}" for j in range(i * 12, i * 12 + 120)])) for i in range(6)]
+    out = ngram_join.near_duplicates(make(spark, rows)).select("doc_id", "n_shingles", "component_id")
+    assert order(map(tuple, out.collect())) == order(components(rows))
