@@ -23,25 +23,29 @@ def strip_html(html: Column) -> Column:
     return F.trim(F.regexp_replace(out, r"\s+", " "))
 
 
-def build_examples(df: DataFrame, text_col: str = "text", id_col: str = "doc_id", tuple_words: int = 256, mode: str = "per_document", tail: str = "keep") -> DataFrame:
+def build_examples(df: DataFrame, text_col: str = "text", id_col: str = "doc_id", tuple_words: int = 256, mode: str = "per_document", tail: str = "keep", keep: tuple[str, ...] = ()) -> DataFrame:
     """Cuts texts to tuples of ``tuple_words`` words: example_id, id, chunk_no, words.
 
     ``per_document`` needs no shuffle. ``concatenated`` treats the corpus as one sequence of
     words in id order: documents' word counts are summed by ranges of ids (a running sum inside
     each range, and the ranges' totals on the driver), so no task sees more than one range.
     ``tail`` says what becomes of a last, shorter tuple: ``keep`` or ``drop``. Merging it
-    into the tuple before would break the bound on a tuple's words, so it is refused.
+    into the tuple before would break the bound on a tuple's words, so it is refused. Tuples of a document
+    carry its columns named in ``keep``.
     """
     if tail not in ("keep", "drop"):
         raise ValueError("a tuple may not hold more than tuple_words words: tail is 'keep' or 'drop'")
-    words = df.select(F.col(id_col), split_words(F.col(text_col)).alias("words"))
+    if keep and mode != "per_document":
+        raise ValueError("a tuple across documents has no single document's columns")
+    words = df.select(F.col(id_col), *keep, split_words(F.col(text_col)).alias("words"))
     if mode == "per_document":
         # texts without words explode to nothing; a filter would be pushed down and split them twice
         at = F.when(F.size("words") > 0, F.sequence(F.lit(0), F.ceil(F.size("words") / tuple_words).cast("int") - 1))
-        cut = words.select(id_col, F.explode(at).alias("chunk_no"), "words")
+        cut = words.select(id_col, *keep, F.explode(at).alias("chunk_no"), "words")
         out = cut.select(
             F.concat_ws(":", F.col(id_col).cast("string"), F.col("chunk_no").cast("string")).alias("example_id"),
             id_col,
+            *keep,
             "chunk_no",
             F.slice("words", F.col("chunk_no") * tuple_words + 1, F.lit(tuple_words)).alias("words"),
         )

@@ -69,6 +69,15 @@ def from_bio(tags: DataFrame) -> DataFrame:
     return t.groupBy("doc_id", "run").agg(F.min("pos").alias("first"), F.max("pos").alias("last"), F.first(F.substring("tag", 3, 100)).alias("label")).drop("run")
 
 
+def runs_of(labels: DataFrame) -> DataFrame:
+    """doc_id, start, end, label: neighbouring words (doc_id, pos, label) of one label as one span of word places."""
+    order = Window.partitionBy("doc_id").orderBy("pos")
+    new = (F.col("pos") != F.lag("pos", 1, -2).over(order) + 1) | ~F.col("label").eqNullSafe(F.lag("label").over(order))
+    t = labels.withColumn("new", new.cast("int"))
+    t = t.withColumn("run", F.sum("new").over(order))
+    return t.groupBy("doc_id", "run").agg(F.min("pos").alias("start"), F.max("pos").alias("end"), F.first("label").alias("label")).drop("run")
+
+
 def kfold(df: DataFrame, k: int, key: str, id_col: str = "doc_id", mac: str = "sha256") -> DataFrame:
     """Adds fold from 1 to k by a keyed hash of the id: disjoint, whole, and without a sort."""
     return df.withColumn("fold", (F.pmod(keyed_integer(key, "fold", F.col(id_col), mac=mac), F.lit(k)) + 1).cast("int"))
@@ -109,6 +118,11 @@ def span_f1(gold: DataFrame, pred: DataFrame, match: str = "strict", by_label: b
     return sums.select(*by, "tp", "n_gold", "n_pred", *_f1(F.col("tp"), F.col("n_gold"), F.col("n_pred")))
 
 
+def fold_summary(scores: DataFrame, by: list[str]) -> DataFrame:
+    """Mean and spread of F1 over folds."""
+    return scores.groupBy(*by).agg(F.count("*").alias("folds"), F.avg("f1").alias("mean_f1"), F.stddev_samp("f1").alias("sd_f1"))
+
+
 def macro_f1(per_label: DataFrame) -> DataFrame:
     return per_label.agg(F.avg("f1").alias("f1"))
 
@@ -130,4 +144,4 @@ def words_with_tags(df: DataFrame, rules: dict[str, str] | None = None) -> DataF
     return packed.select("doc_id", F.col("x.word").alias("words"), F.col("x.tag").alias("tags"))
 
 
-__all__ = ["RULES", "WEAK_RULES", "annotate", "entity_totals", "fixed_split", "from_bio", "gain", "kfold", "macro_f1", "span_f1", "spans", "split_words", "to_bio", "words_with_tags"]
+__all__ = ["RULES", "WEAK_RULES", "annotate", "entity_totals", "fixed_split", "from_bio", "gain", "fold_summary", "kfold", "macro_f1", "runs_of", "span_f1", "spans", "split_words", "to_bio", "words_with_tags"]

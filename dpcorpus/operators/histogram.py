@@ -13,6 +13,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from dpcorpus.functions import noise as noises
+from dpcorpus.functions.noise import keyed_integer as keyed
 from dpcorpus.privacy import calibration as cal
 from dpcorpus.privacy import ledger as ledgers
 
@@ -53,9 +54,11 @@ def weighted(examples: DataFrame, how: Contribution) -> DataFrame:
         return df.select("example_id", F.explode("d").alias("word"), F.lit(1.0).alias("weight"))
     if how.kind == "unit_l2":
         return df.select("example_id", (1 / F.sqrt(F.size("d"))).alias("weight"), F.explode("d").alias("word")).select("example_id", "word", "weight")
-    # in sorted order a word's count is the distance to the next word's first place
-    df = df.select("example_id", "d", F.size("s").alias("n"), F.transform("d", lambda w: F.array_position("s", w)).alias("at"))
-    after = F.concat(F.slice("at", F.lit(2), F.size("at")), F.array(F.col("n").cast("bigint") + 1))
+    # in sorted order a word starts where its neighbour differs, and its count is the distance to the next start
+    places = F.when(F.size("s") > 0, F.sequence(F.lit(0), F.size("s") - 1)).otherwise(F.array().cast("array<int>"))
+    df = df.select("example_id", "s", "d", places.alias("places"))
+    df = df.select("example_id", "d", F.size("s").alias("n"), F.filter("places", lambda i: (i == 0) | (F.get("s", i) != F.get("s", i - 1))).alias("at"))
+    after = F.concat(F.slice("at", F.lit(2), F.size("at")), F.array(F.col("n")))
     counts = F.zip_with("at", after, lambda a, b: (b - a).cast("double"))
     if how.kind == "log_count":
         counts = F.transform(counts, lambda c: F.log1p(c))
@@ -70,6 +73,12 @@ def weighted(examples: DataFrame, how: Contribution) -> DataFrame:
     return rows.select("example_id", "word", (F.col("weight") * F.col("scale")).alias("weight"))
 
 
+def capped(examples: DataFrame, cap: int, key: str, mac: str = "sha256") -> DataFrame:
+    """The examples with at most ``cap`` distinct words each, chosen by a keyed hash inside the row."""
+    order = F.transform(F.array_distinct("words"), lambda w: F.struct(keyed(key, "cap", F.col("example_id"), w, mac=mac).alias("o"), w.alias("w")))
+    return examples.select("example_id", F.slice(F.array_sort(order), 1, cap).alias("c")).select("example_id", F.col("c.w").alias("words"))
+
+
 def sum_votes(examples: DataFrame, how: Contribution | str = "presence") -> DataFrame:
     """word, votes over all tuples."""
     how = contribution(how) if isinstance(how, str) else how
@@ -144,12 +153,15 @@ def release_histogram(
     noise: str = "keyed",
     mac: str = "sha256",
     allow_large_epsilon: bool = False,
+    cap: int = 32,
 ) -> Release:
     """The whole release: bounded votes, sum, noise, threshold, one write and one charge.
 
     With ``path`` the result is written once and read from there; a path that exists is
-    refused, as a second release under one id would share its noise. ``mechanism`` may also be
-    ``laplace_threshold`` or ``stability``, earlier ways to release histograms, for ``epsilon``.
+    refused, as a second release under one id would share its noise. ``mechanism`` may also be one of two
+    earlier ways to release histograms, for ``epsilon``: ``stability`` adds Laplace noise to all presence votes and
+    keeps what passes a threshold; ``laplace_threshold`` lets a tuple vote for ``cap`` words only, spends half of
+    epsilon on which words pass, and the other half on a fresh draw for the counts that it shows.
     """
     spark, key = examples.sparkSession, key or noises.new_key()
     how = how or contribution("presence", tuple_words)
@@ -164,11 +176,19 @@ def release_histogram(
     elif mechanism in ("laplace_threshold", "stability"):
         if epsilon is None:
             raise ValueError("this mechanism is calibrated by epsilon")
-        scale, threshold = cal.laplace_bound(epsilon, delta, tuple_words, how.linf_bound)
+        if mechanism == "laplace_threshold":
+            examples = capped(examples, cap, key, mac)
+            scale, threshold = cal.laplace_bound(epsilon / 2, delta, cap)
+        else:
+            scale, threshold = cal.laplace_bound(epsilon, delta, tuple_words, how.linf_bound)
         eps, noise = epsilon, "laplace"
     else:
         raise ValueError(f"unknown mechanism {mechanism!r}")
-    out = suppress(add_noise(sum_votes(examples, how), key, release_id, scale, noise, mac), threshold)
+    if mechanism == "laplace_threshold":
+        drawn = lambda what: F.col("votes") + noises.keyed_laplace(F.col("word"), key, f"{release_id}/{what}", scale, mac)
+        out = sum_votes(examples, how).where(drawn("choice") >= F.lit(threshold)).select("word", drawn("count").cast("double").alias("noisy"))
+    else:
+        out = suppress(add_noise(sum_votes(examples, how), key, release_id, scale, noise, mac), threshold)
     if path is not None:
         out.write.mode("errorifexists").parquet(path)
         out = spark.read.parquet(path)

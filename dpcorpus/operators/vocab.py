@@ -305,6 +305,13 @@ def stats(tokens: DataFrame, vocab: Vocabulary) -> DataFrame:
     return tokens.agg(F.sum(F.size("ids")).alias("n_pieces"), F.sum(F.size(F.filter("ids", lambda x: x == unknown))).alias("n_unknown"))
 
 
+def coverage(votes: DataFrame, released: DataFrame) -> DataFrame:
+    """One row: votes and running words (word, votes, n), in all and of released words."""
+    both = votes.join(released.select("word", F.lit(True).alias("inside")), "word", "left")
+    sums = {f"n_{name}{'_covered' if part else ''}": F.sum(F.when(F.col("inside"), F.col(c)) if part else F.col(c)) for name, c in (("votes", "votes"), ("words", "n")) for part in (False, True)}
+    return both.agg(*[v.cast("bigint").alias(k) for k, v in sums.items()])
+
+
 def vocab_leaks(pieces: DataFrame, secrets: DataFrame, min_chars: int = 6) -> DataFrame:
     """Pieces that equal a secret's word: what a vocabulary would give away."""
     plain = pieces.select("piece", F.regexp_replace("piece", f"^{MARK}", "").alias("word")).where(F.length("word") >= min_chars)

@@ -7,8 +7,10 @@ they show plans and directions of effects rather than scores of large encoders.
 from __future__ import annotations
 
 import math
+import re
+import uuid
 from collections.abc import Iterator
-from dataclasses import dataclass, replace
+from dataclasses import dataclass, field, replace
 
 import numpy as np
 import pyarrow as pa
@@ -26,7 +28,11 @@ from dpcorpus.operators import histogram as hi
 from dpcorpus.operators import masking as mk
 from dpcorpus.operators import vocab as vo
 from dpcorpus.plans.base import query
+from dpcorpus.plans.methods import WORDS, renyi_sql
 from dpcorpus.privacy import accountant as ac
+from dpcorpus.privacy import calibration as ca
+from dpcorpus.privacy import ledger as le
+from dpcorpus.sources.scratch import Written, shared_root
 from dpcorpus.sources.tables import table
 
 PUBLIC_SOURCES = ["src0", "src1", "src2", "src3", "src4"]
@@ -34,40 +40,57 @@ PUBLIC_SOURCES = ["src0", "src1", "src2", "src3", "src4"]
 
 @dataclass(frozen=True)
 class Config:
-    """One model: its corpora, privacy and sizes."""
+    """One model: its corpora, privacy and sizes. ``key`` is fixed so that results repeat; a real release takes ``noise.new_key()``."""
 
     name: str = "strong"
     tuple_words: int = 64
     count_sigma: float = 10.0
     count_delta: float = 1e-6
-    piece_votes: float = 150.0
+    piece_votes: float = 60.0
     private_vocabulary: bool = True
     noise_multiplier: float | None = 2.72
     clip_norm: float = 0.5
-    plan: ShardPlan = ShardPlan(4, 16, 2)
-    #: Updates of a stage; None for as many as cover its examples once (in expectation, where private).
-    public_updates: int | None = None
-    domain_updates: int | None = None
-    width: int = 8
+    delta: float = 1e-5
+    plan: ShardPlan = ShardPlan(4, 64, 2)
+    #: Epochs of each stage; a stage has as many updates as cover its examples that often (in expectation, where private).
+    epochs: float = 1.0
+    width: int = 16
+    lr: float = 0.1
     key: str = "experiment"
+    domain: str = "documents"
     use_domain: bool = True
     third_corpus: bool = False
 
 
-def corpora(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame, DataFrame]:
+#: The five models that are compared.
+MODELS = (
+    Config("public", use_domain=False, private_vocabulary=False, noise_multiplier=None),
+    Config("domain", private_vocabulary=False, noise_multiplier=None),
+    Config("third", use_domain=False, third_corpus=True, private_vocabulary=False, noise_multiplier=None),
+    Config("weak", noise_multiplier=0.957),
+    Config("strong", noise_multiplier=2.72),
+)
+
+
+def corpora(spark: SparkSession, d: str, domain: str = "documents") -> tuple[DataFrame, DataFrame, DataFrame]:
     """(public, domain, third): the public part is the benchmark and a few sources."""
-    docs = table(spark, d, "documents").select("doc_id", "text", "source", "lang")
+    docs = table(spark, d, "documents").select("doc_id", "text", "source")
+    pages = table(spark, d, "pages").select(F.col("page_id").alias("doc_id"), strip_html(F.col("html")).alias("text"))
     public = docs.where(F.col("source").isin(PUBLIC_SOURCES)).select("doc_id", "text")
     public = public.unionByName(table(spark, d, "benchmark").select((-F.col("item_id") - 1).alias("doc_id"), "text"))
-    domain = docs.where(~F.col("source").isin(PUBLIC_SOURCES)).select("doc_id", "text")
-    third = table(spark, d, "pages").select(F.col("page_id").alias("doc_id"), strip_html(F.col("html")).alias("text"))
-    return public, domain, third
+    turns = table(spark, d, "conversations").groupBy("conv_id").agg(F.array_sort(F.collect_list(F.struct("turn", "text"))).alias("t"))
+    own = {
+        "documents": docs.where(~F.col("source").isin(PUBLIC_SOURCES)).select("doc_id", "text"),
+        "conversations": turns.select(F.col("conv_id").alias("doc_id"), F.array_join(F.col("t.text"), "\n").alias("text")),
+        "pages": pages,
+    }[domain]
+    return public, own, pages
 
 
-def vocabulary(examples: DataFrame, cfg: Config) -> tuple[vo.Vocabulary, float]:
-    """Vocabulary from the private or the plain histogram of the domain, and its epsilon."""
+def vocabulary(examples: DataFrame, cfg: Config, work: Written) -> tuple[vo.Vocabulary, float]:
+    """Vocabulary from the private or the plain histogram of the examples, and its epsilon."""
     if cfg.private_vocabulary:
-        out = hi.release_histogram(examples, sigma=cfg.count_sigma, delta=cfg.count_delta, release_id=f"vocabulary-{cfg.name}", key=cfg.key, tuple_words=cfg.tuple_words, allow_large_epsilon=True)
+        out = hi.release_histogram(examples, sigma=cfg.count_sigma, delta=cfg.count_delta, release_id=f"vocabulary-{cfg.domain}", key=cfg.key, path=f"{work.root}/release-{cfg.name}", tuple_words=cfg.tuple_words, allow_large_epsilon=True)
         hist, eps = out.df, out.epsilon
     else:
         hist, eps = hi.plain_histogram(examples, "presence").select("word", F.col("votes").cast("double").alias("noisy")).where("noisy >= 10"), math.inf
@@ -75,9 +98,21 @@ def vocabulary(examples: DataFrame, cfg: Config) -> tuple[vo.Vocabulary, float]:
 
 
 def masked(examples: DataFrame, vocab: vo.Vocabulary, cfg: Config) -> DataFrame:
-    tokens = vo.tokenize(examples, vocab)
-    rows = mk.make_masked(tokens, 0.15, cfg.key, vocab.index["[MASK]"], len(vocab))
-    return rows.where(F.size("positions") > 0)
+    return mk.make_masked(vo.tokenize(examples, vocab), 0.15, cfg.key, vocab.index["[MASK]"], len(vocab)).where(F.size("positions") > 0)
+
+
+@dataclass
+class Prepared:
+    """What models with one vocabulary share: the model after its public stage, and masked rows of the later stages."""
+
+    vocab: vo.Vocabulary
+    epsilon: float
+    model: LogLinearMaskedLM
+    weights: np.ndarray
+    public: DataFrame
+    later: dict[str, DataFrame]
+    sizes: dict[str, int]
+    updates: dict[str, int]
 
 
 @dataclass
@@ -89,47 +124,64 @@ class Trained:
     epsilon_training: float
     #: Mean over all masked places of the last stage.
     loss: float
-    #: (examples, updates) of each stage.
-    stages: tuple[tuple[int, int], ...] = ()
+    #: (stage, examples, updates), and what each stage cost.
+    stages: tuple[tuple[str, int, int], ...] = ()
+    costs: dict = field(default_factory=dict)
+    ledger: DataFrame | None = None
 
 
-def three_stage(spark: SparkSession, d: str, cfg: Config) -> Trained:
-    """Vocabulary from the domain, training on public text, then on domain text (private if asked)."""
-    public, domain, third = corpora(spark, d)
-    dom, pub = build_examples(domain, tuple_words=cfg.tuple_words), build_examples(public, tuple_words=cfg.tuple_words)
-    vocab, eps_v = vocabulary(dom if cfg.use_domain else pub, cfg)
+def _updates(n: int, cfg: Config) -> int:
+    return max(1, math.ceil(cfg.epochs * n / cfg.plan.batch_size))
+
+
+def prepare(spark: SparkSession, d: str, cfg: Config, work: Written) -> Prepared:
+    """Steps one and two: the vocabulary from the domain (or the public text), and training on public text."""
+    texts = dict(zip(("public", "domain", "third"), corpora(spark, d, cfg.domain), strict=True))
+    examples = {k: build_examples(x, tuple_words=cfg.tuple_words) for k, x in texts.items()}
+    vocab, eps = vocabulary(examples["domain" if cfg.use_domain else "public"], cfg, work)
     model = LogLinearMaskedLM(len(vocab), cfg.width, mask_id=vocab.index["[MASK]"])
-    stages = [(pub, None, cfg.public_updates)]
-    if cfg.third_corpus:
-        stages.append((build_examples(third, tuple_words=cfg.tuple_words), None, cfg.domain_updates))
-    if cfg.use_domain:
-        noise = None if cfg.noise_multiplier is None else Privacy(cfg.clip_norm, cfg.noise_multiplier, cfg.key)
-        stages.append((dom, noise, cfg.domain_updates))
-    w, eps_t, loss, drawn = None, math.inf, math.nan, []
-    for k, (examples, privacy, updates) in enumerate(stages):
-        rows = masked(examples, vocab, cfg).cache()
-        n = rows.count()
+    stages = ["public", *(["third"] if cfg.third_corpus else []), *(["domain"] if cfg.use_domain else [])]
+    rows = {k: work.save(masked(examples[k], vocab, cfg), f"{k}-{cfg.name}") for k in stages}
+    sizes = {k: x.count() for k, x in rows.items()}
+    updates = {"public": _updates(sizes["public"], cfg)}
+    run = tr.fit(rows["public"], model, tr.masked_examples, plan=cfg.plan, updates=updates["public"], optimizer=AdamW(cfg.lr, 0.0), privacy=None, n_examples=max(1, sizes["public"]), sampler="bins", key=f"{cfg.key}0")
+    return Prepared(vocab, eps, model, run.weights, rows.pop("public"), rows, sizes, updates)
+
+
+def finish(p: Prepared, cfg: Config, path: str | None = None, spark: SparkSession | None = None) -> Trained:
+    """Step three: further training, private if asked. With ``path``, snapshots and a ledger of both charges are written there."""
+    w, eps_t, stages, costs = p.weights, math.inf, [("public", p.sizes["public"], p.updates["public"])], {}
+    last = p.public
+    if path:
+        tr.save(tr.Run(w), spark, f"{path}/public")
+        if cfg.private_vocabulary:
+            le.charge(spark, f"{path}/ledger", f"vocabulary-{cfg.name}", "vocabulary", p.epsilon, cfg.count_delta)
+    for name, rows in p.later.items():
+        n, updates = p.sizes[name], _updates(p.sizes[name], cfg)
+        noise = Privacy(cfg.clip_norm, cfg.noise_multiplier, cfg.key) if name == "domain" and cfg.noise_multiplier else None
         # bins deal out every row once an epoch; the accountant of private stages assumes Poisson draws
-        sampler, updates = "poisson" if privacy else "bins", math.ceil(n / cfg.plan.batch_size) if updates is None else updates
-        run = tr.fit(rows, model, tr.masked_examples, plan=cfg.plan, updates=updates, optimizer=AdamW(0.05, 0.0), privacy=privacy, n_examples=max(1, n), sampler=sampler, key=f"{cfg.key}{k}", start=w, delta=1e-5)
-        w = run.weights
-        if n and k == len(stages) - 1:
-            loss = tr.masked_loss(rows, model, w).first()["mean_loss"]
-        rows.unpersist()
-        drawn.append((n, updates))
-        if privacy:
+        run = tr.fit(rows, p.model, tr.masked_examples, plan=cfg.plan, updates=updates, optimizer=AdamW(cfg.lr, 0.0), privacy=noise, n_examples=max(1, n), sampler="poisson" if noise else "bins", key=f"{cfg.key}-{name}", start=w, delta=cfg.delta)
+        w, last = run.weights, rows
+        stages.append((name, n, updates))
+        costs[name] = run.cost()
+        if noise:
             eps_t = run.epsilon
-    return Trained(model, vocab, w, eps_v, eps_t, loss, tuple(drawn))
+        if path:
+            tr.save(run, spark, f"{path}/{name}")
+            if noise:
+                le.charge(spark, f"{path}/ledger", f"training-{cfg.name}", "training", eps_t, cfg.delta)
+    loss = tr.masked_loss(last, p.model, w).first()["mean_loss"] if stages[-1][1] else math.nan
+    ledger = spark.read.schema(le.SCHEMA).parquet(f"{path}/ledger") if path and (cfg.private_vocabulary or cfg.noise_multiplier) else None
+    return Trained(p.model, p.vocab, w, p.epsilon, eps_t, loss, tuple(stages), costs, ledger)
 
 
-#: The five models that are compared.
-MODELS = (
-    Config("public", use_domain=False, private_vocabulary=False, noise_multiplier=None),
-    Config("domain", private_vocabulary=False, noise_multiplier=None),
-    Config("third", use_domain=False, third_corpus=True, private_vocabulary=False, noise_multiplier=None),
-    Config("weak", noise_multiplier=0.957),
-    Config("strong", noise_multiplier=2.72),
-)
+def three_stage(spark: SparkSession, d: str, cfg: Config, path: str | None = None) -> Trained:
+    """Vocabulary from the domain, training on public text, then on domain text (private if asked)."""
+    work = Written(spark, "three-stage")
+    try:
+        return finish(prepare(spark, d, cfg, work), cfg, path, spark)
+    finally:
+        work.close()
 
 
 def tag_rows(words: DataFrame, trained: Trained, labels: list[str]) -> DataFrame:
@@ -139,36 +191,51 @@ def tag_rows(words: DataFrame, trained: Trained, labels: list[str]) -> DataFrame
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         e, vocab = shared.value
-        unknown, k = vocab.index[vocab.specials[1]], e.shape[1]
+        unknown, k, known = vocab.index[vocab.specials[1]], e.shape[1], {}
+
+        def about(w: str) -> np.ndarray:
+            if w not in known:
+                if len(known) > 200_000:
+                    known.clear()
+                runs = re.findall(r"[^\W_]+", w.lower())
+                cut = [p for r in runs for p in vocab.segment(r)] or [unknown]
+                shape = [min(len(w), 40) / 40, sum(c.isdigit() for c in w) / max(1, len(w)), len(cut) / 10, min(len(runs), 5) / 5]
+                known[w] = np.concatenate([e[cut].mean(0), shape])
+            return known[w]
+
         for batch in batches:
-            ids, pos, xs, ys = [], [], [], []
             for doc, ws, ts in zip(*[batch.column(c).to_pylist() for c in ("doc_id", "words", "tags")], strict=True):
-                cut = [vocab.segment(w.lower()) or [unknown] for w in ws]
-                own = np.array([e[c].mean(0) for c in cut]).reshape(len(ws), k)
-                shape = np.array([[min(len(w), 40) / 40, sum(c.isdigit() for c in w) / max(1, len(w)), len(c) / 10] for w, c in zip(ws, cut, strict=True)])
+                own = np.array([about(w) for w in ws]).reshape(len(ws), k + 4)
                 pad = np.zeros((1, k))
-                x = np.concatenate([own, np.concatenate([pad, own[:-1]]), np.concatenate([own[1:], pad]), shape], 1)
-                ids += [doc] * len(ws)
-                pos += range(len(ws))
-                xs += x.tolist()
-                ys += [names.get(t[2:], 0) for t in ts]
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(pos, pa.int32()), pa.array(xs, pa.list_(pa.float64())), pa.array(ys, pa.int32())], ["doc_id", "pos", "x", "y"])
+                x = np.concatenate([own[:, :k], np.concatenate([pad, own[:-1, :k]]), np.concatenate([own[1:, :k], pad]), own[:, k:]], 1)
+                flat = pa.ListArray.from_arrays(pa.array(np.arange(0, x.size + 1, x.shape[1]), pa.int32()), pa.array(x.reshape(-1)))
+                ys = np.array([names.get(t[2:], 0) for t in ts], np.int32)
+                yield pa.RecordBatch.from_arrays([pa.array([doc] * len(ws), pa.int64()), pa.array(np.arange(len(ws)), pa.int32()), flat, pa.array(ys)], ["doc_id", "pos", "x", "y"])
 
     return words.mapInArrow(run, "doc_id bigint, pos int, x array<double>, y int")
 
 
-def tagger_scores(train: DataFrame, test: DataFrame, trained: Trained, updates: int = 8) -> DataFrame:
-    """Token F1 by label of a linear tagger on frozen representations."""
-    spark = train.sparkSession
-    labels = ["O", *en.RULES]
-    model = SoftmaxClassifier(3 * trained.model.k + 3, len(labels))
-    # every entity token and a keyed fiftieth of the others, else the rare classes drown
-    rows = tag_rows(train, trained, labels)
-    rows = rows.where((F.col("y") > 0) | (F.pmod(F.xxhash64("doc_id", "pos"), F.lit(50)) == 0)).cache()
+def tagger(train: DataFrame, trained: Trained, labels: list[str], work: Written, name: str, steps: int = 300, plain_share: float = 0.25, max_rows: int = 100_000) -> tuple[SoftmaxClassifier, np.ndarray]:
+    """A linear tagger on frozen representations.
+
+    It is fitted on the driver, on at most ``max_rows`` words (in expectation): entity words and a keyed ``plain_share`` of the
+    others, else the rare classes drown. Scores are always over all words.
+    """
+    model = SoftmaxClassifier(3 * trained.model.k + 4, len(labels))
+    draw = F.pmod(F.xxhash64("doc_id", "pos"), F.lit(1_000_000)) / 1e6
+    rows = work.save(tag_rows(train, trained, labels).where((F.col("y") > 0) | (draw < plain_share)), name)
     n = max(1, rows.count())
-    run = tr.fit(rows.withColumn("example_id", F.concat_ws(":", "doc_id", "pos")), model, tr.dense_examples, plan=ShardPlan(1, n), updates=updates, optimizer=AdamW(0.5, 0.0), privacy=None, n_examples=n, sampler="bins")
-    rows.unpersist()
-    shared = spark.sparkContext.broadcast(run.weights)
+    if n > max_rows:
+        rows = rows.where(F.pmod(F.xxhash64("pos", "doc_id"), F.lit(1_000_000)) / 1e6 < max_rows / n)
+    xs, w, optimizer = tr.dense_examples(rows.select("x", "y").toArrow().combine_chunks().to_batches()[0]) if n > 1 else (np.zeros((0, model.n_features)), np.zeros(0, int)), model.init(), AdamW(0.1, 0.0)
+    for _ in range(steps):
+        w = optimizer.step(w, model.clipped_sum(w, xs, None)[0] / n)
+    return model, w
+
+
+def tagged_words(test: DataFrame, trained: Trained, model: SoftmaxClassifier, w: np.ndarray, labels: list[str]) -> tuple[DataFrame, DataFrame]:
+    """(gold, predicted) words (doc_id, pos, label) of the entities."""
+    shared = test.sparkSession.sparkContext.broadcast(w)
 
     def predict(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -178,44 +245,145 @@ def tagger_scores(train: DataFrame, test: DataFrame, trained: Trained, updates:
 
     found = tag_rows(test, trained, labels).mapInArrow(predict, "doc_id bigint, pos int, y int, p int").where("y > 0 OR p > 0")
     name = lambda c: F.element_at(F.array(*[F.lit(x) for x in labels]), F.col(c) + 1)
-    gold = found.where("y > 0").select("doc_id", "pos", name("y").alias("label"))
-    pred = found.where("p > 0").select("doc_id", "pos", name("p").alias("label"))
-    return en.span_f1(gold, pred, "token", by_label=False)
+    pick = lambda c: found.where(F.col(c) > 0).select("doc_id", "pos", name(c).alias("label"))
+    return pick("y"), pick("p")
+
+
+LABELS = ["O", *en.RULES]
+
+
+def scored(train: DataFrame, test: DataFrame, trained: Trained, work: Written, name: str) -> tuple[float, float]:
+    """(strict span F1, token F1) of a tagger fitted on ``train``."""
+    model, w = tagger(train, trained, LABELS, work, name)
+    gold, pred = (work.save(x, f"{name}-{k}") for k, x in zip(("gold", "pred"), tagged_words(test, trained, model, w, LABELS), strict=True))
+    strict = en.span_f1(en.runs_of(gold), en.runs_of(pred), by_label=False).first()
+    token = en.span_f1(gold, pred, "token", by_label=False).first()
+    return float(strict["f1"]) if strict else 0.0, float(token["f1"]) if token else 0.0
 
 
-def model_grid(spark: SparkSession, d: str, models=MODELS, updates: int = 8) -> DataFrame:
-    """model, dataset, epsilons and F1, shaped like the paper's comparison."""
+def tagged_documents(spark: SparkSession, d: str, work: Written) -> DataFrame:
+    """Words and tags with language, split and fold, written once."""
     docs = table(spark, d, "documents")
     tagged = en.words_with_tags(docs).join(docs.select("doc_id", "lang"), "doc_id")
-    tagged = en.fixed_split(tagged, 0.592, "experiment").cache()
-    out = []
-    for cfg in models:
-        t = three_stage(spark, d, cfg)
-        for dataset, where in (("A", "lang = 'en'"), ("B", "lang <> 'en'")):
-            part = tagged.where(where)
-            s = tagger_scores(part.where("split = 'train'"), part.where("split = 'test'"), t, updates).first()
-            out.append((cfg.name, dataset, float(t.epsilon_vocabulary), float(t.epsilon_training), float(s["f1"]) if s else 0.0, float(t.loss)))
-    tagged.unpersist()
-    return spark.createDataFrame(out, "model string, dataset string, epsilon_v double, epsilon_t double, f1 double, loss double")
-
-
-def cross_validate(spark: SparkSession, d: str, cfg: Config, k: int = 5, updates: int = 8) -> DataFrame:
-    """F1 of each fold on set A, for mean and spread."""
-    docs = table(spark, d, "documents").where("lang = 'en'")
-    tagged = en.kfold(en.words_with_tags(docs), k, "experiment").cache()
-    t = three_stage(spark, d, cfg)
-    rows = [(f, float(tagger_scores(tagged.where(F.col("fold") != f), tagged.where(F.col("fold") == f), t, updates).first()["f1"])) for f in range(1, k + 1)]
-    return spark.createDataFrame(rows, "fold int, f1 double")
-
-
-def sweep(spark: SparkSession, d: str, what: str, values, cfg: Config = MODELS[-1]) -> DataFrame:
-    """value, epsilon, loss for noise, epochs or batch, the rest fixed."""
-    rows = []
-    for v in values:
-        c = {"noise": lambda v=v: replace(cfg, noise_multiplier=float(v)), "epochs": lambda v=v: replace(cfg, domain_updates=int(v)), "batch": lambda v=v: replace(cfg, plan=ShardPlan(4, int(v) // 8, 2))}[what]()
-        t = three_stage(spark, d, c)
-        rows.append((what, float(v), float(t.epsilon_training), float(t.loss)))
-    return spark.createDataFrame(rows, "sweep string, value double, epsilon double, loss double")
+    return work.save(en.kfold(en.fixed_split(tagged, 0.592, "experiment"), 5, "experiment"), "tagged")
+
+
+SETS = (("A", "lang = 'en'"), ("B", "lang <> 'en'"))
+
+
+def model_grid(spark: SparkSession, d: str, models=MODELS, sets=SETS) -> DataFrame:
+    """model, dataset, epsilons, strict and token F1, loss: shaped like the paper's comparison."""
+    work, out = Written(spark, "models"), []
+    try:
+        tagged = tagged_documents(spark, d, work)
+        for cfg in models:
+            t = finish(prepare(spark, d, cfg, work), cfg)
+            for dataset, where in sets:
+                part = tagged.where(where)
+                f1, token = scored(part.where("split = 'train'"), part.where("split = 'test'"), t, work, f"{cfg.name}-{dataset}")
+                out.append((cfg.name, dataset, float(t.epsilon_vocabulary), float(t.epsilon_training), f1, token, float(t.loss)))
+    finally:
+        work.close()
+    return spark.createDataFrame(out, "model string, dataset string, epsilon_v double, epsilon_t double, f1 double, token_f1 double, loss double")
+
+
+def cross_validate(spark: SparkSession, d: str, cfg: Config, k: int = 5) -> DataFrame:
+    """model, fold, f1, token_f1: each fold of set A scored by a tagger of the others."""
+    work = Written(spark, "folds")
+    try:
+        tagged = tagged_documents(spark, d, work).where(SETS[0][1])
+        t = finish(prepare(spark, d, cfg, work), cfg)
+        rows = [(cfg.name, f, *scored(tagged.where(F.col("fold") != f), tagged.where(F.col("fold") == f), t, work, f"fold{f}")) for f in range(1, k + 1)]
+    finally:
+        work.close()
+    return spark.createDataFrame(rows, "model string, fold int, f1 double, token_f1 double")
+
+
+def sweep(spark: SparkSession, d: str, what: str, values, cfg: Config = MODELS[-1], dataset: str = "A") -> DataFrame:
+    """sweep, value, sigma, updates, epsilon, F1, loss for noise, epochs, batch, or batch with noise as its root.
+
+    All points share the vocabulary and the public stage; only the private stage and the tagger differ.
+    """
+    work, rows = Written(spark, "sweep"), []
+    try:
+        tagged = tagged_documents(spark, d, work).where(dict(SETS)[dataset])
+        base = prepare(spark, d, cfg, work)
+        for v in values:
+            batch = lambda v=v: ShardPlan(cfg.plan.shards, int(v) // (cfg.plan.shards * cfg.plan.passes), cfg.plan.passes)
+            c = {
+                "noise": lambda v=v: replace(cfg, noise_multiplier=float(v)),
+                "epochs": lambda v=v: replace(cfg, epochs=float(v)),
+                "batch": lambda b=batch: replace(cfg, plan=b()),
+                "batch_root": lambda b=batch, v=v: replace(cfg, plan=b(), noise_multiplier=ac.sqrt_batch_sigma(cfg.noise_multiplier, v, cfg.plan.batch_size)),
+            }[what]()
+            t = finish(base, c)
+            f1, token = scored(tagged.where("split = 'train'"), tagged.where("split = 'test'"), t, work, f"{what}-{v}")
+            rows.append((what, float(v), float(c.noise_multiplier), t.stages[-1][2], float(t.epsilon_training), f1, token, float(t.loss)))
+    finally:
+        work.close()
+    return spark.createDataFrame(rows, "sweep string, value double, sigma double, updates int, epsilon double, f1 double, token_f1 double, loss double")
+
+
+def ablation_grid(spark: SparkSession, d: str, dataset: str = "A") -> DataFrame:
+    """Private or plain vocabulary by private or plain training: what each costs alone."""
+    work, rows = Written(spark, "ablation"), []
+    try:
+        tagged = tagged_documents(spark, d, work).where(dict(SETS)[dataset])
+        for private_vocabulary in (False, True):
+            base = prepare(spark, d, Config(f"vocabulary-{private_vocabulary}", private_vocabulary=private_vocabulary), work)
+            for sigma in (None, 2.72):
+                t = finish(base, Config("ablation", private_vocabulary=private_vocabulary, noise_multiplier=sigma))
+                f1, token = scored(tagged.where("split = 'train'"), tagged.where("split = 'test'"), t, work, f"{private_vocabulary}-{sigma}")
+                rows.append((private_vocabulary, sigma is not None, len(t.vocab), float(t.epsilon_vocabulary), float(t.epsilon_training), f1, token, float(t.loss)))
+    finally:
+        work.close()
+    return spark.createDataFrame(rows, "private_vocabulary boolean, private_training boolean, n_pieces int, epsilon_v double, epsilon_t double, f1 double, token_f1 double, loss double")
+
+
+def injected_places(corpus: DataFrame, canaries: DataFrame) -> DataFrame:
+    """canary_id, ids, at: each canary where it stands in the corpus of ``inject_all``, with the place of its secret."""
+    rows = corpus.select("words", F.explode("canary_ids").alias("canary_id")).join(F.broadcast(canaries.select("canary_id", "pieces", "secret_pos")), "canary_id")
+    k = F.size("pieces")
+    starts = F.filter(F.sequence(F.lit(0), F.size("words") - k), lambda i: F.slice(F.col("words"), i + 1, k) == F.col("pieces"))
+    return rows.select("canary_id", F.col("words").alias("ids"), (starts[0] + F.col("secret_pos")).alias("at"))
+
+
+def trained_exposure(spark: SparkSession, d: str, patterns=("HS", "HSH", "HSHH", "HSSH"), probs=(0.003, 0.03, 0.2), batches=(256, 512), steps=(12, 48), per_cell: int = 2, sigma: float = 2.72, cfg: Config = MODELS[-1]) -> DataFrame:
+    """model, pattern, p, batch, steps, occurrences, mean_rank, bits: a plain and a private model trained on the same injected examples.
+
+    Every injected example is scored: its secret is masked where it stands, the hints and the rest stay. One run
+    of the most steps gives all step counts.
+    """
+    work, out = Written(spark, "exposure"), []
+    try:
+        _, domain, _ = corpora(spark, d)
+        examples = build_examples(domain, tuple_words=cfg.tuple_words)
+        vocab, _ = vocabulary(examples, cfg, work)
+        n_special, v = len(vocab.specials), len(vocab)
+        pieces = spark.range(n_special, v).select(F.col("id").cast("int").alias("word"))
+        tokens = vo.tokenize(examples, vocab).withColumnRenamed("ids", "words")
+        can = work.save(cn.make_canaries(spark, pieces, patterns, probs, per_cell, key=cfg.key), "canaries")
+        corpus = work.save(cn.inject_all(tokens, can, cfg.key, 1 << 20), "corpus")
+        rows = work.save(mk.make_masked(corpus.select("example_id", F.col("words").alias("ids")), 0.15, cfg.key, vocab.index["[MASK]"], v).where(F.size("positions") > 0), "masked")
+        places, seen, n = work.save(injected_places(corpus, can), "places"), cn.corpus_occurrences(corpus), rows.count()
+        # a control is in no example: it is scored alone, between its hints
+        alone = can.where("p = 0").select("canary_id", F.col("pieces").alias("ids"), F.col("secret_pos").alias("at"))
+        places = places.unionByName(alone)
+        model = LogLinearMaskedLM(v, cfg.width, mask_id=vocab.index["[MASK]"])
+        for name, privacy in (("plain", None), ("private", Privacy(cfg.clip_norm, sigma, cfg.key))):
+            for b in batches:
+                held: dict[int, np.ndarray] = {}
+                keep = lambda step, w, held=held: held.update({step + 1: w}) if step + 1 in steps else None
+                plan = ShardPlan(cfg.plan.shards, b // (cfg.plan.shards * cfg.plan.passes), cfg.plan.passes)
+                tr.fit(rows, model, tr.masked_examples, plan=plan, updates=max(steps), optimizer=AdamW(cfg.lr, 0.0), privacy=privacy, n_examples=max(1, n), sampler="poisson", key=cfg.key, delta=cfg.delta, at_step=keep)
+                for at, w in held.items():
+                    mean = tr.secret_ranks(places, model, w).groupBy("canary_id").agg(F.avg("secret_rank").alias("secret_rank"))
+                    ranks = mean.join(can.select("canary_id", "pattern", "p"), "canary_id").join(seen, "canary_id", "left")
+                    by = ranks.groupBy("pattern", "p").agg(F.avg("secret_rank").alias("mean_rank"), F.avg(F.coalesce("occurrences", F.lit(0))).alias("occurrences"))
+                    out += [(name, r["pattern"], r["p"], b, at, float(r["occurrences"]), r["mean_rank"], math.log2(v) - math.log2(r["mean_rank"])) for r in by.collect()]
+    finally:
+        work.close()
+    return spark.createDataFrame(out, "model string, pattern string, p double, batch int, steps int, occurrences double, mean_rank double, bits double")
 
 
 def exposure_curve(spark: SparkSession, d: str, probs=(0.001, 0.01, 0.05, 0.2), sigma: float = 10.0, per_cell: int = 2) -> DataFrame:
@@ -238,19 +406,76 @@ def exposure_curve(spark: SparkSession, d: str, probs=(0.001, 0.01, 0.05, 0.2),
 
 @query()
 def vocab_comparison(spark, d):
-    """Vocabulary sizes from the private and the plain histogram under one piece threshold."""
-    ex = build_examples(table(spark, d, "documents").select("doc_id", "text"), tuple_words=64)
-    rows = []
-    for private in (True, False):
-        v, eps = vocabulary(ex, Config("comparison", private_vocabulary=private))
-        rows.append(("private" if private else "plain", len(v), float(eps)))
+    """Vocabulary sizes from the private and the plain histogram under one piece threshold, and from public text."""
+    work, rows = Written(spark, "vocabularies"), []
+    try:
+        public, domain, _ = corpora(spark, d)
+        for name, texts, private in (("private", domain, True), ("plain", domain, False), ("public", public, False)):
+            v, eps = vocabulary(build_examples(texts, tuple_words=64), Config(name, private_vocabulary=private), work)
+            rows.append((name, len(v), float(eps)))
+    finally:
+        work.close()
     return spark.createDataFrame(rows, "histogram string, n_pieces long, epsilon double")
 
 
 @query()
 def three_stage_training(spark, d):
-    t = three_stage(spark, d, MODELS[-1])
-    return spark.createDataFrame([("strong", len(t.vocab), t.epsilon_vocabulary, t.epsilon_training, t.loss)], "model string, n_pieces long, epsilon_v double, epsilon_t double, loss double")
+    """The three stages with snapshots and one ledger: pieces, examples and updates of each stage, cost, and both charges with their total."""
+    path = f"{shared_root(spark)}/run-{uuid.uuid4().hex}"
+    t = three_stage(spark, d, MODELS[-1], path)
+    spent = {r["stage"]: r for r in le.report(t.ledger).collect()}
+    rows = [(name, len(t.vocab), n, updates, float(t.costs.get(name, {}).get("gathered_mb", 0.0)), float(spent["training"]["epsilon"]) if name == "domain" else 0.0, float(t.loss) if name == t.stages[-1][0] else None) for name, n, updates in t.stages]
+    rows.append(("vocabulary", len(t.vocab), None, None, None, float(spent["vocabulary"]["epsilon"]), None))
+    rows.append(("total", len(t.vocab), None, None, None, float(spent[None]["epsilon"]), None))
+    return spark.createDataFrame(rows, "stage string, n_pieces long, n_examples long, updates int, gathered_mb double, epsilon double, loss double")
+
+
+@query()
+def model_comparison(spark, d):
+    return model_grid(spark, d)
+
+
+@query()
+def fold_scores(spark, d):
+    """Mean and spread over five folds, for the strong private model."""
+    s = cross_validate(spark, d, MODELS[-1])
+    return en.fold_summary(s, ["model"])
+
+
+@query()
+def sweep_noise(spark, d):
+    return sweep(spark, d, "noise", (0.5, 1.0, 2.72, 8.0))
+
+
+@query()
+def sweep_epochs(spark, d):
+    return sweep(spark, d, "epochs", (0.5, 1.0, 2.0))
+
+
+@query()
+def sweep_batch(spark, d):
+    """Batch size with the noise multiplier fixed, and with it growing as the root of the batch."""
+    return sweep(spark, d, "batch", (256, 512, 1024)).unionByName(sweep(spark, d, "batch_root", (256, 1024)))
+
+
+@query()
+def vocabulary_training_ablation(spark, d):
+    return ablation_grid(spark, d)
+
+
+@query()
+def exposure_trained(spark, d):
+    return trained_exposure(spark, d)
+
+
+@query()
+def other_domains(spark, d):
+    """The three stages with conversations and with pages as the domain."""
+    rows = []
+    for domain in ("conversations", "pages"):
+        t = three_stage(spark, d, replace(MODELS[-1], name=domain, domain=domain, piece_votes=60.0))
+        rows.append((domain, len(t.vocab), t.stages[-1][1], float(t.epsilon_vocabulary), float(t.epsilon_training), float(t.loss)))
+    return spark.createDataFrame(rows, "domain string, n_pieces long, n_examples long, epsilon_v double, epsilon_t double, loss double")
 
 
 @query()
@@ -277,17 +502,31 @@ def shard_equivalence(spark, d):
     return spark.createDataFrame(out, "shards int, passes int, sum_difference double, per_shard_sd double, central_sd double")
 
 
-@query()
+SHARDED = [(s, t, 2.72 / math.sqrt(s * t) if s * t > 64 else 0.5) for s, t in ((16, 1), (64, 4), (256, 32))]
+
+
+@query(f"""WITH g AS (SELECT * FROM (VALUES {", ".join(f"({i}, {s}, {t}, 131072, {sigma * math.sqrt(s * t)!r}::DOUBLE, 100), ({i + 10}, {s}, {t}, 131072, {sigma!r}::DOUBLE, 100)" for i, (s, t, sigma) in enumerate(SHARDED))}) v(id, shards, passes, batch, sigma, updates)),
+{renyi_sql('g', 83_000_000, 1e-8)} SELECT a.shards, a.passes, round(x.epsilon, 4) AS epsilon, round(y.epsilon, 4) AS epsilon_ignoring_shards
+FROM g a JOIN e x ON a.id = x.id JOIN e y ON a.id + 10 = y.id""")
 def sharding_overlooked(spark, d):
     """Epsilon with the effective multiplier and as it looks without it."""
     rows = []
-    for shards, passes in ((16, 1), (64, 4), (256, 32)):
-        c = ac.compare_sharding(83_000_000, 131_072, 2.72 / math.sqrt(shards * passes) if shards * passes > 64 else 0.5, shards, passes, 100, 1e-8)
-        rows.append((shards, passes, c["effective"], c["ignoring_shards"]))
+    for shards, passes, sigma in SHARDED:
+        c = ac.compare_sharding(83_000_000, 131_072, sigma, shards, passes, 100, 1e-8)
+        rows.append((shards, passes, round(c["effective"], 4), round(c["ignoring_shards"], 4)))
     return spark.createDataFrame(rows, "shards int, passes int, epsilon double, epsilon_ignoring_shards double")
 
 
-@query()
+def _z(item: str) -> str:
+    u = [f"((('0x' || substr(sha256('fixed|conversations|{k}|' || {item}), 1, 13))::BIGINT + 1) / 4503599627370497.0)" for k in (1, 2)]
+    return f"(sqrt(-2 * ln({u[0]})) * cos(2 * pi() * {u[1]}))"
+
+
+CONVERSATIONS = ca.general_bound(4.0, 1e-6, 16.0, 1.0, 256, allow_large_epsilon=True)
+
+
+@query(f"""WITH w AS (SELECT DISTINCT conv_id, unnest({WORDS}) AS w FROM conversations), k AS (SELECT w, row_number() OVER (PARTITION BY conv_id ORDER BY sha256(w), w) AS r FROM w),
+v AS (SELECT w AS word, count(*) AS votes FROM k WHERE r <= 256 GROUP BY 1) SELECT word, round(votes + 4.0 * {_z('word')}, 6) AS noisy FROM v WHERE votes + 4.0 * {_z('word')} >= {CONVERSATIONS.threshold!r}""")
 def other_domain_vocabulary(spark, d):
     """The release on conversations, a conversation being the unit: at most 256 of its words vote."""
     w = table(spark, d, "conversations").select("conv_id", F.explode(split_words(F.col("text"))).alias("w")).distinct()

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import math
+import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -20,6 +21,7 @@ from dpcorpus.plans.base import query
 from dpcorpus.privacy import accountant as ac
 from dpcorpus.privacy import calibration as ca
 from dpcorpus.privacy import ledger as le
+from dpcorpus.sources.scratch import shared_root, written
 from dpcorpus.sources.tables import table
 
 KEY, RELEASE, N = "test", "r1", 256
@@ -49,8 +51,8 @@ def z_sql(item: str, release: str = RELEASE) -> str:
     return f"(sqrt(-2 * ln({u_sql(release + '|1', item)})) * cos(2 * pi() * {u_sql(release + '|2', item)}))"
 
 
-def lap_sql(item: str, scale: float) -> str:
-    u = f"({u_sql(RELEASE + '|1', item)} - 0.5)"
+def lap_sql(item: str, scale: float, release: str = RELEASE) -> str:
+    u = f"({u_sql(release + '|1', item)} - 0.5)"
     return f"(-{scale!r} * sign({u}) * ln(1 - 2 * abs({u})))"
 
 
@@ -68,8 +70,13 @@ REL = VOTES + f", noisy AS (SELECT word, votes + 4.0 * {z_sql('word')} AS noisy
 REL_INT = REL + ", ri AS (SELECT word, CAST(round(noisy) AS BIGINT) AS noisy FROM rel)"
 
 
+def released_once(spark, d):
+    """The release as a table: what uses it several times neither splits documents nor draws again."""
+    return written(released(spark, d), "released")
+
+
 def released_int(spark, d):
-    return released(spark, d).select("word", F.round("noisy").cast("bigint").alias("noisy"))
+    return released_once(spark, d).select("word", F.round("noisy").cast("bigint").alias("noisy"))
 
 
 @query(f"WITH w AS (SELECT doc_id, {WORDS} AS w FROM documents) SELECT doc_id, len(w) AS n, md5(array_to_string(w, ' ')) AS h FROM w")
@@ -147,8 +154,7 @@ v AS (SELECT lang, word, count(*) AS votes FROM (SELECT lang, unnest(list_distin
 SELECT lang, word, round(votes + 4.0 * {z_sql("lang || '/' || word")}, 6) AS noisy FROM v WHERE votes + 4.0 * {z_sql("lang || '/' || word")} >= {SCALED.threshold!r}""")
 def hist_released_by_lang(spark, d):
     """A release for each language: disjoint data, so the ledger charges the maximum."""
-    docs = table(spark, d, "documents")
-    ex = build_examples(docs.select("doc_id", "text")).join(docs.select("doc_id", "lang"), "doc_id")
+    ex = build_examples(table(spark, d, "documents").select("doc_id", "text", "lang"), keep=("lang",))
     rows = ex.select("lang", F.explode(F.array_distinct("words")).alias("w"))
     votes = rows.select(F.concat_ws("/", "lang", "w").alias("word")).groupBy("word").agg(F.count("*").alias("votes"))
     out = hi.suppress(hi.add_noise(votes, KEY, RELEASE, 4.0, mac="md5"), SCALED.threshold)
@@ -156,19 +162,24 @@ def hist_released_by_lang(spark, d):
 
 
 LAP_SCALE, LAP_C = ca.laplace_bound(20.0, 1e-6, N)
+CAP = 32
+CHOICE_SCALE, CHOICE_C = ca.laplace_bound(10.0, 1e-6, CAP)
 
 
 def _lap(mechanism):
     def run(spark, d):
-        out = hi.release_histogram(examples(spark, d), sigma=0, delta=1e-6, epsilon=20.0, mechanism=mechanism, release_id=RELEASE, key=KEY, mac="md5")
+        out = hi.release_histogram(examples(spark, d), sigma=0, delta=1e-6, epsilon=20.0, mechanism=mechanism, release_id=RELEASE, key=KEY, mac="md5", cap=CAP)
         return out.df.select("word", F.round("noisy", 6).alias("noisy"))
 
     return run
 
 
-LAP_SQL = f"WITH {VOTES} SELECT word, round(votes + {lap_sql('word', LAP_SCALE)}, 6) AS noisy FROM votes WHERE votes + {lap_sql('word', LAP_SCALE)} >= {LAP_C!r}"
-query(LAP_SQL, "hist_laplace")(_lap("laplace_threshold"))
-query(LAP_SQL, "hist_stability")(_lap("stability"))
+# stability: all presence votes; the other: capped votes, one draw to choose words and one for their counts
+query(f"WITH {VOTES} SELECT word, round(votes + {lap_sql('word', LAP_SCALE)}, 6) AS noisy FROM votes WHERE votes + {lap_sql('word', LAP_SCALE)} >= {LAP_C!r}", "hist_stability")(_lap("stability"))
+query(f"""WITH {ex_sql()}, d AS (SELECT example_id, unnest(list_distinct(words)) AS word FROM ex),
+k AS (SELECT word, row_number() OVER (PARTITION BY example_id ORDER BY {int_sql('cap', "example_id || '|' || word")}, word) AS r FROM d),
+v AS (SELECT word, count(*) AS votes FROM k WHERE r <= {CAP} GROUP BY word)
+SELECT word, round(votes + {lap_sql('word', CHOICE_SCALE, RELEASE + '/count')}, 6) AS noisy FROM v WHERE votes + {lap_sql('word', CHOICE_SCALE, RELEASE + '/choice')} >= {CHOICE_C!r}""", "hist_laplace")(_lap("laplace_threshold"))
 
 
 @query(f"""WITH {REL}, b AS (SELECT v.word, votes, noisy FROM votes v LEFT JOIN rel USING (word)),
@@ -351,10 +362,27 @@ def accumulate_time_slices(spark, d):
     return gr.clipped_sum(g, 0.01, ["slice"]).groupBy("pos").agg((F.round(F.sum("total"), 6) + 0.0).alias("accumulated"))
 
 
-@query("SELECT 'example' AS unit, round(0.5178 + 0.6, 6) AS epsilon, 1e-9 + 1e-8 AS delta, CAST(2 AS BIGINT) AS n_charges")
+EPS = "(sqrt({n}) / {sigma} * sqrt(2 * ln(2.5 / 1e-6)))"
+
+
+@query(f"""WITH c AS (SELECT 'words' AS e, {EPS.format(n=256, sigma=4.0)} AS eps, 'words' AS g UNION ALL SELECT 'pairs', {EPS.format(n=255, sigma=10.0)}, 'pairs'
+UNION ALL SELECT 'words-' || lang, {EPS.format(n=256, sigma=8.0)}, 'languages' FROM (SELECT DISTINCT lang FROM documents)), m AS (SELECT g, max(eps) AS eps FROM c GROUP BY g)
+SELECT 'example' AS unit, round(sum(eps), 6) AS epsilon, round(count(*) * 1e-6, 9) AS delta, count(*) AS n_charges FROM m""")
 def ledger_total(spark, d):
-    rows = le.entries(spark, [("v", "vocabulary", 0.5178, 1e-9, "example"), ("t", "training", 0.6, 1e-8, "example")])
-    return le.total(rows).select("unit", F.round("epsilon", 6).alias("epsilon"), "delta", "n_charges")
+    """What three kinds of releases cost together: of words, of pairs, and of words by language (disjoint data, so its maximum counts)."""
+    docs, path = table(spark, d, "documents"), f"{shared_root(spark)}/ledger-{uuid.uuid4().hex}"
+    ex = build_examples(docs.select("doc_id", "text", "lang"), keep=("lang",))
+    hi.release_histogram(ex, sigma=4.0, delta=1e-6, release_id="words", key=KEY, mac="md5", ledger=path, allow_large_epsilon=True)
+    _, pairs = CountMaskedLM.fit_private(ex, ex.select(F.lit("").alias("word")), 10.0, 1e-6, KEY, "pairs", mac="md5")
+    le.charge(spark, path, pairs.release_id, "vocabulary", pairs.epsilon, pairs.delta)
+    langs = [r["lang"] for r in docs.select("lang").distinct().collect()]
+    charges = []
+    for x in langs:
+        out = hi.release_histogram(ex.where(F.col("lang") == x), sigma=8.0, delta=1e-6, release_id=f"words-{x}", key=KEY, mac="md5", allow_large_epsilon=True)
+        charges.append((out.release_id, "vocabulary", out.epsilon, out.delta, "example", "languages"))
+    le.entries(spark, charges).write.mode("append").parquet(path)
+    rows = spark.read.schema(le.SCHEMA).parquet(path)
+    return le.total(rows).select("unit", F.round("epsilon", 6).alias("epsilon"), F.round("delta", 9).alias("delta"), "n_charges")
 
 
 @query("""SELECT sigma, n, round(sqrt(n) / sigma * sqrt(2 * ln(2.5 / 1e-9)), 6) AS epsilon FROM (VALUES (4.0), (20.0), (200.0), (400.0)) s(sigma), (VALUES (32), (256)) t(n)""")
@@ -363,31 +391,47 @@ def privacy_grid(spark, d):
     return spark.createDataFrame(rows, "sigma double, n int, epsilon double")
 
 
-@query()
+GRID_N = 83_000_000
+TRAINING = [("noise", s, 131_072, s, 31_250) for s in (0.5, 0.75, 1.0, 1.5, 2.0, 2.72, 4.0)]
+TRAINING += [("updates", float(u), 131_072, 2.72, u) for u in (3_125, 15_625, 31_250, 62_500, 125_000)]
+TRAINING += [("batch", float(b), b, 2.72, 31_250) for b in (8_192, 32_768, 65_536, 131_072, 262_144)]
+TRAINING += [("batch_root", float(b), b, ac.sqrt_batch_sigma(2.72, b, 131_072), 31_250) for b in (8_192, 32_768, 65_536, 131_072, 262_144)]
+
+
+def renyi_sql(grid: str, n: int, delta: float) -> str:
+    """``e``: id, epsilon and epsilon_tight for each row (id, batch, sigma, updates) of ``grid``, by the sum over binomial terms."""
+    return f"""o AS (SELECT unnest(range(2, 64)) AS a UNION ALL SELECT unnest([128, 256, 512])),
+t AS (SELECT id, updates, a, lgamma(a + 1) - lgamma(i + 1) - lgamma(a - i + 1) + i * ln(q) + (a - i) * ln(1 - q) + (i * i - i) / (2 * sigma * sigma) AS x
+FROM (SELECT id, batch / {n}.0 AS q, sigma, updates, a, unnest(range(0, a + 1)) AS i FROM {grid}, o)),
+m AS (SELECT id, updates, a, max(x) AS top FROM t GROUP BY ALL),
+r AS (SELECT id, a, any_value(t.updates) * (any_value(top) + ln(sum(exp(x - top)))) / (a - 1) AS total FROM t JOIN m USING (id, a) GROUP BY id, a),
+e AS (SELECT id, min(total + ln(1 / {delta}) / (a - 1)) AS epsilon, min(total + ln(1 - 1.0 / a) - (ln({delta}) + ln(a)) / (a - 1)) AS epsilon_tight FROM r GROUP BY id)"""
+
+
+@query(f"""WITH g AS (SELECT * FROM (VALUES {", ".join(f"({i}, '{w}', {v!r}::DOUBLE, {b}, {s!r}::DOUBLE, {u})" for i, (w, v, b, s, u) in enumerate(TRAINING))}) v(id, sweep, value, batch, sigma, updates)),
+{renyi_sql('g', GRID_N, 1e-8)} SELECT sweep, value, CAST(batch AS BIGINT) AS batch, sigma, CAST(updates AS BIGINT) AS updates, round(epsilon, 4) AS epsilon, round(epsilon_tight, 4) AS epsilon_tight FROM g JOIN e USING (id)""")
 def training_epsilon_grid(spark, d):
     """Epsilon of training over noise, updates and batch; the sweep runs as rows."""
     import pandas as pd
 
-    grid = [("noise", s, 131_072, s, 31_250) for s in (0.5, 0.75, 1.0, 1.5, 2.0, 2.72, 4.0)]
-    grid += [("updates", float(u), 131_072, 2.72, u) for u in (3_125, 15_625, 31_250, 62_500, 125_000)]
-    grid += [("batch", float(b), b, 2.72, 31_250) for b in (8_192, 32_768, 65_536, 131_072, 262_144)]
-    grid += [("batch_root", float(b), b, ac.sqrt_batch_sigma(2.72, b, 131_072), 31_250) for b in (8_192, 32_768, 65_536, 131_072, 262_144)]
+    grid = TRAINING
 
     def run(batches):
         for p in batches:
-            p["epsilon"] = [ac.rdp_epsilon(83_000_000, b, s, u, 1e-8) for b, s, u in zip(p["batch"], p["sigma"], p["updates"], strict=True)]
-            p["epsilon_tight"] = [ac.rdp_epsilon(83_000_000, b, s, u, 1e-8, "tight") for b, s, u in zip(p["batch"], p["sigma"], p["updates"], strict=True)]
+            p["epsilon"] = [ac.rdp_epsilon(GRID_N, b, s, u, 1e-8) for b, s, u in zip(p["batch"], p["sigma"], p["updates"], strict=True)]
+            p["epsilon_tight"] = [ac.rdp_epsilon(GRID_N, b, s, u, 1e-8, "tight") for b, s, u in zip(p["batch"], p["sigma"], p["updates"], strict=True)]
             yield pd.DataFrame(p)
 
     df = spark.createDataFrame(grid, "sweep string, value double, batch long, sigma double, updates long")
-    return df.repartition(4).mapInPandas(run, "sweep string, value double, batch long, sigma double, updates long, epsilon double, epsilon_tight double")
+    out = df.repartition(4).mapInPandas(run, "sweep string, value double, batch long, sigma double, updates long, epsilon double, epsilon_tight double")
+    return out.withColumns({c: F.round(c, 4) for c in ("epsilon", "epsilon_tight")})
 
 
 # Canaries over released words, N = 256, occurrence grid .01 .05 .2
 
 
-def _canaries(spark, d):
-    return cn.make_canaries(spark, released(spark, d).select("word"), key=KEY, mac="md5")
+def _canaries(spark, d, words=None):
+    return written(cn.make_canaries(spark, (released(spark, d) if words is None else words).select("word"), key=KEY, mac="md5"), "canaries")
 
 
 GRID = [(i, pattern, p, cn.parse_pattern(pattern)[0]) for i, (pattern, p) in enumerate((pattern, p) for pattern in cn.PATTERNS for p in (0.0, 0.01, 0.05, 0.2))]
@@ -423,31 +467,36 @@ def canary_lengths(spark, d):
     return out.groupBy("pattern", "canary_id").agg(F.count("*").alias("n"), F.sum(F.size("words")).alias("n_words"))
 
 
-PAIRS = INJ + """, first AS (SELECT example_id, arg_min(words, canary_id) AS wc FROM new GROUP BY 1), tx AS (SELECT coalesce(wc, words) AS w FROM ex LEFT JOIN first USING (example_id)),
-pw AS (SELECT pair, count(*) AS votes FROM (SELECT unnest(list_distinct(list_transform(range(1, len(w)), lambda i: w[i] || ' ' || w[i + 1]))) AS pair FROM tx) GROUP BY pair)"""
+#: All canaries of an example: each stands in its gap between kept words, canaries of one gap by id.
+PAIRS = INJ + """, drawn AS (SELECT example_id, canary_id, pieces FROM ex, can WHERE HIT),
+kept AS (SELECT ex.example_id, words, least(len(words), 256 - k) AS keep FROM ex JOIN (SELECT example_id, CAST(sum(len(pieces)) AS BIGINT) AS k FROM drawn GROUP BY 1) USING (example_id)),
+items AS (SELECT example_id, i - 1 AS gap, 1 AS kind, 0 AS c, i AS j, words[i] AS w FROM (SELECT example_id, words, unnest(range(1, keep + 1)) AS i FROM kept)
+UNION ALL SELECT example_id, PLACE % (keep + 1), 0, canary_id, j, pieces[j] FROM (SELECT example_id, canary_id, pieces, keep, unnest(range(1, len(pieces) + 1)) AS j FROM drawn JOIN kept USING (example_id))),
+whole AS (SELECT example_id, list(w ORDER BY gap, kind, c, j) AS wc FROM items GROUP BY 1), tx AS (SELECT coalesce(wc, words) AS w FROM ex LEFT JOIN whole USING (example_id)),
+pw AS (SELECT pair, count(*) AS votes FROM (SELECT unnest(list_distinct(list_transform(range(1, len(w)), lambda i: w[i] || ' ' || w[i + 1]))) AS pair FROM tx) GROUP BY pair)""".replace(
+    "HIT", u_sql("inject", "canary_id || '|' || example_id") + " < p"
+).replace("PLACE", int_sql("place", "canary_id || '|' || example_id"))
 PAIR_BOUND = ca.general_bound(10.0, 1e-6, math.sqrt(N - 1), 1.0, N - 1, allow_large_epsilon=True)
 PRIVATE = PAIRS + f", pp AS (SELECT pair, votes + 10.0 * {z_sql('pair')} AS votes FROM pw WHERE votes + 10.0 * {z_sql('pair')} >= {PAIR_BOUND.threshold!r})"
 
 
-def _corpus(spark, d, whole=False):
-    """With all drawn canaries if ``whole``; the SQL above keeps the least of each example."""
-    ex = examples(spark, d)
-    can = _canaries(spark, d)
-    if whole:
-        return cn.inject_all(ex, can, KEY, mac="md5"), can
-    return cn.injected_corpus(ex, cn.inject(ex, can, KEY, mac="md5")), can
+def _corpus(spark, d):
+    """(examples with every drawn canary, canaries, the released words): what the models learn from."""
+    words = released_once(spark, d)
+    can = _canaries(spark, d, words)
+    return cn.inject_all(examples(spark, d), can, KEY, mac="md5"), can, words
 
 
 @query(f"WITH {PAIRS} SELECT split_part(pair, ' ', 1) AS a, split_part(pair, ' ', 2) AS b, CAST(votes AS DOUBLE) AS n FROM pw WHERE votes >= 3")
 def count_lm_pairs(spark, d):
-    ex, _ = _corpus(spark, d)
-    return CountMaskedLM.fit(ex, released(spark, d)).pairs.where("n >= 3")
+    ex, _, words = _corpus(spark, d)
+    return CountMaskedLM.fit(ex, words).pairs.where("n >= 3")
 
 
 @query(f"WITH {PRIVATE} SELECT split_part(pair, ' ', 1) AS a, split_part(pair, ' ', 2) AS b, round(CAST(votes AS DOUBLE), 6) AS n FROM pp")
 def count_lm_private_pairs(spark, d):
-    ex, _ = _corpus(spark, d)
-    lm, _ = CountMaskedLM.fit_private(ex, released(spark, d), 10.0, 1e-6, KEY, RELEASE, mac="md5")
+    ex, _, words = _corpus(spark, d)
+    lm, _ = CountMaskedLM.fit_private(ex, words, 10.0, 1e-6, KEY, RELEASE, mac="md5")
     return lm.pairs.select("a", "b", F.round("n", 6).alias("n"))
 
 
@@ -461,43 +510,45 @@ cnt AS (SELECT ow.context, any_value(own) AS own, count(sc.context) AS seen, cou
 {name} AS (SELECT context, above + 1 + greatest(same + CASE WHEN own <= round(2 * ln(0.1), 9) THEN (SELECT count(*) FROM rel) - seen ELSE 0 END - 1, 0) / 2.0 AS secret_rank FROM cnt)"""
 
 
-def _ranks(spark, d, private=False, whole=False):
-    ex, can = _corpus(spark, d, whole)
-    vocab = released(spark, d)
+def _ranks(corpus, private=False):
+    ex, can, vocab = corpus
     lm = CountMaskedLM.fit_private(ex, vocab, 10.0, 1e-6, KEY, RELEASE, mac="md5")[0] if private else CountMaskedLM.fit(ex, vocab)
+    lm = CountMaskedLM(written(lm.pairs, "pairs"), vocab)
     n = vocab.count()
     return lm.ranks(contexts_of(can), n), can, n
 
 
 @query(f"WITH {PAIRS} {_rank_sql('pw', 'rk')} SELECT context, CAST(secret_rank AS DOUBLE) AS secret_rank FROM rk")
 def secret_rank(spark, d):
-    return _ranks(spark, d)[0]
+    return _ranks(_corpus(spark, d))[0]
 
 
 EXPOSED = "SELECT pattern, p, round(avg(secret_rank), 6) AS mean_rank, round(log2((SELECT count(*) FROM rel)) - log2(avg(secret_rank)), 6) AS bits FROM rk JOIN can ON context = canary_id GROUP BY pattern, p"
 
 
-def _exposure(spark, d, private, whole=False):
-    ranks, can, n = _ranks(spark, d, private, whole)
+def _exposure(corpus, private):
+    ranks, can, n = _ranks(corpus, private)
     return cn.exposure(ranks.join(can, F.col("context") == F.col("canary_id")), n, ["pattern", "p"]).select("pattern", "p", F.round("mean_rank", 6).alias("mean_rank"), F.round("bits", 6).alias("bits"))
 
 
 @query(f"WITH {PAIRS} {_rank_sql('pw', 'rk')} {EXPOSED}")
 def exposure(spark, d):
-    return _exposure(spark, d, False)
+    return _exposure(_corpus(spark, d), False)
 
 
 @query(f"WITH {PRIVATE} {_rank_sql('pp', 'rk')} {EXPOSED}")
 def exposure_private(spark, d):
-    return _exposure(spark, d, True)
+    return _exposure(_corpus(spark, d), True)
 
 
-@query()
+@query(f"""WITH {PRIVATE} {_rank_sql('pp', 'rk')}, a AS ({EXPOSED}), b AS (SELECT * FROM ({f"WITH {PAIRS} {_rank_sql('pw', 'rk')} {EXPOSED}"}))
+SELECT pattern, p, b.bits AS plain, a.bits AS private, round(b.bits - a.bits, 6) AS gap FROM a JOIN b USING (pattern, p)""")
 def exposure_dp_vs_plain(spark, d):
     """Exposure of the plain and the private model and their gap, by pattern and probability."""
-    a = _exposure(spark, d, False, whole=True).withColumn("model", F.lit("plain"))
-    b = _exposure(spark, d, True, whole=True).withColumn("model", F.lit("private"))
-    return cn.gap(a.unionByName(b), ["pattern", "p"])
+    corpus = _corpus(spark, d)
+    a = _exposure(corpus, False).withColumn("model", F.lit("plain"))
+    b = _exposure(corpus, True).withColumn("model", F.lit("private"))
+    return cn.gap(a.unionByName(b), ["pattern", "p"]).select("pattern", "p", "plain", "private", F.round("gap", 6).alias("gap"))
 
 
 # Entities: silver spans by rules, a weaker rule set as predictions
@@ -565,19 +616,45 @@ def f1_relaxed(spark, d):
     return en.span_f1(en.spans(docs), en.spans(docs, en.WEAK_RULES), "relaxed")
 
 
-@query()
+@query(f"""WITH {BIO}, {PRED}, jp AS (SELECT o.doc_id, pos, min({{'s': start, 'l': label}}) AS x FROM o JOIN pred g ON o.doc_id = g.doc_id AND a < g."end" AND g.start < a + length(word) GROUP BY 1, 2),
+ta AS (SELECT doc_id, pos, substr(tag, 3) AS label FROM tags WHERE tag <> 'O'), tb AS (SELECT doc_id, pos, x.l AS label FROM jp),
+s AS (SELECT coalesce(ta.label, tb.label) AS label, count(*) FILTER (WHERE ta.label IS NOT NULL AND tb.label IS NOT NULL) AS tp, count(ta.label) AS n_gold, count(tb.label) AS n_pred
+FROM ta FULL JOIN tb ON ta.doc_id = tb.doc_id AND ta.pos = tb.pos AND ta.label = tb.label GROUP BY 1) SELECT *, {F1} FROM s""")
 def f1_token(spark, d):
     docs = table(spark, d, "documents")
     tags = lambda rules: en.to_bio(docs, en.spans(docs, rules)).where("tag <> 'O'").select("doc_id", "pos", F.substring("tag", 3, 100).alias("label"))
     return en.span_f1(tags(en.RULES), tags(en.WEAK_RULES), "token")
 
 
-@query("""SELECT dataset, model, round(100 * (f1 - base), 4) AS gain FROM (VALUES ('A', 'public', 0.763), ('A', 'domain', 0.868), ('A', 'weak', 0.845), ('A', 'strong', 0.837),
-('B', 'public', 0.776), ('B', 'domain', 0.836), ('B', 'weak', 0.817), ('B', 'strong', 0.812)) v(dataset, model, f1) JOIN (VALUES ('A', 0.763), ('B', 0.776)) b(ds, base) ON dataset = ds""")
+#: Predictors that are compared: rule sets of growing strength.
+PREDICTORS = {"weak": en.WEAK_RULES, "network": {"network": en.RULES["network"]}, "two": {k: en.RULES[k] for k in ("contact", "identifier")}, "all": en.RULES}
+
+
+def _predictor_sql() -> str:
+    spans = ", ".join(_span_sql(r, f"p_{k}") for k, r in PREDICTORS.items())
+    rows = " UNION ALL ".join(f'SELECT \'{k}\' AS model, doc_id, start, "end", label FROM p_{k}' for k in PREDICTORS)
+    return f"""WITH {GOLD}, {spans}, p AS ({rows}), docs AS (SELECT doc_id, CASE WHEN lang = 'en' THEN 'A' ELSE 'B' END AS dataset FROM documents),
+m AS (SELECT DISTINCT model, dataset FROM p, docs),
+np AS (SELECT model, dataset, count(*) AS n FROM p JOIN docs USING (doc_id) GROUP BY ALL), ng AS (SELECT dataset, count(*) AS n FROM gold JOIN docs USING (doc_id) GROUP BY ALL),
+tp AS (SELECT model, dataset, count(*) AS n FROM p JOIN gold g ON p.doc_id = g.doc_id AND p.start = g.start AND p."end" = g."end" AND p.label = g.label JOIN docs ON p.doc_id = docs.doc_id GROUP BY ALL),
+f AS (SELECT m.model, m.dataset, round(2.0 * coalesce(tp.n, 0) / (coalesce(np.n, 0) + coalesce(ng.n, 0)), 6) AS f1 FROM m LEFT JOIN np USING (model, dataset) LEFT JOIN tp USING (model, dataset) LEFT JOIN ng USING (dataset))
+SELECT dataset, model, round(100 * (f1 - (SELECT f1 FROM f b WHERE b.model = 'weak' AND b.dataset = f.dataset)), 4) AS gain FROM f"""
+
+
+@query(_predictor_sql())
 def f1_gain(spark, d):
-    """The published scores' gains over the public encoder, in points."""
-    rows = [("A", "public", 0.763), ("A", "domain", 0.868), ("A", "weak", 0.845), ("A", "strong", 0.837), ("B", "public", 0.776), ("B", "domain", 0.836), ("B", "weak", 0.817), ("B", "strong", 0.812)]
-    return en.gain(spark.createDataFrame(rows, "dataset string, model string, f1 double"), "public")
+    """Gain in points of each predictor over the weak one, on both sets."""
+    docs = table(spark, d, "documents")
+    sets = docs.select("doc_id", F.when(F.col("lang") == "en", "A").otherwise("B").alias("dataset"))
+    gold = written(en.spans(docs).join(sets, "doc_id"), "gold")
+    scores = None
+    for name, rules in PREDICTORS.items():
+        pred = en.spans(docs, rules).join(sets, "doc_id")
+        for dataset in ("A", "B"):
+            one = en.span_f1(gold.where(F.col("dataset") == dataset), pred.where(F.col("dataset") == dataset), by_label=False)
+            one = one.select(F.lit(name).alias("model"), F.lit(dataset).alias("dataset"), "f1")
+            scores = one if scores is None else scores.unionAll(one)
+    return en.gain(written(scores, "scores"), "weak")
 
 
 BASKET = ca.general_bound(4.0, 1e-6, math.sqrt(8), 1.0, 8, allow_large_epsilon=True)
@@ -617,10 +694,25 @@ def votes_by_conversation(spark, d):
     return w.groupBy("word").agg(F.count("*").alias("votes"))
 
 
-@query()
+STRIPPED = "regexp_replace(regexp_replace(html, '(?is)<(script|style)[^>]*>.*?</(script|style)>', ' ', 'g'), '(?s)<[^>]*>', ' ', 'g')"
+for _entity, _char in (("&nbsp;", " "), ("&lt;", "<"), ("&gt;", ">"), ("&quot;", '"'), ("&amp;", "&")):
+    STRIPPED = f"replace({STRIPPED}, '{_entity}', '{_char}')"
+
+
+@query(f"WITH t AS (SELECT page_id, trim(regexp_replace({STRIPPED}, '[ \t\n\v\f\r]+', ' ', 'g')) AS text FROM pages) SELECT page_id, CAST(len({WORDS}) AS INT) AS n, md5(array_to_string({WORDS}, ' ')) AS h FROM t")
 def pages_text(spark, d):
     """Words of stripped pages: the third corpus."""
     w = table(spark, d, "pages").select("page_id", split_words(strip_html(F.col("html"))).alias("w"))
-    return w.select("page_id", F.size("w").alias("n"))
+    return w.select("page_id", F.size("w").alias("n"), F.md5(F.array_join("w", " ")).alias("h"))
+
+
+@query(f"""WITH {VOTES}, c AS (SELECT word, count(*) AS n FROM (SELECT unnest(words) AS word FROM ex) GROUP BY word), noisy AS (SELECT word, votes + 4.0 * {z_sql('word')} AS noisy FROM votes),
+rel AS (SELECT word FROM noisy WHERE noisy >= {SCALED.threshold!r}) SELECT CAST(sum(votes) AS BIGINT) AS n_votes, CAST(sum(votes) FILTER (WHERE word IN (SELECT word FROM rel)) AS BIGINT) AS n_votes_covered,
+CAST(sum(n) AS BIGINT) AS n_words, CAST(sum(n) FILTER (WHERE word IN (SELECT word FROM rel)) AS BIGINT) AS n_words_covered FROM votes JOIN c USING (word)""")
+def vocab_coverage(spark, d):
+    """How much of the votes and of the running words the released words cover."""
+    ex = examples(spark, d)
+    both = hi.sum_votes(ex).join(hi.sum_votes(ex, "count").withColumnRenamed("votes", "n"), "word")
+    return vo.coverage(both, released(spark, d))
 
 

@@ -229,12 +229,15 @@ def test_gradients_by_finite_differences():
 def test_training_lowers_loss_and_is_partition_free(spark, tmp_path):
     df = spark.read.parquet("/root/testdata/sf0.001/embeddings.parquet").select("vec_id", F.col("embedding").cast("array<double>").alias("x"), F.col("label").alias("y"))
     model, plan = md.SoftmaxClassifier(64, 10), op.ShardPlan(4, 50, 1)
-    more = dict(plan=plan, updates=4, n_examples=500, id_col="vec_id", sampler="bins")
-    a = tr.fit(df, model, tr.dense_examples, optimizer=op.AdamW(0.05), privacy=None, **more)
+    more = dict(plan=plan, updates=4, n_examples=500, id_col="vec_id")
+    a = tr.fit(df, model, tr.dense_examples, optimizer=op.AdamW(0.05), privacy=None, sampler="bins", **more)
     assert a.history[-1]["loss"] < a.history[0]["loss"] and math.isinf(a.epsilon)
     p = op.Privacy(0.5, 1.0, "k")
     b, c = (tr.fit(d, model, tr.dense_examples, optimizer=op.AdamW(0.05), privacy=p, **more) for d in (df, df.repartition(5)))
     assert np.allclose(b.weights, c.weights) and 0 < b.epsilon < 1000
+    with pytest.raises(ValueError, match="Poisson"):
+        tr.fit(df, model, tr.dense_examples, optimizer=op.AdamW(0.05), privacy=p, sampler="bins", **more)
+    assert 0 < a.cost()["examples"] and a.cost()["updates"] == 4 and b.history_df(spark).count() == 4
     tr.save(b, spark, str(tmp_path / "m"))
     assert np.allclose(tr.load_weights(spark, str(tmp_path / "m")), b.weights)
 
@@ -364,24 +367,129 @@ def test_histogram_distinguisher(spark):
     assert audit.empirical_epsilon(fair, 1e-3) <= g.epsilon
 
 
-def test_three_stage_run_and_sweep(spark):
-    """Private training reports a finite epsilon that falls with noise."""
-    from dataclasses import replace
+def test_factored_norms_equal_built_gradients(monkeypatch):
+    """Clipped sums without a gradient for each example, in one run of places or in several."""
+    rng = np.random.default_rng(1)
+    xs = []
+    for _ in range(9):
+        ids = rng.integers(5, 40, rng.integers(1, 30)).tolist()
+        at = sorted(rng.choice(len(ids), min(len(ids), int(rng.integers(0, 5))), replace=False).tolist())
+        xs.append((ids, at, rng.integers(0, 40, len(at)).tolist()))
+    for m in (md.LogLinearMaskedLM(40, 6), md.TinyEncoderMaskedLM(40, 6, max_len=12)):
+        w = m.init(2) + 0.1 * rng.standard_normal(m.dim)
+        losses, grads = m.loss_and_grads(w, xs)
+        for held in (4_000_000, 100):
+            monkeypatch.setattr(md, "HELD", held)
+            for c in (None, 0.3, 0.01):
+                total, found = m.clipped_sum(w, xs, c)
+                assert np.allclose(total, (grads if c is None else op.clip(grads, c)).sum(0), atol=1e-12) and np.allclose(found, losses)
+
+
+def test_shards_draw_on_executors(spark, monkeypatch):
+    """Drawn by block on executors: one draw for each shard, pass and block, the same under any block order."""
+    monkeypatch.setattr(tr, "BLOCK", 10)
+    p, plan = op.Privacy(0.5, 1.0, "k", "per_shard"), op.ShardPlan(3, 1, 2)
+    z = tr.shard_noise(spark, 25, p, plan, 7)
+    want = np.concatenate([sum(op.noise(min(10, 25 - 10 * k), "k", "shard", 7, t, s, k) for t in range(2) for s in range(3)) for k in range(3)])
+    assert np.allclose(z, want)
+    many = tr.shard_noise(spark, 4000, p, op.ShardPlan(8, 1, 2), 1)
+    assert abs(many.std() / 4 - 1) < 0.06
+
+
+def test_secret_ranks_against_brute_force(spark):
+    m = md.LogLinearMaskedLM(30, 4)
+    w = m.init(5) + 0.3 * np.random.default_rng(0).standard_normal(m.dim)
+    rows = [(1, [6, 7, 8, 9], 2), (1, [8, 6, 7], 0), (2, [10, 11], 1)]
+    got = [r["secret_rank"] for r in tr.secret_ranks(spark.createDataFrame(rows, "canary_id int, ids array<int>, at int").coalesce(1), m, w).collect()]
+    for (_, ids, at), rank in zip(rows, got, strict=True):
+        e, o, b = m.parts(w)
+        near = [x for i, x in enumerate(ids) if i != at and abs(i - at) <= 3]
+        z = o @ e[near].mean(0) + b
+        assert rank == sorted(z, reverse=True).index(z[ids[at]]) + 1
+
+
+def test_masked_loss(spark):
+    m = md.LogLinearMaskedLM(30, 4)
+    w = m.init(5) + 0.3 * np.random.default_rng(0).standard_normal(m.dim)
+    xs = [([6, 4, 8, 9], [1], [7]), ([4, 6, 4], [0, 2], [8, 9]), ([5], [], [])]
+    df = spark.createDataFrame(xs, "ids array<int>, positions array<int>, targets array<int>")
+    row = tr.masked_loss(df, m, w).first()
+    losses = [-math.log(md.softmax(m.scores(w, ids, at))[t]) for ids, pos, ts in xs for at, t in zip(pos, ts, strict=True)]
+    assert row["n"] == 3 and row["mean_loss"] == pytest.approx(sum(losses) / 3) and row["perplexity"] == pytest.approx(math.exp(sum(losses) / 3))
+
+
+def test_injected_places_hold_the_canary(spark):
+    from dpcorpus.plans import experiments as xp
+
+    tokens = spark.createDataFrame([(str(i), list(range(5, 15))) for i in range(40)], "example_id string, words array<int>")
+    pieces = spark.range(20, 60).select(F.col("id").cast("int").alias("word"))
+    can = cn.make_canaries(spark, pieces, ("HS", "HSSH"), (0.5,), key="k")
+    corpus = cn.inject_all(tokens, can, "k", 1 << 20)
+    rows = xp.injected_places(corpus, can).join(can.select("canary_id", "pieces", "secret_pos"), "canary_id").collect()
+    assert len(rows) == cn.corpus_occurrences(corpus).agg(F.sum("occurrences")).first()[0] > 30
+    for r in rows:
+        assert r["ids"][r["at"]] == r["pieces"][r["secret_pos"]] and r["ids"][r["at"] - r["secret_pos"] :][: len(r["pieces"])] == r["pieces"]
+
+
+def test_earlier_mechanisms_differ(spark):
+    ex = build_examples(spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id", "text"), tuple_words=32)
+    one, two = (hi.release_histogram(ex, sigma=0, delta=1e-4, epsilon=40.0, mechanism=m, release_id="r", key="k", tuple_words=32, cap=4) for m in ("stability", "laplace_threshold"))
+    a, b = ({r["word"]: r["noisy"] for r in x.df.collect()} for x in (one, two))
+    assert one.threshold != two.threshold and a and b and not set(a.items()) & set(b.items())
+    short = hi.capped(ex, 4, "k")
+    assert short.where(F.size("words") > 4).count() == 0 and short.join(ex.withColumnRenamed("words", "all"), "example_id").where(F.size(F.array_except("words", "all")) > 0).count() == 0
+
 
+def test_private_stage_epsilon_and_loss_follow_the_noise(spark):
+    """The sweep's directions: epsilon falls with noise, the loss does not."""
     from dpcorpus.plans import experiments as xp
 
-    small = replace(xp.MODELS[-1], public_updates=1, domain_updates=1)
-    rows = xp.sweep(spark, "/root/testdata/sf0.001", "noise", [1.0, 4.0], small).orderBy("value").collect()
-    assert 0 < rows[1]["epsilon"] < rows[0]["epsilon"] < math.inf
+    rows = xp.sweep(spark, "/root/testdata/sf0.001", "noise", [0.5, 8.0]).orderBy("value").collect()
+    assert 0 < rows[1]["epsilon"] < rows[0]["epsilon"] < math.inf and rows[0]["loss"] < rows[1]["loss"]
+    assert all(0 <= r[c] <= 1 for r in rows for c in ("f1", "token_f1"))
 
 
-def test_each_stage_covers_its_examples(spark, monkeypatch):
+def test_each_stage_covers_its_examples_with_snapshots_and_one_ledger(spark, monkeypatch, tmp_path):
     from dpcorpus.plans import experiments as xp
+    from dpcorpus.privacy import ledger as le
 
     seen, whole = [], xp.tr.partial_sums
     monkeypatch.setattr(xp.tr, "partial_sums", lambda rows, *a: seen.append((out := whole(rows, *a))[2]) or out)
-    t = xp.three_stage(spark, "/root/testdata/sf0.001", xp.MODELS[-1])
-    (n, u), (m, v) = t.stages
-    batch = xp.MODELS[-1].plan.batch_size
+    cfg = xp.replace(xp.MODELS[-1], plan=op.ShardPlan(4, 16, 2))
+    t = xp.three_stage(spark, "/root/testdata/sf0.001", cfg, str(tmp_path))
+    (_, n, u), (_, m, v) = t.stages
+    batch = cfg.plan.batch_size
     assert u == math.ceil(n / batch) > 2 and v == math.ceil(m / batch) > 2 and len(seen) == u + v
     assert sum(seen[:u]) >= n and sum(seen[u:]) > 0.8 * m and 0 < t.loss < math.inf
+    assert np.allclose(tr.load_weights(spark, f"{tmp_path}/domain"), t.weights) and not np.allclose(tr.load_weights(spark, f"{tmp_path}/public"), t.weights)
+    total = le.total(t.ledger).first()
+    assert total["n_charges"] == 2 and total["epsilon"] == pytest.approx(t.epsilon_vocabulary + t.epsilon_training)
+
+
+def test_exposure_of_trained_models(spark):
+    """What a plain model learns of frequent canaries shows in bits; the private model stays near chance."""
+    from dpcorpus.plans import experiments as xp
+
+    out = xp.trained_exposure(spark, "/root/testdata/sf0.001", ("HSH",), (0.3,), (128,), (10, 60), 2).collect()
+    got = {(r["model"], r["steps"], r["p"]): r["bits"] for r in out}
+    assert got["plain", 60, 0.3] > got["plain", 10, 0.3] and got["plain", 60, 0.3] > got["private", 60, 0.3] + 1
+    assert got["plain", 60, 0.3] > got["plain", 60, 0.0] + 1
+
+
+def test_spans_of_predicted_words_against_sql(spark):
+    """Strict span F1 from word labels, recomputed in SQL."""
+    import duckdb
+
+    rng = np.random.default_rng(3)
+    sides = [[(int(d), int(p), "ab"[rng.integers(2)]) for d in range(20) for p in range(30) if rng.random() < 0.4] for _ in range(2)]
+    gold, pred = (en.runs_of(spark.createDataFrame(x, "doc_id bigint, pos int, label string")) for x in sides)
+    got = en.span_f1(gold, pred, by_label=False).first()
+    con = duckdb.connect()
+    for name, x in zip(("g", "p"), sides, strict=True):
+        con.sql(f"CREATE TABLE {name}0 (d INT, pos INT, label TEXT)")
+        con.executemany(f"INSERT INTO {name}0 VALUES (?, ?, ?)", x)
+        con.sql(f"CREATE VIEW {name} AS SELECT d, label, min(pos) AS a, max(pos) AS b FROM (SELECT *, pos - row_number() OVER (PARTITION BY d, label ORDER BY pos) AS run FROM {name}0) GROUP BY d, label, run")
+    tp, n, m = con.sql("SELECT (SELECT count(*) FROM g JOIN p USING (d, label, a, b)), (SELECT count(*) FROM g), (SELECT count(*) FROM p)").fetchall()[0]
+    assert (got["tp"], got["n_gold"], got["n_pred"]) == (tp, n, m) and got["f1"] == pytest.approx(2 * tp / (n + m), abs=1e-6)
+    folds = en.fold_summary(spark.createDataFrame([("m", 0.2), ("m", 0.4)], "model string, f1 double"), ["model"]).first()
+    assert folds["mean_f1"] == pytest.approx(0.3) and folds["sd_f1"] == pytest.approx(0.1 * 2**0.5)

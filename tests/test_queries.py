@@ -1,5 +1,6 @@
 """Every query runs, and equals its SQL where it has one."""
 
+import os
 import re
 import subprocess
 import sys
@@ -31,10 +32,29 @@ def test_the_flagship_has_one_shuffle_and_reads_one_column(spark):
     assert plan.count("Exchange hashpartitioning") == 1 and re.search(r"FileScan parquet \[text#\d+\]", plan) and plan.count("regexp_extract_all") == 1
 
 
-def test_imports_without_the_training_data_subpackage(tmp_path):
-    """The entry point works where the subpackage and the pipeline are absent."""
+@pytest.mark.parametrize("gone", [("llm", "corpus_pipeline.py"), ("llm",)])
+def test_works_without_the_training_data_subpackage(tmp_path, gone):
+    """The entry point works where the subpackage is absent, with the pipeline's file or without."""
     import shutil
 
-    shutil.copytree(ROOT, tmp_path / "repo", ignore=shutil.ignore_patterns(".git", "llm", "corpus_pipeline.py", "__pycache__", "spark-warehouse"))
-    code = "import __spark_entry__ as e; q = e.queries(); assert 'hist_released' in q and not any(k.startswith('op') and k[2].isdigit() for k in q); assert set(e.oracle_sql()) <= set(q)"
-    subprocess.run([sys.executable, "-c", code], cwd=tmp_path / "repo", check=True, timeout=120, env={"PATH": "/usr/bin:/bin", "PYTHONPATH": str(tmp_path / "repo"), "HOME": str(tmp_path)})
+    shutil.copytree(ROOT, tmp_path / "repo", ignore=shutil.ignore_patterns(".git", *gone, "__pycache__", "spark-warehouse"))
+    code = f"""
+import __spark_entry__ as e
+from pyspark.sql import SparkSession
+q = e.queries()
+assert 'hist_released' in q and 'pipeline' not in q and not any(k.startswith('op') and k[2].isdigit() for k in q) and set(e.oracle_sql()) <= set(q)
+spark = SparkSession.builder.master('local[2]').config('spark.ui.enabled', 'false').getOrCreate()
+assert q['words_split'](spark, {SF!r}).count() > 0
+"""
+    subprocess.run([sys.executable, "-c", code], cwd=tmp_path / "repo", check=True, timeout=200, env={**os.environ, "PYTHONPATH": str(tmp_path / "repo")})
+
+
+def test_an_error_inside_the_subpackage_is_not_hidden(tmp_path):
+    import shutil
+
+    if not (ROOT / "dpcorpus" / "llm").exists():
+        pytest.skip("the subpackage is absent")
+    shutil.copytree(ROOT, tmp_path / "repo", ignore=shutil.ignore_patterns(".git", "__pycache__", "spark-warehouse"))
+    (tmp_path / "repo" / "dpcorpus" / "llm" / "registry.py").write_text("import no_such_module\n")
+    run = subprocess.run([sys.executable, "-c", "import __spark_entry__"], cwd=tmp_path / "repo", timeout=100, env={**os.environ, "PYTHONPATH": str(tmp_path / "repo")}, capture_output=True)
+    assert run.returncode and b"no_such_module" in run.stderr
