@@ -121,7 +121,8 @@ def contamination(docs: DataFrame, items: DataFrame, window: int = 10) -> DataFr
 
 def drop_contaminated(docs: DataFrame, items: DataFrame, window: int = 10, max_share: float = 0.0) -> DataFrame:
     """Documents whose share of hit words is at most ``max_share``, all columns unchanged."""
-    bad = contamination(docs, items, window).where(F.col("n_hit") > max_share * F.col("n_words"))
+    # without a share, words need not be counted, and texts are not split again
+    bad = contamination(docs, items, window).where(F.col("n_hit") > max_share * F.col("n_words") if max_share > 0 else F.col("contaminated"))
     bad = bad.select("t1", "t2").distinct()
     keys = row_hashes(F.col("doc_id").cast("bigint"), F.col("text").cast("string"))
     keyed = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), *[x.alias(c) for c, x in keys.items()])

@@ -14,8 +14,9 @@ Counts and texts meet without a row for each n-gram:
    totals of what it asked, in the order asked. A frequent n-gram is one entry of a run
    like any other, so none is hot.
 3. Chunks meet their answers. A first walk collects the deleted events as a histogram over
-   buckets and the rounded ratios of the estimates (whole octaves); it goes to the driver,
-   where the weights are learned. A second walk scores all texts.
+   buckets and the rounded ratios of the estimates (half octaves); it goes to the driver,
+   where the weights are learned. One of the ratios is always 1, so the histogram of order 3 has at most
+   33 * 4 * 41**3 cells, whatever the corpus. A second walk scores all texts.
 
 Words are runs without ASCII white space, A-Z lower-cased; each text ends with an end token.
 A word's hash has 64 bits, that of a longer n-gram ``GRAM_BITS``.
@@ -47,8 +48,10 @@ CHUNK_WORDS = 400_000
 GRAM_BITS = 48
 #: Context counts from 2**TOP_BUCKET on share a bucket.
 TOP_BUCKET = 15
-#: Ratios of estimates under 2**-FLOOR count as this one.
-FLOOR = 30
+#: Ratios of estimates are rounded to the nearest power of 2**(1/STEPS) for the learning of weights, and count as zero from 2**-(FLOOR/STEPS) on.
+STEPS, FLOOR = 2, 40
+#: Words whose n-grams of one order a hash range answers, in the mean.
+RANGE_WORDS = 4_000_000
 
 
 @dataclass(frozen=True)
@@ -233,7 +236,7 @@ def _events(order: int, all_: Totals):
                 if not len(bucket):
                     continue
                 ratio = np.log2(np.maximum(p, 1e-300) / p.max(0))
-                level = np.where(p > 0, np.minimum(np.rint(-ratio), FLOOR - 1), FLOOR).astype(np.int64)
+                level = np.where(p > 0, np.minimum(np.rint(-ratio * STEPS), FLOOR), FLOOR).astype(np.int64)
                 code = bucket
                 for x in level:
                     code = code * (FLOOR + 1) + x
@@ -251,7 +254,7 @@ def learn_weights(codes: np.ndarray, counts: np.ndarray, order: int, rounds: int
     for i in range(k - 1, -1, -1):
         levels[:, i] = rest % (FLOOR + 1)
         rest //= FLOOR + 1
-    p, bucket = np.where(levels < FLOOR, 2.0**-levels, 0.0), rest
+    p, bucket = np.where(levels < FLOOR, 2.0 ** (-levels / STEPS), 0.0), rest
     weights = np.full((n, k), 1 / k)
     for b in range(n):  # orders whose context a bucket lacks have no say there
         seen = 0 if b == 0 else 1 + (b - 1) // (TOP_BUCKET + 1)
@@ -269,34 +272,42 @@ def learn_weights(codes: np.ndarray, counts: np.ndarray, order: int, rounds: int
 SCORES = "doc_id bigint, held_out boolean, n_tokens bigint, n_known bigint, base_score double, score double"
 
 
-def _score(order: int, all_: Totals, weights: np.ndarray):
+def _score(order: int, all_: Totals, weights: np.ndarray, deleted: bool):
+    def mixture(row: dict, chunk: Chunk, without: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        p, bucket, text, own = _estimates(chunk, _counts(row, chunk, without), all_, without)
+        return np.log10(np.maximum(np.einsum("ek,ke->e", weights[bucket], p), 1e-300)), text, own
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for row, chunk in _chunks(batch, order):
-                p, bucket, text, own = _estimates(chunk, _counts(row, chunk, deleted=False), all_, deleted=False)
+                logs, text, own = mixture(row, chunk, False)
                 n = len(chunk.sizes)
-                mixed = np.einsum("ek,ke->e", weights[bucket], p)
                 base = np.log10((own + 1) / (all_.tokens + all_.distinct + 1))
-                sums = [np.bincount(text, x, n) for x in (own > 0, base, np.log10(np.maximum(mixed, 1e-300)))]
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(row["doc_ids"], pa.int64()), pa.array(~chunk.train), pa.array(chunk.sizes + 1), pa.array(sums[0].astype(np.int64)), pa.array(sums[1]), pa.array(sums[2])],
-                    ["doc_id", "held_out", "n_tokens", "n_known", "base_score", "score"],
-                )
+                sums = [np.bincount(text, x, n) for x in (own > 0, base, logs)]
+                columns = [pa.array(row["doc_ids"], pa.int64()), pa.array(~chunk.train), pa.array(chunk.sizes + 1), pa.array(sums[0].astype(np.int64)), pa.array(sums[1]), pa.array(sums[2])]
+                if deleted:
+                    alone = np.bincount(text, mixture(row, chunk, True)[0], n)
+                    columns.append(pa.array(np.where(chunk.train, alone, sums[2])))
+                yield pa.RecordBatch.from_arrays(columns, ["doc_id", "held_out", "n_tokens", "n_known", "base_score", "score", *(["deleted_score"] if deleted else [])])
 
     return run
 
 
-def score(docs: DataFrame, train, order: int = 3) -> DataFrame:
+def score(docs: DataFrame, train, order: int = 3, deleted: bool = False) -> DataFrame:
     """One row for each document: doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score.
 
-    ``train`` is a boolean column over doc_id: whether the model may learn from the row.
+    ``train`` is a boolean column over doc_id: whether the model may learn from the row. A training text's score
+    counts itself, so it is far higher than that of an unseen text; ``deleted`` adds deleted_score, for which each
+    training text's own counts are taken away: that column can be compared over all texts.
     """
     spark = docs.sparkSession
     work = Scratch(spark, "lm-scores")
     rows = only(docs, doc_id="bigint", text="string").select("doc_id", "text", F.coalesce(train, F.lit(True)).alias("train"))
     store = work.save(rows.mapInArrow(partial(_store, key=new_key()), STORE), "store")
-    asked = store.mapInArrow(_ask(order, pieces(spark)), "order_no int, part int, chunk bigint, m bigint, keys binary, counts binary")
-    answers = asked.groupBy("order_no", "part").applyInArrow(_answer, "order_no int, part int, chunk bigint, m bigint, total bigint, counts binary")
+    words = store.agg(F.sum("n_numbers")).first()[0] or 0
+    parts = max(pieces(spark), -(-words // RANGE_WORDS))
+    asked = store.mapInArrow(_ask(order, parts), "order_no int, part int, chunk bigint, m bigint, keys binary, counts binary")
+    answers = asked.repartition(parts, "order_no", "part").groupBy("order_no", "part").applyInArrow(_answer, "order_no int, part int, chunk bigint, m bigint, total bigint, counts binary")
     answers = work.save(answers, "answers")
     sums = answers.where("chunk = -1 AND order_no = 1").agg(F.sum("total").alias("n"), F.sum("m").alias("v")).first()
     all_ = Totals(sums["n"] or 0, sums["v"] or 0)
@@ -305,6 +316,6 @@ def score(docs: DataFrame, train, order: int = 3) -> DataFrame:
     work.drop("store", "answers")
     events = answered.mapInArrow(_events(order, all_), "code bigint, n bigint").groupBy("code").agg(F.sum("n").alias("n")).toArrow()
     weights = learn_weights(events["code"].to_numpy(), events["n"].to_numpy().astype(float), order)
-    out = work.save(answered.mapInArrow(_score(order, all_, weights), SCORES), "scores")
+    out = work.save(answered.mapInArrow(_score(order, all_, weights, deleted), SCORES + (", deleted_score double" if deleted else "")), "scores")
     work.drop("answered")
     return out.withColumn("train_tokens", F.lit(all_.tokens).cast("bigint"))

@@ -228,9 +228,9 @@ def _places(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.RecordBatch.from_arrays([pa.array(np.frombuffer(uids, np.int64)[order]), pa.array((block << 24) + bins[order].astype(np.int64)), pa.array(before - base)], ["uid", "sequence_id", "offset"])
 
 
-def pack(items: DataFrame, capacity: int = 2048, block_pieces: int = 4096, islands: int = 2, rounds: int = 2, population: int = 4, generations: int = 5) -> DataFrame:
-    """uid, sequence_id, offset for each (uid, length); lengths are from 1 to ``capacity``."""
-    work = Scratch(items.sparkSession, "packing")
+def pack(items: DataFrame, capacity: int = 2048, block_pieces: int = 4096, islands: int = 2, rounds: int = 2, population: int = 4, generations: int = 5, work: Scratch | None = None) -> DataFrame:
+    """uid, sequence_id, offset for each (uid, length); lengths are from 1 to ``capacity``. Reads from tables in ``work``."""
+    work = work or Scratch(items.sparkSession, "packing")
     spark = items.sparkSession
     rest = items.where(F.col("length") < capacity)
     n_blocks = max(1, -(-rest.count() // block_pieces))
@@ -255,6 +255,8 @@ def pack(items: DataFrame, capacity: int = 2048, block_pieces: int = 4096, islan
 
 def pack_documents(docs: DataFrame, tokenizer: str, end_id: int | None = 0, capacity: int = 2048) -> DataFrame:
     """One row for each piece: doc_id, piece, start, length, ids_crc32, sequence_id, offset."""
-    work = Scratch(docs.sparkSession, "pieces")
+    work = Scratch(docs.sparkSession, "packing")
     cut = work.save(cut_pieces(docs, tokenizer, end_id, capacity), "pieces")
-    return cut.join(pack(cut.select("uid", "length"), capacity), "uid").drop("uid")
+    out = work.save(cut.join(pack(cut.select("uid", "length"), capacity, work=work), "uid").drop("uid"), "result")
+    work.keep("result")
+    return out

@@ -107,7 +107,8 @@ class Model:
     prior: float
 
     def logits(self, x: np.ndarray) -> np.ndarray:
-        return np.column_stack([np.ones(len(x)), np.clip((x - self.mean) / self.scale, -8, 8)]) @ self.weights
+        # row by row, so that equal texts score alike in any batch
+        return (np.clip((x - self.mean) / self.scale, -8, 8) * self.weights[1:]).sum(1) + self.weights[0]
 
     def scores(self, x: np.ndarray) -> np.ndarray:
         return 1 / (1 + np.exp(-np.clip(self.logits(x), -50, 50)))

@@ -202,6 +202,9 @@ def test_packing(spark):
     from dpcorpus import _tokenizer_assets
 
     rows = corpus(3)
+    from tests.llm.test_pipeline import check_packed
+
+    check_packed(packing.pack_documents(make(spark, rows), _tokenizer_assets.path("byte_bpe_50k.json"), 0, 2048).collect(), rows)
     out = [r.asDict() for r in packing.pack_documents(make(spark, rows), _tokenizer_assets.path("byte_bpe_50k.json"), 0, 256).collect()]
     bins = collections.defaultdict(list)
     for r in out:
@@ -240,11 +243,120 @@ def test_lm_scores(spark, n, monkeypatch):
         want.append((d, not ok, len(ws), sum(counts[w] > 0 for w in ws), total, round(sum(math.log10((counts[w] + 1) / (total + v + 1)) for w in ws), 6)))
     assert order((r.doc_id, r.held_out, r.n_tokens, r.n_known, r.train_tokens, round(r.base_score, 6)) for r in out) == order(want)
     assert all(r.score < 0 for r in out)
+    again = {(r.doc_id, r.n_tokens, round(r.score, 9)): r for r in lm_scores.score(make(spark, rows), (crc_of_id(F.col("doc_id")) % 7) != 2, n, deleted=True).collect()}
+    for r in out:
+        x = again[r.doc_id, r.n_tokens, round(r.score, 9)]
+        assert x.deleted_score == x.score or not r.held_out
+    own = [r for r in again.values() if not r.held_out]
+    assert sum(r.deleted_score for r in own) < sum(r.score for r in own)
     if n > 1:
         held = [r for r in out if not r.held_out]
         assert sum(r.score for r in held) > sum(r.base_score for r in held)
 
 
+def mixture_by_hand(rows, train, n, weights):
+    """Log10 probability of each text, and the sums of probabilities over all words, from plain counters."""
+    texts = [[*WORD.findall(low(t)), "</s>"] for _, t in rows]
+    grams, before = [collections.Counter() for _ in range(n + 1)], [collections.Counter() for _ in range(n + 1)]
+    for ws, ok in zip(texts, train, strict=True):
+        seq = ["<s>"] * (n - 1) + ws
+        for i in range(n - 1, len(seq)):
+            for j in range(1, n + 1):
+                if ok:
+                    grams[j][tuple(seq[i - j + 1 : i + 1])] += 1
+                    before[j][tuple(seq[i - j + 1 : i])] += 1
+    total, vocab = sum(grams[1].values()), {g[0] for g in grams[1]}
+
+    def p(context, w):
+        mix, bucket = [1 / (len(vocab) + 1), grams[1][(w,)] / total], 0
+        for j in range(2, n + 1):
+            c = context[len(context) - j + 1 :]
+            seen = before[j][c]
+            mix.append(grams[j][(*c, w)] / seen if seen else 0)
+            if seen:
+                bucket = 1 + (j - 2) * (lm_scores.TOP_BUCKET + 1) + min(int(math.log2(seen)), lm_scores.TOP_BUCKET)
+        return float(np.dot(weights[bucket], mix))
+
+    logs, contexts = [], set()
+    for ws in texts:
+        seq = ["<s>"] * (n - 1) + ws
+        logs.append(sum(math.log10(p(tuple(seq[i - n + 1 : i]), seq[i])) for i in range(n - 1, len(seq))))
+        contexts |= {tuple(seq[i - n + 1 : i]) for i in range(n - 1, min(len(seq), n + 10))}
+    sums = [sum(p(c, w) for w in vocab) + p(c, "never seen") for c in sorted(contexts)[:40]]
+    return logs, sums
+
+
+@pytest.mark.parametrize("n", [2, 3])
+def test_lm_mixture_by_hand_and_sums_to_one(spark, n, monkeypatch):
+    held, learn = {}, lm_scores.learn_weights
+    monkeypatch.setattr(lm_scores, "learn_weights", lambda *a: held.setdefault("w", learn(*a)))
+    rows = [r for r in corpus(9, 40) if r[0] is not None and r[0] != 11]
+    train = [zlib.crc32(str(d).encode()) % 7 != 2 for d, _ in rows]
+    got = {r.doc_id: r.score for r in lm_scores.score(make(spark, rows), (crc_of_id(F.col("doc_id")) % 7) != 2, n).collect()}
+    logs, sums = mixture_by_hand(rows, train, n, held["w"])
+    assert all(abs(got[d] - x) < 1e-6 * max(1, abs(x)) for (d, _), x in zip(rows, logs, strict=True))
+    assert np.allclose(sums, 1) and np.allclose(held["w"].sum(1), 1)
+
+
+def test_lm_weights_lose_little_to_rounding():
+    """Weights from the rounded histogram against exact EM: mean log10 probability of the events within 0.002."""
+    rng = np.random.default_rng(2)
+    n, order = 20_000, 3
+    k = order + 1
+    bucket = 1 + (lm_scores.TOP_BUCKET + 1) + rng.integers(0, 4, n)  # contexts of two words
+    p = 10 ** rng.uniform(-5, 0, (n, k)) * (rng.random((n, k)) < [1, 0.9, 0.7, 0.4])
+    weights = np.full((lm_scores.buckets(order), k), 1 / k)
+    for _ in range(60):
+        share = weights[bucket] * p
+        share /= share.sum(1, keepdims=True)
+        total = np.stack([np.bincount(bucket, share[:, i], len(weights)) for i in range(k)], 1) + 0.5
+        weights = total / total.sum(1, keepdims=True)
+    level = np.where(p > 0, np.minimum(np.rint(-np.log2(np.maximum(p, 1e-300) / p.max(1, keepdims=True)) * lm_scores.STEPS), lm_scores.FLOOR), lm_scores.FLOOR).astype(np.int64)
+    code = bucket
+    for x in level.T:
+        code = code * (lm_scores.FLOOR + 1) + x
+    codes, counts = np.unique(code, return_counts=True)
+    rounded = lm_scores.learn_weights(codes, counts.astype(float), order)
+    mean = lambda w: np.log10((w[bucket] * p).sum(1)).mean()
+    assert mean(weights) - 0.002 < mean(rounded) <= mean(weights) + 1e-6
+
+
+def test_pu_risk_and_prior_against_numpy(spark):
+    """The fitted weights are a stationary point of the unbiased risk, whose negative part stays over 0, and the prior is the least ratio."""
+    rng = random.Random(11)
+    kinds = ["the", "of", "stone", "Light", "over!", "x#", "4th", "a.b"]
+    texts = [(i, " ".join(rng.choices(kinds, [rng.random() + (0.3 if i % 3 else 0) * (k < 4) for k in range(8)], k=rng.randint(20, 60)))) for i in range(600)]
+    labels = spark.createDataFrame([(i, int(i % 3 != 0)) for i in range(0, 600, 2)], "doc_id bigint, quality int")
+    model = quality_pu.fit(make(spark, texts), labels, ridge=1e-4, max_steps=40)
+    import pyarrow as pa
+
+    x = quality_pu.features(pa.array([t for _, t in texts]))
+    positive = np.array([i % 2 == 0 and i % 3 != 0 and zlib.crc32(str(i).encode()) % 5 != 0 for i, _ in texts])
+    scale = x.std(0)
+    z = np.column_stack([np.ones(len(x)), np.clip((x - x.mean(0)) / np.where(scale < 1e-5, 1, scale), -8, 8)])
+    assert np.allclose(model.mean, x.mean(0))
+    f = z @ model.weights
+    slope = (1 / (1 + np.exp(-f))) @ z / len(x) - model.prior * z[positive].mean(0) + 1e-4 * model.weights
+    assert np.abs(slope).max() < 2e-3
+    assert np.logaddexp(0, f).mean() - model.prior * np.logaddexp(0, f[positive]).mean() >= 0
+    frame = spark.createDataFrame([(row.tolist(), float(p)) for row, p in zip(x, positive, strict=True)], "x array<double>, positive double")
+    got = quality_pu.estimate_prior(frame, model, len(x), positive.sum(), bins=400)
+    ratios, n_pos = [], positive.sum()
+    for cut in np.arange(400) * 0.1 - 20:
+        u, p = (f >= cut).mean(), (f[positive] >= cut).mean()
+        if p >= 0.2:
+            ratios.append(u / p + math.sqrt(p / n_pos + u / len(x)) / p)
+    assert abs(got - min(max(min(ratios), 0.05), 0.98)) < 1e-6
+
+
+def test_quality_scores_repeated_rows_alike(spark):
+    rows = [(i, "the stone of light over it " * (3 + i % 5)) for i in range(40)]
+    rows += [rows[0], rows[0], (50, "$$ !! ##"), (50, "$$ !! ##")]
+    labels = spark.createDataFrame([(i, 1) for i in range(30)] + [(0, 1), (50, 0)], "doc_id bigint, quality int")
+    got = [(r["doc_id"], r["score"]) for r in quality_pu.score(make(spark, rows), quality_pu.fit(make(spark, rows), labels)).collect()]
+    assert len(got) == len(rows) and len({s for d, s in got if d == 0}) == len({s for d, s in got if d == 50}) == 1
+
+
 def test_lm_counts_are_exact():
     """Counts that a chunk gets back equal counts by hand, deleted ones too."""
     import pyarrow as pa
@@ -411,6 +523,12 @@ def test_components_settle_or_raise(spark):
         graph.components(chain, Scratch(spark, "chain"), max_rounds=2)
 
 
+def test_licenses_of_repeated_rows_count_once(spark):
+    rows = [(1, "x\nReleased under the MIT License."), (1, "x\nReleased under the MIT License."), (2, "x\nReleased under the MIT License.")]
+    got = sorted((r["doc_id"], r["license_id"], r["n_units"]) for r in licenses.scan(make(spark, rows)).collect())
+    assert got == [(1, "MIT", 1), (2, "MIT", 1)]
+
+
 def test_licenses_size_bounds(spark):
     rows = [(1, "some intro line of words\nReleased under the MIT license\nand the end of it"), (2, "Released under the MIT License."), (3, None), (4, "released"), (5, "a b c d e f g Released under the MIT License.")]
     got = {(r["doc_id"], r["license_id"]): r for r in licenses.scan(make(spark, rows)).collect()}
