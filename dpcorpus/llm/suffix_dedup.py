@@ -39,7 +39,7 @@ from dpcorpus.llm.textkernels import Key, U64, blocks, buffers, lanes, mix, new_
 #: Bytes in an anchor's gram.
 GRAM = 128
 #: Bytes of a long text that are scanned at once; a multiple of no importance.
-STRIDE = 1 << 20
+STRIDE = 1 << 17
 INDEX_BITS = 21
 #: Window hashes that one range holds at most, in the mean, when chunks are compared.
 PART_WINDOWS = 4_000_000
@@ -56,16 +56,18 @@ class Doubled:
 
     def __init__(self, data: np.ndarray, longest: int, key: Key):
         self.odd = U64(key[0] | 1), U64(key[1] | 1)
-        self.levels = [mix(lanes(data)[: max(0, len(data) - 7)] ^ U64(key[0]))]
+        self.levels = [self._join(lanes(data)[: max(0, len(data) - 7)] ^ U64(key[0]), U64(key[1]))]
         while 16 << len(self.levels) - 1 <= longest:
             half, d = self.levels[-1], 8 << len(self.levels) - 1
             self.levels.append(self._join(half[: max(0, len(half) - d)], half[d:]))
 
-    def _join(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    def _join(self, a: np.ndarray, b: np.ndarray | U64) -> np.ndarray:
+        """Multiplied apart and folded between, so that neither half's difference can cancel the other's by its form."""
         x = a * self.odd[0]
         x ^= x >> U64(32)
         x += b * self.odd[1]
-        return mix(x)
+        x ^= x >> U64(29)
+        return x
 
     def of(self, a: np.ndarray, sizes: np.ndarray | int) -> np.ndarray:
         """Hashes of the strings that start at ``a``; sizes are 8 at least."""
@@ -74,7 +76,7 @@ class Doubled:
         for k in np.unique(level).tolist():
             some = np.flatnonzero(level == k) if level.min(initial=k) != level.max(initial=k) else slice(None)
             at, n = a[some], sizes[some]
-            out[some] = self._join(self.levels[k][at], self.levels[k][at + n - (8 << k)] ^ mix(n.astype(U64)))
+            out[some] = mix(self._join(self.levels[k][at], self.levels[k][at + n - (8 << k)] ^ n.astype(U64)))
         return out
 
 
