@@ -19,7 +19,7 @@ import pyarrow as pa
 from dpcorpus.llm.textkernels import BLANK, U64, new_key, same_spans, span_hashes, text_blocks, word_spans
 
 #: Units whose ids a worker keeps, about 50 bytes each; further ones are encoded when met.
-CACHED_UNITS = 800_000
+CACHED_UNITS = 1_500_000
 #: New units that are looked up apart before they join the sorted main table.
 RECENT_UNITS = 50_000
 #: Longer units are not kept.
@@ -115,6 +115,8 @@ class Encoder:
         self.kind = _kind(description)
         # strings at which units would not stand apart
         self.whole = [chr(x).encode() for x in WIDE_BLANKS] + [x["content"].encode() for x in description["added_tokens"]]
+        # bytes that some such string starts with: texts without them need no search
+        self.leads = np.isin(np.arange(256), [x[0] for x in self.whole])
         self.vocabulary, self.key = self.library.get_vocab_size(), new_key()
         self.ids, self.bytes = Arena(np.uint32), Arena(np.uint8)
         self.main, self.recent = Units(), Units()
@@ -141,10 +143,13 @@ class Encoder:
             self.main.add(self.recent.hashes, self.recent.about)
             self.recent = Units()
 
+    def _odd(self, data: np.ndarray, raw: bytes) -> bool:
+        return bool(self.leads[data].any()) and any(x in raw for x in self.whole)
+
     def encode(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         raw = data.tobytes()
         whole = lambda: self.direct([raw[a:b].decode() for a, b in zip(offsets[:-1].tolist(), offsets[1:].tolist(), strict=True)])
-        if self.kind is None or (self.kind == "byte" and any(x in raw for x in self.whole)):
+        if self.kind is None or (self.kind == "byte" and self._odd(data, raw)):
             return whole()
         starts, ends = byte_units(data, offsets) if self.kind == "byte" else word_spans(data, offsets)[:2]
         names, first, unit = np.unique(span_hashes(data, starts, ends, self.key), return_index=True, return_inverse=True)
@@ -171,7 +176,7 @@ class Encoder:
 
     def encode_long(self, data: np.ndarray) -> np.ndarray:
         """Ids of one text, stride by stride. A cut lies before a blank between two words: there a unit starts in any case."""
-        if self.kind is None or (self.kind == "byte" and any(x in data.tobytes() for x in self.whole)):
+        if self.kind is None or (self.kind == "byte" and self._odd(data, data.tobytes())):
             return self.encode(data, np.array([0, len(data)]))[0]
         out, a, n = [], 0, len(data)
         while a < n:

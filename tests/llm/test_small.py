@@ -524,7 +524,7 @@ def test_components_settle_or_raise(spark):
 
 
 def test_licenses_of_repeated_rows_count_once(spark):
-    rows = [(1, "x\nReleased under the MIT License."), (1, "x\nReleased under the MIT License."), (2, "x\nReleased under the MIT License.")]
+    rows = [(1, "one two three four\nReleased under the MIT License."), (1, "one two three four\nReleased under the MIT License."), (2, "one two three four\nReleased under the MIT License.")]
     got = sorted((r["doc_id"], r["license_id"], r["n_units"]) for r in licenses.scan(make(spark, rows)).collect())
     assert got == [(1, "MIT", 1), (2, "MIT", 1)]
 
