@@ -19,7 +19,7 @@ import pyarrow as pa
 from dpcorpus.llm.textkernels import BLANK, U64, new_key, same_spans, span_hashes, text_blocks, word_spans
 
 #: Units whose ids a worker keeps, about 50 bytes each; further ones are encoded when met.
-CACHED_UNITS = 1_500_000
+CACHED_UNITS = 1_000_000
 #: New units that are looked up apart before they join the sorted main table.
 RECENT_UNITS = 50_000
 #: Longer units are not kept.
@@ -72,11 +72,15 @@ class Arena:
     def __init__(self, dtype):
         self.flat, self.size = np.zeros(1 << 16, dtype), 0
 
-    def add(self, values: np.ndarray) -> int:
-        """Where the values start."""
+    def put(self, values: np.ndarray) -> None:
+        """Writes the values behind the others, where the next ones will overwrite them."""
         if self.size + len(values) > len(self.flat):
             self.flat = np.concatenate([self.flat[: self.size], np.zeros(max(len(values), self.size // 2), self.flat.dtype)])
         self.flat[self.size : self.size + len(values)] = values
+
+    def add(self, values: np.ndarray) -> int:
+        """Where the values start."""
+        self.put(values)
         self.size += len(values)
         return self.size - len(values)
 
@@ -166,13 +170,13 @@ class Encoder:
             place[mine], length[mine] = about[:, 0], about[:, 1]
             rest = rest[~known]
         ids, sizes = self.direct([raw[a:b].decode() for a, b in zip(starts_of[rest].tolist(), ends_of[rest].tolist(), strict=True)])
-        # new ids follow the kept ones for the lookup below
+        # new ids stand behind the kept ones for the lookup, before some are kept there
         place[rest], length[rest] = self.ids.size + np.cumsum(sizes) - sizes, sizes
-        known = np.concatenate([self.ids.flat[: self.ids.size], ids])
+        self.ids.put(ids)
+        out = self.ids.flat[_ranges(place[unit], length[unit])]
         self._keep(names[rest], ids, sizes, data, starts_of[rest], ends_of[rest])
-        sizes = length[unit]
-        total = np.concatenate(([0], np.cumsum(sizes)))
-        return known[_ranges(place[unit], sizes)], np.diff(total[np.searchsorted(starts, offsets)])
+        total = np.concatenate(([0], np.cumsum(length[unit])))
+        return out, np.diff(total[np.searchsorted(starts, offsets)])
 
     def encode_long(self, data: np.ndarray) -> np.ndarray:
         """Ids of one text, stride by stride. A cut lies before a blank between two words: there a unit starts in any case."""
