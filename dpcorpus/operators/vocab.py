@@ -59,6 +59,22 @@ class Vocabulary:
         return out
 
 
+FILE = "piece string, piece_id int, is_continuation boolean"
+
+
+def write_vocabulary(spark: SparkSession, vocab: Vocabulary, path: str, fmt: str = "json") -> None:
+    """One file of (piece, piece_id, is_continuation), to exchange vocabularies."""
+    writer = vocab.to_df(spark).coalesce(1).write.mode("errorifexists")
+    writer.option("header", True).csv(path) if fmt == "csv" else writer.format(fmt).save(path)
+
+
+def read_vocabulary(spark: SparkSession, path: str, fmt: str = "json", specials: tuple[str, ...] = SPECIALS) -> Vocabulary:
+    reader = spark.read.schema(FILE)
+    df = reader.option("header", True).csv(path) if fmt == "csv" else reader.format(fmt).load(path)
+    pieces = [r["piece"] for r in df.orderBy("piece_id").toLocalIterator()]
+    return Vocabulary(tuple(pieces[len(specials) :]), specials)
+
+
 def symbols(word: str) -> list[str]:
     return [word[0], *[MARK + c for c in word[1:]]] if word else []
 

@@ -13,7 +13,7 @@ from dpcorpus.functions.text import build_examples, split_words
 from dpcorpus.operators import entities as en
 from dpcorpus.operators import histogram as hi
 from dpcorpus.plans.base import query
-from dpcorpus.plans.methods import GOLD, PRED, VOTES, WORDS
+from dpcorpus.plans.methods import GOLD, PRED, REL, VOTES, WORDS, released
 from dpcorpus.sources.tables import table
 
 
@@ -104,16 +104,93 @@ def top_words_by_lang(spark, d):
     return n.withColumn("r", F.row_number().over(w)).where("r <= 10").drop("r")
 
 
+@query(f"""WITH {REL} SELECT word, round(noisy, 6) AS noisy, round(sum(noisy) OVER (ORDER BY noisy DESC, word ROWS UNBOUNDED PRECEDING) / sum(noisy) OVER (), 6) AS share FROM rel""")
+def win_cumulative_share(spark, d):
+    """Share of the released mass that the top words cover; one window over a release, which is small."""
+    from pyspark.sql import Window
+
+    rel = released(spark, d)
+    w = Window.orderBy(F.desc("noisy"), "word").rowsBetween(Window.unboundedPreceding, 0)
+    total = F.broadcast(rel.agg(F.sum("noisy").alias("total")))
+    return rel.crossJoin(total).select("word", F.round("noisy", 6).alias("noisy"), F.round(F.sum("noisy").over(w) / F.col("total"), 6).alias("share"))
+
+
+@query("SELECT o_orderpriority, string_agg(DISTINCT o_orderstatus, ',' ORDER BY o_orderstatus) AS statuses, mode(o_orderstatus) AS usual, median(o_totalprice) AS middle FROM orders GROUP BY o_orderpriority")
+def agg_listagg_mode(spark, d):
+    table(spark, d, "orders").createOrReplaceTempView("orders_l")
+    return spark.sql("SELECT o_orderpriority, listagg(DISTINCT o_orderstatus, ',') WITHIN GROUP (ORDER BY o_orderstatus) AS statuses, mode(o_orderstatus) AS usual, median(o_totalprice) AS middle FROM orders_l GROUP BY o_orderpriority")
+
+
+@query()
+def agg_sketches(spark, d):
+    """Estimates from sketches: distinct words, a word's count, a middle length. For exploration, never in a release."""
+    w = table(spark, d, "documents").select(F.explode(split_words(F.col("text"))).alias("word"))
+    out = w.agg(F.hll_sketch_estimate(F.hll_sketch_agg("word")).alias("n_distinct"), F.percentile_approx(F.length("word"), 0.5).alias("middle_length"), F.expr("approx_top_k(word, 5)").alias("top"))
+    return out.select("n_distinct", "middle_length", F.col("top.item").alias("top_words"))
+
+
+class TypeTotals:
+    """Rows and sum of values of each partition of a table argument."""
+
+    def __init__(self):
+        self.kind, self.n, self.total = None, 0, 0.0
+
+    def eval(self, row) -> None:
+        self.kind, self.n, self.total = row["event_type"], self.n + 1, self.total + row["value"]
+
+    def terminate(self) -> Iterator[tuple[str, int, float]]:
+        if self.n:
+            yield self.kind, self.n, round(self.total, 4)
+
+
+@query("SELECT event_type, count(*) AS n, round(sum(value), 4) AS total FROM events GROUP BY event_type")
+def udtf_table_argument(spark, d):
+    spark.udtf.register("type_totals", udtf(TypeTotals, returnType="event_type string, n bigint, total double"))
+    table(spark, d, "events").select("event_type", "value").createOrReplaceTempView("events_t")
+    return spark.sql("SELECT event_type, n, total FROM type_totals(TABLE(events_t) PARTITION BY event_type)")
+
+
+def _beside(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
+    key = (left if len(left) else right)["nation"].iloc[0]
+    return pd.DataFrame({"nation": [key], "n_customers": [len(left)], "n_suppliers": [len(right)]})
+
+
+@query("""SELECT coalesce(c_nationkey, s_nationkey) AS nation, coalesce(c.n, 0) AS n_customers, coalesce(s.n, 0) AS n_suppliers
+FROM (SELECT c_nationkey, count(*) AS n FROM customer GROUP BY 1) c FULL JOIN (SELECT s_nationkey, count(*) AS n FROM supplier GROUP BY 1) s ON c_nationkey = s_nationkey""")
+def cogrouped_counts(spark, d):
+    """Two groups of one key side by side; a nation's rows have to fit a task, so the counts alone would be sums."""
+    c = table(spark, d, "customer").select(F.col("c_nationkey").cast("bigint").alias("nation"))
+    s = table(spark, d, "supplier").select(F.col("s_nationkey").cast("bigint").alias("nation"))
+    return c.groupBy("nation").cogroup(s.groupBy("nation")).applyInPandas(_beside, "nation bigint, n_customers bigint, n_suppliers bigint")
+
+
+@query()
+def sample_functions(spark, d):
+    """Engine sampling, for exploration: a share, a share by language, and a split. Draws depend on partitions, so releases use keyed ones."""
+    docs = table(spark, d, "documents").select("doc_id", "lang")
+    train, test = docs.randomSplit([0.6, 0.4], 7)
+    parts = {"sample": docs.sample(0.2, 7), "by_lang": docs.sampleBy("lang", {"en": 0.1, "fr": 0.5}, 7), "train": train, "test": test}
+    out = None
+    for name, df in parts.items():
+        one = df.agg(F.count("*").alias("n")).select(F.lit(name).alias("how"), "n")
+        out = one if out is None else out.unionAll(one)
+    return out
+
+
 @query()
 def doc_quality_f1(spark: SparkSession, d: str) -> DataFrame:
-    """A second task: quality of documents from hashed words, fitted on one split and scored on the other."""
+    """A second task: quality and toxicity of documents from hashed words, fitted on one split and scored on the other."""
     from pyspark.ml.classification import LogisticRegression
     from pyspark.ml.feature import HashingTF
 
-    df = table(spark, d, "documents").join(table(spark, d, "labels").select("doc_id", "quality"), "doc_id")
-    df = en.fixed_split(df, 0.592, "quality").select("doc_id", "split", F.col("quality").cast("double").alias("label"), split_words(F.col("text")).alias("words"))
-    df = HashingTF(inputCol="words", outputCol="features", numFeatures=1 << 12, binary=True).transform(df)
-    model = LogisticRegression(maxIter=8, regParam=0.01).fit(df.where("split = 'train'"))
-    p = model.transform(df.where("split = 'test'"))
-    tp, fp, fn = (F.count_if(F.expr(e)) for e in ("prediction = 1 AND label = 1", "prediction = 1 AND label = 0", "prediction = 0 AND label = 1"))
-    return p.agg(tp.alias("tp"), fp.alias("fp"), fn.alias("fn"), (2 * tp / (2 * tp + fp + fn)).alias("f1"))
+    out = None
+    base = en.fixed_split(table(spark, d, "documents").join(table(spark, d, "labels").select("doc_id", "quality", "toxic"), "doc_id"), 0.592, "quality")
+    base = HashingTF(inputCol="words", outputCol="features", numFeatures=1 << 12, binary=True).transform(base.withColumn("words", split_words(F.col("text"))))
+    for label in ("quality", "toxic"):
+        df = base.select("split", "features", F.col(label).cast("double").alias("label")).where("label IS NOT NULL")
+        model = LogisticRegression(maxIter=8, regParam=0.01).fit(df.where("split = 'train'"))
+        p = model.transform(df.where("split = 'test'"))
+        tp, fp, fn = (F.count_if(F.expr(e)) for e in ("prediction = 1 AND label = 1", "prediction = 1 AND label = 0", "prediction = 0 AND label = 1"))
+        one = p.agg(tp.alias("tp"), fp.alias("fp"), fn.alias("fn")).select(F.lit(label).alias("label"), "tp", "fp", "fn", F.try_divide(2 * F.col("tp"), 2 * F.col("tp") + F.col("fp") + F.col("fn")).alias("f1"))
+        out = one if out is None else out.unionAll(one)
+    return out

@@ -37,6 +37,34 @@ def session_counts(events: DataFrame, gap: str, late: str | None = None) -> Data
     return w.select("user_id", F.col("session_window.start").alias("start"), "n")
 
 
+def with_static(events: DataFrame, users: DataFrame) -> DataFrame:
+    """Each event with its user's row of a static table."""
+    return events.join(F.broadcast(users), "user_id", "left")
+
+
+def followed(first: DataFrame, then: DataFrame, within: str, late: str) -> DataFrame:
+    """user_id, first_id, then_id: events of ``then`` at most ``within`` after one of ``first``, both streams; state is kept as long."""
+    a = first.withWatermark("ts", late).select(F.col("user_id").alias("u"), F.col("event_id").alias("first_id"), F.col("ts").alias("a"))
+    b = then.withWatermark("ts", late).select("user_id", F.col("event_id").alias("then_id"), F.col("ts").alias("b"))
+    return a.join(b, F.expr(f"u = user_id AND b >= a AND b <= a + INTERVAL {within}")).select("user_id", "first_id", "then_id")
+
+
+def accumulated(stream: DataFrame, passes: int, checkpoint: str, on_batch, apply):
+    """Each micro-batch is one of ``passes``: ``on_batch`` turns it into a vector, and ``apply`` gets the mean of as many."""
+    from dpcorpus.lm.optim import Accumulator
+
+    held: dict = {}
+
+    def run(batch: DataFrame, _: int) -> None:
+        g = on_batch(batch)
+        acc = held.setdefault("acc", Accumulator(passes, len(g)))
+        mean = acc.add(g)
+        if mean is not None:
+            apply(mean)
+
+    return stream.writeStream.foreachBatch(run).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+
+
 def without_repeats(events: DataFrame, late: str) -> DataFrame:
     return events.withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"])
 

@@ -89,3 +89,22 @@ def test_ledger(spark, tmp_path):
     assert t["epsilon"] == pytest.approx(1.317) and t["delta"] == pytest.approx(1.2e-8) and t["n_charges"] == 3
     assert ledger.report(spark.read.parquet(path)).count() == 4
     assert ledger.for_group(0.1, 0, 3)[0] == pytest.approx(0.3)
+
+
+@pytest.mark.parametrize("q,sigma", [(0.01, 1.1), (0.1, 2.0), (0.3, 0.8)])
+def test_orders_between_integers_against_integration(q, sigma):
+    """The moment of the density ratio by plain numeric integration, at any order."""
+    import numpy as np
+
+    z = np.linspace(-60 * sigma, 60 * sigma + 60, 2_000_001)
+    ratio = np.logaddexp(math.log(1 - q), math.log(q) + (2 * z - 1) / (2 * sigma**2))
+    for order in (1.3, 2.5, 5.7, 12.1, 3, 8):
+        logs = order * ratio - z**2 / (2 * sigma**2)
+        want = (math.log(float(np.exp(logs - logs.max()).sum() * (z[1] - z[0]))) + logs.max() - math.log(sigma * math.sqrt(2 * math.pi))) / (order - 1)
+        assert ac.renyi(q, sigma, order) == pytest.approx(want, rel=1e-4, abs=1e-9)
+
+
+def test_finer_orders_lower_epsilon():
+    case = (60_000, 256, 1.1, 14_063, 1e-5)
+    coarse, fine = ac.rdp_epsilon(*case), ac.rdp_epsilon(*case, orders=ac.FINE_ORDERS)
+    assert coarse - 0.05 < fine <= coarse + 1e-12

@@ -83,3 +83,58 @@ def test_canary_feed(spark):
     feeds.register(spark)
     read = lambda n: spark.read.format("canary_feed").option("rows", 50).option("partitions", n).load()
     assert read(4).count() == 50 and read(4).exceptAll(read(3)).count() == 0
+
+
+def test_stream_joins_equal_batches(spark, replay):
+    users = spark.read.schema(wi.EVENTS).parquet(replay).select("user_id").distinct().withColumn("kind", F.col("user_id") % 3)
+    run(wi.with_static(wi.read_events(spark, replay), users).select("event_id", "kind"), "with_static", "append")
+    batch = spark.read.schema(wi.EVENTS).parquet(replay)
+    assert sorted(map(tuple, spark.table("with_static").collect())) == sorted(map(tuple, wi.with_static(batch, users).select("event_id", "kind").collect()))
+    of = lambda e: wi.followed(e.where("event_type = 'click'"), e.where("event_type = 'purchase'"), "1 HOUR", "400 days")
+    run(of(wi.read_events(spark, replay, 10)), "followed", "append")
+    assert sorted(map(tuple, spark.table("followed").collect())) == sorted(map(tuple, of(batch).collect()))
+
+
+def test_passes_accumulate_over_micro_batches(spark, replay, tmp_path):
+    import numpy as np
+
+    vector = lambda df: np.array([df.count(), df.agg(F.sum("value")).first()[0] or 0.0])
+    got = []
+    wi.accumulated(wi.read_events(spark, replay), 3, str(tmp_path), vector, got.append).awaitTermination(120)
+    n = len([p for p in __import__("os").listdir(replay) if p.endswith(".parquet")])
+    assert len(got) == n // 3 and np.allclose(got[0] * 3, vector(spark.read.schema(wi.EVENTS).parquet(replay)))
+
+
+def test_repeats_are_dropped_within_the_watermark(spark, tmp_path):
+    rows = [(1, "2024-01-01 00:10:00"), (1, "2024-01-01 00:10:00"), (2, "2024-01-01 00:11:00")]
+    df = spark.createDataFrame([(i, t, 1, "x", 0.0, "{}") for i, t in rows], "event_id bigint, ts string, user_id bigint, event_type string, value double, props string")
+    df.withColumn("ts", F.col("ts").cast("timestamp")).write.parquet(str(tmp_path / "in"))
+    run(wi.without_repeats(wi.read_events(spark, str(tmp_path / "in")), "1 hour").select("event_id"), "once", "append")
+    assert sorted(r["event_id"] for r in spark.table("once").collect()) == [1, 2]
+
+
+def test_rate_source(spark):
+    q = spark.readStream.format("rate-micro-batch").option("rowsPerBatch", 20).load().selectExpr("value % 3 AS k").writeStream.format("memory").queryName("rates").outputMode("append").start()
+    try:
+        __import__("time").sleep(5)
+    finally:
+        q.stop()
+    assert spark.table("rates").count() % 20 == 0 < spark.table("rates").count()
+
+
+def test_bucketed_tables_join_without_a_shuffle(spark):
+    for name in ("bucket_a", "bucket_b"):
+        tb.write_bucketed(spark.range(1000).withColumnRenamed("id", "k"), name, "k", 4)
+    joined = spark.table("bucket_a").hint("merge").join(spark.table("bucket_b"), "k")
+    assert "Exchange" not in joined._jdf.queryExecution().executedPlan().toString() and joined.count() == 1000
+    for name in ("bucket_a", "bucket_b"):
+        spark.sql(f"DROP TABLE {name}")
+
+
+def test_vocabulary_files(spark, tmp_path):
+    from dpcorpus.operators import vocab as vo
+
+    v = vo.Vocabulary(("a", "##b", "long piece"))
+    for fmt in ("json", "csv", "parquet"):
+        vo.write_vocabulary(spark, v, str(tmp_path / fmt), fmt)
+        assert vo.read_vocabulary(spark, str(tmp_path / fmt), fmt) == v
