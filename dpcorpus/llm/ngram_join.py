@@ -315,21 +315,30 @@ class Joined:
 def _verify(percent: int):
     """Streams rows sorted by (task, kind): the sets of a tree (kind 0), then those that walk it (kind 1).
 
-    Gives links (a, b). Only sets of different components are compared, and a link that joins two
+    Gives links (a, b). Only sets of different components are compared, whose sizes and places (``reach``: what
+    the set holds from the shared shingle on, or null) allow a link; a link that joins two
     counts for the rest of the task, so a task gives fewer links than it has components.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        task, held, tree, joined, found = None, [], None, Joined(), []
+        task, held, about, tree, joined, found = None, [], None, None, Joined(), []
         for batch in batches:
-            for now, kind, sig, root, grams in zip(*[batch.column(c).to_pylist() for c in ("task", "kind", "sig", "root", "grams")], strict=True):
+            for now, kind, sig, root, reach, grams in zip(*[batch.column(c).to_pylist() for c in ("task", "kind", "sig", "root", "reach", "grams")], strict=True):
                 if now != task:
-                    task, held, tree, joined = now, [], None, Joined()
+                    task, held, about, tree, joined = now, [], None, None, Joined()
+                n = len(grams) // 8
+                reach = n if reach is None else reach
                 if kind == 0:
-                    held.append((sig, root, np.frombuffer(grams, U64)))
+                    held.append((sig, root, n, reach, np.frombuffer(grams, U64)))
                 elif held:
-                    tree = tree or PrefixTree([x for _, _, x in held])
-                    for i in tree.linked(np.frombuffer(grams, U64), percent, lambda i: joined.of(held[i][1]) == joined.of(root)):  # noqa: B023
+                    if about is None:
+                        about = np.array([x[1] for x in held], np.int64), np.array([x[2] for x in held]), np.array([x[3] for x in held])
+                    roots, sizes, reaches = about
+                    can = (roots != root) & (100 * np.minimum(sizes, n) >= percent * np.maximum(sizes, n)) & ((100 + percent) * np.minimum(reaches, reach) >= percent * (sizes + n))
+                    if not can.any():
+                        continue
+                    tree = tree or PrefixTree([x[4] for x in held])
+                    for i in tree.linked(np.frombuffer(grams, U64), percent, lambda i: not can[i] or joined.of(held[i][1]) == joined.of(root)):  # noqa: B023
                         joined.join(held[i][1], root)
                         found.append((sig, held[i][0]))
             a, b = zip(*found, strict=True) if found else ((), ())
@@ -341,28 +350,28 @@ def _verify(percent: int):
 
 
 def _links_of(rows: DataFrame, sets: DataFrame, percent: int, work: Scratch, name: str) -> DataFrame:
-    """Links among (task, kind, sig, root): within a task, each text of kind 1 with those of kind 0."""
+    """Links among (task, kind, sig, root, reach): within a task, each text of kind 1 with those of kind 0."""
     rows = rows.join(sets, "sig")
     rows = rows.repartition(pieces(rows.sparkSession), "task").sortWithinPartitions("task", "kind")
-    return work.save(rows.select("task", "kind", "sig", "root", "grams").mapInArrow(_verify(percent), "a bigint, b bigint"), f"{name}-links")
+    return work.save(rows.select("task", "kind", "sig", "root", "reach", "grams").mapInArrow(_verify(percent), "a bigint, b bigint"), f"{name}-links")
 
 
 def _of_leaders(pairs: DataFrame) -> DataFrame:
-    """(task, kind, sig, root) for pairs (a, b, n): a leader a walks the trees of its candidates b, of n shingles each."""
+    """(task, kind, sig, root, reach) for pairs (a, b, n): a leader a walks the trees of its candidates b, of n shingles each."""
     salts = pairs.groupBy("a").agg(F.greatest(F.ceil(F.count("*") / TREE_SETS), F.ceil(F.sum("n") * 8 / TREE_BYTES)).alias("salts"))
     dealt = pairs.join(salts, "a").select("a", F.pmod("b", "salts").alias("salt"), F.col("b").alias("sig"))
     task = F.xxhash64("a", "salt").alias("task")
     rows = dealt.select(task, F.lit(0).alias("kind"), "sig").unionAll(dealt.select(task, F.lit(1).alias("kind"), F.col("a").alias("sig")).distinct())
-    return rows.withColumn("root", F.col("sig"))
+    return rows.select("*", F.col("sig").alias("root"), F.lit(None).cast("bigint").alias("reach"))
 
 
 def _of_blocks(groups: DataFrame) -> DataFrame:
-    """(task, kind, sig, root) for the texts of large groups: each two blocks meet in one task, a block with itself too."""
+    """(task, kind, sig, root, reach) for the texts of large groups: each two blocks meet in one task, a block with itself too."""
     of = groups.withColumn("x", F.pmod(F.xxhash64("sig", "g"), F.col("blocks")))
-    of = of.select("g", "sig", "root", "x", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("blocks") - 1)).alias("y"))
+    of = of.select("g", "sig", "root", (F.col("n") - F.col("pos")).alias("reach"), "x", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("blocks") - 1)).alias("y"))
     low, high = F.least("x", "y"), F.greatest("x", "y")
     kinds = F.when(F.col("x") == F.col("y"), F.array(F.lit(0), F.lit(1))).otherwise(F.array((F.col("x") > F.col("y")).cast("int")))
-    return of.select(F.xxhash64("g", low, high).alias("task"), F.explode(kinds).alias("kind"), "sig", "root")
+    return of.select(F.xxhash64("g", low, high).alias("task"), F.explode(kinds).alias("kind"), "sig", "root", "reach")
 
 
 def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataFrame:
