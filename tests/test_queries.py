@@ -58,3 +58,12 @@ def test_an_error_inside_the_subpackage_is_not_hidden(tmp_path):
     (tmp_path / "repo" / "dpcorpus" / "llm" / "registry.py").write_text("import no_such_module\n")
     run = subprocess.run([sys.executable, "-c", "import __spark_entry__"], cwd=tmp_path / "repo", timeout=100, env={**os.environ, "PYTHONPATH": str(tmp_path / "repo")}, capture_output=True)
     assert run.returncode and b"no_such_module" in run.stderr
+
+
+@pytest.mark.parametrize("name", ["privacy_grid", "recursive_cte", "sharding_overlooked", "training_epsilon_grid"])
+def test_grids_follow_their_tables(spark, tmp_path, name):
+    """Of fewer documents and lines the result is another one."""
+    for t in ("documents", "lineitem"):
+        spark.read.parquet(f"{SF}/{t}.parquet").limit(60).write.parquet(f"{tmp_path}/{t}.parquet")
+    few, all_rows = (registry.queries()[name](spark, x).collect() for x in (str(tmp_path), SF))
+    assert few and all_rows and few != all_rows
