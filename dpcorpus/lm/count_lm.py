@@ -23,6 +23,18 @@ def pair_items(examples: DataFrame) -> DataFrame:
     return examples.select("example_id", pair.alias("words"))
 
 
+def hint_items(examples: DataFrame, contexts: DataFrame, keep: tuple[str, ...] = ()) -> DataFrame:
+    """``pair_items`` of the pairs that the contexts ask for: those after a left or before a right neighbour.
+
+    Scores of the contexts need no other pair, and a pair's votes and noise don't depend on others. Contexts are tens of rows.
+    """
+    rows = contexts.select("left", "right").collect()
+    left, right = ({r[c] for r in rows} - {None} for c in ("left", "right"))
+    n = F.greatest(F.size("words") - 1, F.lit(0))
+    pairs = F.zip_with(F.slice("words", F.lit(1), n), F.slice("words", F.lit(2), n), lambda a, b: F.when(a.isin(left) | b.isin(right), F.concat_ws(" ", a, b)))
+    return examples.select("example_id", *keep, F.array_distinct(F.array_compact(pairs)).alias("words"))
+
+
 def _split(pairs: DataFrame, value: str) -> DataFrame:
     return pairs.select(F.substring_index("word", " ", 1).alias("a"), F.substring_index("word", " ", -1).alias("b"), F.greatest(F.col(value), F.lit(0)).cast("double").alias("n"))
 
@@ -35,12 +47,20 @@ class CountMaskedLM:
 
     @classmethod
     def fit(cls, examples: DataFrame, vocab: DataFrame, alpha: float = 0.1) -> CountMaskedLM:
-        return cls(_split(h.sum_votes(pair_items(examples), "presence"), "votes"), vocab, alpha)
+        return cls.fit_items(pair_items(examples), vocab, alpha)
+
+    @classmethod
+    def fit_items(cls, items: DataFrame, vocab: DataFrame, alpha: float = 0.1) -> CountMaskedLM:
+        return cls(_split(h.sum_votes(items, "presence"), "votes"), vocab, alpha)
 
     @classmethod
     def fit_private(cls, examples: DataFrame, vocab: DataFrame, sigma: float, delta: float, key: str, release_id: str, tuple_words: int = 256, alpha: float = 0.1, mac: str = "sha256", allow_large_epsilon: bool = True) -> tuple[CountMaskedLM, h.Release]:
+        return cls.fit_private_items(pair_items(examples), vocab, sigma, delta, key, release_id, tuple_words, alpha, mac, allow_large_epsilon)
+
+    @classmethod
+    def fit_private_items(cls, items: DataFrame, vocab: DataFrame, sigma: float, delta: float, key: str, release_id: str, tuple_words: int = 256, alpha: float = 0.1, mac: str = "sha256", allow_large_epsilon: bool = True) -> tuple[CountMaskedLM, h.Release]:
         how = h.Contribution("presence", math.sqrt(tuple_words - 1), 1.0)
-        out = h.release_histogram(pair_items(examples), sigma=sigma, delta=delta, release_id=release_id, key=key, tuple_words=tuple_words - 1, how=how, mac=mac, allow_large_epsilon=allow_large_epsilon)
+        out = h.release_histogram(items, sigma=sigma, delta=delta, release_id=release_id, key=key, tuple_words=tuple_words - 1, how=how, mac=mac, allow_large_epsilon=allow_large_epsilon)
         return cls(_split(out.df, "noisy"), vocab, alpha), out
 
     def scores(self, contexts: DataFrame) -> DataFrame:
