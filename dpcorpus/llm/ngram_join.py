@@ -37,6 +37,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -312,48 +313,113 @@ class Joined:
         self.up[self.of(x)] = self.of(y)
 
 
+class Block:
+    """The sets of one task's tree, and what walks it.
+
+    Only sets of different components are compared, whose sizes and places (``reach``: what
+    the set holds from the shared shingle on) allow a link; a link that joins two counts for the rest
+    of the task, so a task gives fewer links than it has components.
+    """
+
+    def __init__(self, percent: int):
+        self.percent, self.held, self.about, self.tree, self.joined = percent, [], None, None, Joined()
+
+    def hold(self, sig: int, root: int, reach: int, grams: np.ndarray) -> None:
+        self.held.append((sig, root, reach, grams))
+        self.about = self.tree = None
+
+    def walk(self, sig: int, root: int, reach: int, grams: np.ndarray, after: int = -1) -> Iterator[tuple[int, int]]:
+        """Links of a set with those held, or with those held after the given one."""
+        if self.about is None:
+            self.about = np.array([x[1] for x in self.held], np.int64), np.array([len(x[3]) for x in self.held]), np.array([x[2] for x in self.held])
+        n, (roots, sizes, reaches) = len(grams), self.about
+        can = (roots != root) & (100 * np.minimum(sizes, n) >= self.percent * np.maximum(sizes, n)) & ((100 + self.percent) * np.minimum(reaches, reach) >= self.percent * (sizes + n))
+        can[: after + 1] = False
+        if not can.any():
+            return
+        self.tree = self.tree or PrefixTree([x[3] for x in self.held])
+        for i in self.tree.linked(grams, self.percent, lambda i: not can[i] or self.joined.of(self.held[i][1]) == self.joined.of(root)):
+            self.joined.join(self.held[i][1], root)
+            yield sig, self.held[i][0]
+
+    def among(self) -> Iterator[tuple[int, int]]:
+        """Links of the sets held with each other."""
+        for i, x in enumerate(self.held):
+            yield from self.walk(*x, after=i)
+
+
 def _verify(percent: int):
-    """Streams rows sorted by (task, kind): the sets of a tree (kind 0), then those that walk it (kind 1).
+    """Streams rows sorted by (task, kind): the sets of a tree (kind 0), then those that walk it (kind 1), or sets that do both (kind 2).
 
-    Gives links (a, b). Only sets of different components are compared, whose sizes and places (``reach``: what
-    the set holds from the shared shingle on, or null) allow a link; a link that joins two
-    counts for the rest of the task, so a task gives fewer links than it has components.
+    Gives links (a, b). A ``reach`` of null is the whole set.
     """
 
+    def batch_of(found: list[tuple[int, int]]) -> pa.RecordBatch:
+        a, b = zip(*found, strict=True) if found else ((), ())
+        return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        task, held, about, tree, joined, found = None, [], None, None, Joined(), []
+        task, block, both, found = None, Block(percent), False, []
         for batch in batches:
             for now, kind, sig, root, reach, grams in zip(*[batch.column(c).to_pylist() for c in ("task", "kind", "sig", "root", "reach", "grams")], strict=True):
                 if now != task:
-                    task, held, about, tree, joined = now, [], None, None, Joined()
-                n = len(grams) // 8
-                reach = n if reach is None else reach
-                if kind == 0:
-                    held.append((sig, root, n, reach, np.frombuffer(grams, U64)))
-                elif held:
-                    if about is None:
-                        about = np.array([x[1] for x in held], np.int64), np.array([x[2] for x in held]), np.array([x[3] for x in held])
-                    roots, sizes, reaches = about
-                    can = (roots != root) & (100 * np.minimum(sizes, n) >= percent * np.maximum(sizes, n)) & ((100 + percent) * np.minimum(reaches, reach) >= percent * (sizes + n))
-                    if not can.any():
-                        continue
-                    tree = tree or PrefixTree([x[4] for x in held])
-                    for i in tree.linked(np.frombuffer(grams, U64), percent, lambda i: not can[i] or joined.of(held[i][1]) == joined.of(root)):  # noqa: B023
-                        joined.join(held[i][1], root)
-                        found.append((sig, held[i][0]))
-            a, b = zip(*found, strict=True) if found else ((), ())
-            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
+                    found += block.among() if both else ()
+                    task, block, both = now, Block(percent), False
+                row = sig, root, len(grams) // 8 if reach is None else reach, np.frombuffer(grams, U64)
+                if kind != 1:
+                    block.hold(*row)
+                    both = both or kind == 2
+                elif block.held:
+                    found += block.walk(*row)
+            yield batch_of(found)
             found = []
+        yield batch_of(list(block.among()) if both else [])
         trim()
 
     return run
 
 
+def _pack_bits(table: pa.Table) -> pa.Table:
+    """One row (byte, bits) for a group of places in a filter."""
+    at = table["at"].to_numpy()
+    low, high = int(at.min()) >> 3, int(at.max()) >> 3
+    flags = np.zeros((high - low + 1) * 8, bool)
+    flags[at - (low << 3)] = True
+    return pa.table({"byte": pa.array([low], pa.int64()), "bits": pa.array([np.packbits(flags, bitorder="little").tobytes()], pa.binary())})
+
+
+def sifted(sets: DataFrame, wanted: DataFrame) -> tuple[DataFrame, Broadcast]:
+    """The rows of ``sets`` with a wanted signature, and few others by chance; and the broadcast, to destroy after use.
+
+    The filter has 16 bits or more for each signature as far as its bound allows, so sets that nothing needs are not shuffled.
+    """
+    bits = min(MOST_SEEN_BITS, max(10, (16 * wanted.count()).bit_length()))
+    places = wanted.select(F.shiftrightunsigned("sig", 64 - bits).alias("at")).withColumn("part", F.col("at").bitwiseAND(-1 << 20))
+    seen = np.zeros(1 << (bits - 3), np.uint8)
+    found = places.groupBy("part").applyInArrow(_pack_bits, "byte bigint, bits binary").toArrow()
+    for low, x in zip(found["byte"].to_pylist(), found["bits"].to_pylist(), strict=True):
+        seen[low : low + len(x)] |= np.frombuffer(x, np.uint8)
+    shared = sets.sparkSession.sparkContext.broadcast(seen)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        flags = shared.value
+        for batch in batches:
+            at = (batch.column("sig").to_numpy().view(U64) >> U64(64 - bits)).astype(np.int64)
+            yield batch.filter(pa.array((flags[at >> 3] >> (at & 7).astype(np.uint8)) & 1 == 1))
+
+    return sets.mapInArrow(run, sets.schema), shared
+
+
 def _links_of(rows: DataFrame, sets: DataFrame, percent: int, work: Scratch, name: str) -> DataFrame:
-    """Links among (task, kind, sig, root, reach): within a task, each text of kind 1 with those of kind 0."""
-    rows = rows.join(sets, "sig")
+    """Links among (task, kind, sig, root, reach): within a task, each text of kind 1 with those of kind 0, and those of kind 2 with each other."""
+    needed = work.save(rows.select("sig").distinct(), f"{name}-needed")
+    some, shared = sifted(sets, needed)
+    # a task sends a set once, but several tasks may send the same
+    rows = rows.join(some.dropDuplicates(["sig"]), "sig")
     rows = rows.repartition(pieces(rows.sparkSession), "task").sortWithinPartitions("task", "kind")
-    return work.save(rows.select("task", "kind", "sig", "root", "reach", "grams").mapInArrow(_verify(percent), "a bigint, b bigint"), f"{name}-links")
+    links = work.save(rows.select("task", "kind", "sig", "root", "reach", "grams").mapInArrow(_verify(percent), "a bigint, b bigint"), f"{name}-links")
+    shared.destroy()
+    return links
 
 
 def _of_leaders(pairs: DataFrame) -> DataFrame:
@@ -370,8 +436,8 @@ def _of_blocks(groups: DataFrame) -> DataFrame:
     of = groups.withColumn("x", F.pmod(F.xxhash64("sig", "g"), F.col("blocks")))
     of = of.select("g", "sig", "root", (F.col("n") - F.col("pos")).alias("reach"), "x", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("blocks") - 1)).alias("y"))
     low, high = F.least("x", "y"), F.greatest("x", "y")
-    kinds = F.when(F.col("x") == F.col("y"), F.array(F.lit(0), F.lit(1))).otherwise(F.array((F.col("x") > F.col("y")).cast("int")))
-    return of.select(F.xxhash64("g", low, high).alias("task"), F.explode(kinds).alias("kind"), "sig", "root", "reach")
+    kind = F.when(F.col("x") == F.col("y"), F.lit(2)).otherwise((F.col("x") > F.col("y")).cast("int")).alias("kind")
+    return of.select(F.xxhash64("g", low, high).alias("task"), kind, "sig", "root", "reach")
 
 
 def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataFrame:
@@ -400,10 +466,7 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
     similar = lambda x, y: 100 * F.least(x, y) >= percent * F.greatest(x, y)
     stars = met.where((F.col("sig") != F.col("lead.sig")) & similar(F.col("n"), F.col("lead.n")))
     stars = work.save(stars.select(F.col("lead.sig").alias("a"), F.col("sig").alias("b"), "n").distinct(), "stars")
-    # a task sends a set once, but several tasks may send the same
-    needed = stars.select(F.col("a").alias("sig")).unionAll(stars.select("b")).distinct()
-    first_sets = sets.join(needed, "sig", "left_semi").dropDuplicates(["sig"])
-    links = _links_of(_of_leaders(stars), first_sets, percent, work, "star")
+    links = _links_of(_of_leaders(stars), sets, percent, work, "star")
     roots = work.save(graph.components(links, work, "first"), "first-roots")
 
     # texts that a shingle still joins across components; shingles of the same texts are one group
@@ -425,8 +488,7 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
     tried = stars.select("a", "b").unionAll(stars.select(F.col("b").alias("a"), F.col("a").alias("b")))
     tasks = _of_leaders(work.save(rest.join(tried, ["a", "b"], "left_anti"), "rest")).unionAll(_of_blocks(groups.where(F.col("k") > PAIRED)))
     tasks = work.save(tasks, "tasks")
-    more_sets = sets.join(tasks.select("sig").distinct(), "sig", "left_semi").dropDuplicates(["sig"])
-    more = _links_of(tasks, more_sets, percent, work, "rest")
+    more = _links_of(tasks, sets, percent, work, "rest")
     edges = roots.select(F.col("node").alias("a"), F.col("root").alias("b")).unionAll(more)
     roots = graph.components(edges, work, "last")
 

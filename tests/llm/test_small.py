@@ -672,3 +672,30 @@ def test_ngram_join_large_groups_meet_in_blocks(spark, block, monkeypatch):
     rows += [(100 + i, " ".join([f"w{j}" for j in range(i * 12, i * 12 + 120)])) for i in range(6)]
     out = ngram_join.near_duplicates(make(spark, rows)).select("doc_id", "n_shingles", "component_id")
     assert order(map(tuple, out.collect())) == order(components(rows))
+
+
+def test_ngram_join_a_block_with_itself_is_sent_once(spark):
+    """A text of a group that fits one block is one row, and that block's sets still meet each other."""
+    rows = [(7, sig, sig, 50, 0, 5, 1) for sig in range(1, 6)]
+    groups = spark.createDataFrame(rows, "g bigint, sig bigint, root bigint, n bigint, pos bigint, k bigint, blocks bigint")
+    assert sorted((r["sig"], r["kind"]) for r in ngram_join._of_blocks(groups).collect()) == [(sig, 2) for sig in range(1, 6)]
+    base = np.arange(100, dtype=np.uint64)
+    sets = [base, base[:90], base[50:], base[:60], base + np.uint64(1000)]
+    block = ngram_join.Block(80)
+    for i, x in enumerate(sets):
+        block.hold(i, i, len(x), x)
+    assert list(block.among()) == [(0, 1)]
+
+
+def test_ngram_join_sifts_sets_before_the_shuffle(spark):
+    rng = np.random.default_rng(5)
+    sigs = rng.integers(-(2**63), 2**63 - 1, 3000)
+    sets = spark.createDataFrame([(int(s), b"x") for s in sigs], "sig bigint, grams binary")
+    wanted = {int(s) for s in sigs[::10]}
+    out, shared = ngram_join.sifted(sets, spark.createDataFrame([(s,) for s in wanted], "sig bigint"))
+    got = {r["sig"] for r in out.collect()}
+    shared.destroy()
+    assert wanted <= got and len(got - wanted) < 600
+    none, shared = ngram_join.sifted(sets, spark.createDataFrame([], "sig bigint"))
+    assert none.count() == 0
+    shared.destroy()
